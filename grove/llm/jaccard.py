@@ -29,7 +29,7 @@ from .textblocks import mix, shingle_sets
 
 WORDS = 5
 NUMERATOR, DENOMINATOR = 75, 100
-SIGNATURE_BITS = 1024
+SIGNATURE_BITS = 512, 1 << 17  # least and most bits; in between four times the set's size, as a power of two
 HEAVY_LIMIT = 1 << 17  # how many frequent shingles the order knows of; a bound on the broadcast (2 MB)
 HEAVY_CHUNK, HEAVY_LOCAL = 1 << 22, 8
 TILE_ROWS = 4096  # rows of one tile that one task takes
@@ -46,8 +46,19 @@ def set_id(u: np.ndarray) -> int:
 
 def signature(u: np.ndarray) -> bytes:
     """Parity bitmap: bit i is the number of elements hashed to i, modulo two."""
-    counts = np.bincount((u >> np.uint64(20)).astype(np.int64) & (SIGNATURE_BITS - 1), minlength=SIGNATURE_BITS)
-    return np.packbits((counts & 1).astype(np.uint8)).tobytes()
+    bits = min(SIGNATURE_BITS[1], max(SIGNATURE_BITS[0], 1 << (4 * len(u) - 1).bit_length()))
+    counts = np.bincount((u >> np.uint64(20)).astype(np.int64) & (bits - 1), minlength=bits)
+    return np.packbits((counts & 1).astype(np.uint8), bitorder="little").tobytes()
+
+
+def differing_bits(x: bytes, y: bytes) -> int:
+    """Bits in which two signatures differ; the longer one is folded, as parities of halves add up."""
+    a, b = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+    while len(a) > len(b):
+        a = a[: len(a) // 2] ^ a[len(a) // 2 :]
+    while len(b) > len(a):
+        b = b[: len(b) // 2] ^ b[len(b) // 2 :]
+    return int(np.bitwise_count(a ^ b).sum())
 
 
 def _features(batches):
@@ -87,7 +98,7 @@ def _prefixes(heavy):
         known, counts = heavy.value[0][order], heavy.value[1][order]
         seen: set[int] = set()
         for b in batches:
-            shingles, sids, sizes, salts = [], [], [], []
+            shingles, sids, sizes, salts, places = [], [], [], [], []
             for _, u in shingle_sets(b.column(1), WORDS):
                 n = len(u)
                 if not n or (sid := set_id(u)) in seen:
@@ -109,10 +120,11 @@ def _prefixes(heavy):
                 salts.append(np.concatenate([np.zeros(len(take) - len(salt), np.int32), salt]))
                 sids.append(np.full(len(take), sid, np.int64))
                 sizes.append(np.full(len(take), n, np.int32))
+                places.append(np.arange(len(take), dtype=np.int32))
             if shingles:
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate(shingles).view(np.int64)), pa.array(np.concatenate(salts)), pa.array(np.concatenate(sids)), pa.array(np.concatenate(sizes))],
-                    ["shingle", "salt", "sid", "n"])
+                    [pa.array(np.concatenate(shingles).view(np.int64)), pa.array(np.concatenate(salts)), pa.array(np.concatenate(sids)), pa.array(np.concatenate(sizes)), pa.array(np.concatenate(places))],
+                    ["shingle", "salt", "sid", "n", "pos"])
 
     return run
 
@@ -142,70 +154,83 @@ def _runs(batches, keys: int):
         yield rest, np.zeros(1, np.int64)
 
 
+def _can_link(n, pos, m, qos):
+    """Whether sizes n, m allow a link whose first common prefix element stands at pos, qos: all common ones follow there."""
+    least = (NUMERATOR * (n + m) + NUMERATOR + DENOMINATOR - 1) // (NUMERATOR + DENOMINATOR)
+    return np.minimum(np.minimum(n - pos, m - qos), np.minimum(n, m)) >= least
+
+
 def _stars(batches):
     """kind 0: pair (first row of a band, other row); kind 1: row of a tile of three or more; kind 2: leader of a salted part."""
-    for (shingle, salt, n, sid), starts in _runs(batches, 2):
+    for (shingle, salt, n, pos, sid), starts in _runs(batches, 2):
+        n, pos = n.astype(np.int64), pos.astype(np.int64)
         sizes = np.diff(np.append(starts, len(shingle)))
-        kinds, lefts, rights, ns = [], [], [], []
-
-        def put(kind, a, b, n):
-            kinds.append(np.full(len(a), kind, np.int32)), lefts.append(a), rights.append(b), ns.append(n.astype(np.int32))
-
         two = starts[sizes == 2]
-        ok = (n[two] * DENOMINATOR >= n[two + 1] * NUMERATOR) & (sid[two] != sid[two + 1])
-        put(0, sid[two[ok]], sid[two[ok] + 1], n[two[ok]])
+        ok = _can_link(n[two], pos[two], n[two + 1], pos[two + 1]) & (sid[two] != sid[two + 1])
+        lefts, rights, rows = [sid[two[ok]]], [sid[two[ok] + 1]], []
         for a, m in zip(starts[sizes > 2], sizes[sizes > 2], strict=True):
-            ids, size = sid[a : a + m], n[a : a + m].astype(np.int64)
+            ids, size, at = sid[a : a + m], n[a : a + m], pos[a : a + m]
             lo = 0
             while lo < m:
                 hi = int(np.searchsorted(size * NUMERATOR, size[lo] * DENOMINATOR, "right"))
-                other = ids[lo + 1 : hi]
-                other = other[other != ids[lo]]
+                other = ids[lo + 1 : hi][_can_link(size[lo], at[lo], size[lo + 1 : hi], at[lo + 1 : hi]) & (ids[lo + 1 : hi] != ids[lo])]
                 if len(other):
-                    put(0, np.full(len(other), ids[lo]), other, np.zeros(len(other)))
+                    lefts.append(np.full(len(other), ids[lo]))
+                    rights.append(other)
                 lo = hi
-            put(1, np.full(m, shingle[a]), ids, size)
-        parted = starts[(salt[starts] > 0) | ((sizes >= TILE_ROWS // 8) & (salt[starts] == 0))]
-        put(2, shingle[parted], sid[parted], n[parted])
+            rows.append(np.arange(a, a + m))
         a, b = np.concatenate(lefts), np.concatenate(rights)
-        k, m = np.concatenate(kinds), np.concatenate(ns)
-        pair = k == 0
-        if pair.any():
-            u = np.unique(np.stack([np.minimum(a[pair], b[pair]), np.maximum(a[pair], b[pair])]), axis=1)
-            a, b = np.concatenate([u[0], a[~pair]]), np.concatenate([u[1], b[~pair]])
-            k, m = np.concatenate([np.zeros(u.shape[1], np.int32), k[~pair]]), np.concatenate([np.zeros(u.shape[1], np.int32), m[~pair]])
+        pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+        tile = np.concatenate([np.zeros(0, np.int64), *rows])
+        parted = starts[(salt[starts] > 0) | ((sizes >= TILE_ROWS // 8) & (salt[starts] == 0))]
+        zeros = np.zeros(pairs.shape[1], np.int32)
+        kind = np.concatenate([zeros, np.full(len(tile), 1, np.int32), np.full(len(parted), 2, np.int32)])
+        at = np.concatenate([tile, parted])
+        a, b = np.concatenate([pairs[0], shingle[at]]), np.concatenate([pairs[1], sid[at]])
+        size, place = (np.concatenate([zeros, c[at].astype(np.int32)]) for c in (n, pos))
         for lo in range(0, len(a), 100_000):
             s = slice(lo, lo + 100_000)
-            yield pa.RecordBatch.from_arrays([pa.array(k[s]), pa.array(a[s]), pa.array(b[s]), pa.array(m[s])], ["kind", "a", "b", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(c[s]) for c in (kind, a, b, size, place)], ["kind", "a", "b", "n", "pos"])
 
 
 def _across(batches):
-    """Pairs of one cell whose rows lie in different components and whose sizes can link."""
-    for (_, i, j, side, n, sid, root), starts in _runs(batches, 3):
+    """Pairs of one cell whose rows lie in different components and whose sizes and places can link."""
+
+    def flush(parts):
+        a, b = (np.concatenate(c) for c in zip(*parts, strict=True))
+        u = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+        return pa.RecordBatch.from_arrays([pa.array(u[0]), pa.array(u[1])], ["a", "b"])
+
+    parts, held = [], 0
+    for (_, i, j, side, n, pos, sid, root), starts in _runs(batches, 3):
+        n, pos = n.astype(np.int64), pos.astype(np.int64)
         for a, z in zip(starts, np.append(starts[1:], len(n)), strict=True):
-            s, m, ids, r = side[a:z], n[a:z].astype(np.int64), sid[a:z], root[a:z]
-            same = i[a] == j[a]
-            for x in range(z - a):
-                if s[x] != i[a]:
-                    continue
-                ok = (r != r[x]) & (m * DENOMINATOR >= m[x] * NUMERATOR) & (m[x] * DENOMINATOR >= m * NUMERATOR)
-                ok &= (np.arange(z - a) > x) if same else (s == j[a])
-                if ok.any():
-                    other = ids[ok]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(other, ids[x])), pa.array(np.maximum(other, ids[x]))], ["a", "b"])
+            first = np.flatnonzero(side[a:z] == i[a]) + a
+            second = first if i[a] == j[a] else np.flatnonzero(side[a:z] == j[a]) + a
+            for lo in range(0, len(first), 256):
+                x = first[lo : lo + 256, None]
+                ok = (root[x] != root[second]) & _can_link(n[x], pos[x], n[second], pos[second])
+                if second is first:
+                    ok &= x < second
+                p, q = np.nonzero(ok)
+                if len(p):
+                    parts.append((sid[x[p, 0]], sid[second[q]]))
+                    held += len(p)
+                if held > 200_000:
+                    yield flush(parts)
+                    parts, held = [], 0
+    if parts:
+        yield flush(parts)
 
 
 def _bounded(batches):
     """Keeps the pairs whose signatures allow enough overlap."""
     for b in batches:
-        if not b.num_rows:
-            continue
-        na, nb = (b.column(k).to_numpy().astype(np.int64) for k in (2, 3))
-        x, y = (np.frombuffer(b.column(k).cast(pa.binary(SIGNATURE_BITS // 8)).buffers()[1], np.uint64).reshape(-1, SIGNATURE_BITS // 64)[b.column(k).offset :][: b.num_rows] for k in (4, 5))
-        apart = np.bitwise_count(x ^ y).sum(axis=1).astype(np.int64)
-        most = np.minimum((na + nb - apart) // 2, np.minimum(na, nb))
-        ok = most * DENOMINATOR >= NUMERATOR * (na + nb - most)
-        yield b.select([0, 1]).filter(pa.array(ok))
+        keep = []
+        for n, m, x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4), b.column(5), strict=True):
+            most = min((n + m - differing_bits(x.as_buffer(), y.as_buffer())) // 2, n, m)
+            keep.append(most * DENOMINATOR >= NUMERATOR * (n + m - most))
+        yield b.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
 
 def _verified(batches):
@@ -285,22 +310,22 @@ class NgramJaccardJoin:
         often = src.mapInArrow(_frequent, "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n"))
         top = often.orderBy(F.desc("n"), "shingle").limit(HEAVY_LIMIT).toPandas()
         heavy = spark.sparkContext.broadcast((top["shingle"].to_numpy(np.int64).view(np.uint64), top["n"].to_numpy(np.int64)))
-        rows = src.mapInArrow(_prefixes(heavy), "shingle long, salt int, sid long, n int")
-        tiles = rows.select("shingle", "salt", "n", "sid").repartition("shingle", "salt").sortWithinPartitions("shingle", "salt", "n", "sid")
-        tiles = materialise(tiles.mapInArrow(_stars, "kind int, a long, b long, n int"), "nj-tiles")
-        lead = tiles.where("kind = 2").select(F.col("a").alias("shingle"), F.lit(0).alias("salt"), "n", F.col("b").alias("sid"))
-        lead = lead.repartition("shingle").sortWithinPartitions("shingle", "n", "sid").mapInArrow(_stars, "kind int, a long, b long, n int")
+        rows = src.mapInArrow(_prefixes(heavy), "shingle long, salt int, sid long, n int, pos int")
+        tiles = rows.select("shingle", "salt", "n", "pos", "sid").repartition("shingle", "salt").sortWithinPartitions("shingle", "salt", "n", "pos", "sid")
+        tiles = materialise(tiles.mapInArrow(_stars, "kind int, a long, b long, n int, pos int"), "nj-tiles")
+        lead = tiles.where("kind = 2").select(F.col("a").alias("shingle"), F.lit(0).alias("salt"), "n", "pos", F.col("b").alias("sid"))
+        lead = lead.repartition("shingle").sortWithinPartitions("shingle", "n", "pos", "sid").mapInArrow(_stars, "kind int, a long, b long, n int, pos int")
         pairs = tiles.where("kind = 0").select("a", "b").union(lead.where("kind = 0").select("a", "b")).distinct()
         found = materialise(self.verify(pairs, src, reps), "nj-links")
         roots = connected_components(found, "nj-star")
-        rows = tiles.where("kind = 1").select(F.col("a").alias("shingle"), F.col("b").alias("sid"), "n")
+        rows = tiles.where("kind = 1").select(F.col("a").alias("shingle"), F.col("b").alias("sid"), "n", "pos")
         rows = rows.join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
         rows = materialise(rows, "nj-rest")
         mixed = rows.groupBy("shingle").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("m")).where("lo <> hi")
         cells = rows.join(mixed.select("shingle", F.ceil(F.col("m") / TILE_ROWS).cast("int").alias("k")), "shingle")
         cells = cells.withColumn("block", F.pmod(F.xxhash64("sid"), F.col("k")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
-        cells = cells.select("shingle", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), F.col("block").alias("side"), "n", "sid", "root")
-        cells = cells.repartition("shingle", "i", "j").sortWithinPartitions("shingle", "i", "j", "side", "n", "sid")
+        cells = cells.select("shingle", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), F.col("block").alias("side"), "n", "pos", "sid", "root")
+        cells = cells.repartition("shingle", "i", "j").sortWithinPartitions("shingle", "i", "j", "side", "n", "pos", "sid")
         more = cells.mapInArrow(_across, "a long, b long").distinct().join(pairs, ["a", "b"], "left_anti")
         return found.union(materialise(self.verify(more, src, reps), "nj-links2"))
 
