@@ -1,6 +1,6 @@
 """N-gram Jaccard join: size-banded tiles, bitmap signatures, exact sorted-array intersection.
 
-1. A pass finds shingles that recur often, so that every set can be ordered rare first. This
+1. A pass over all texts finds shingles that recur often, so that every set can be ordered rare first. This
    only orders: any fixed order gives the same links.
 2. Two sets with Jaccard >= t share an element of their prefixes (the first n - ceil(t*n) + 1
    elements in that order). Rows that share a prefix shingle form a tile; inside it rows are in
@@ -34,6 +34,7 @@ HEAVY_LIMIT = 1 << 17  # how many frequent shingles the order knows of; a bound
 HEAVY_CHUNK, HEAVY_LOCAL = 1 << 22, 8
 TILE_ROWS = 4096  # rows of one tile that one task takes
 FILTER_BITS = 1 << 23
+STAR_SHARE = 8  # stars go on while a round adds at least one link for so many known; what they leave is compared in full
 
 
 def prefix_length(n: int) -> int:
@@ -51,6 +52,14 @@ def signature(u: np.ndarray) -> bytes:
     return np.packbits((counts & 1).astype(np.uint8), bitorder="little").tobytes()
 
 
+def coarse(sig: bytes) -> list[int]:
+    """The signature folded to its smallest size, as eight longs."""
+    a = np.frombuffer(sig, np.uint64)
+    while len(a) > SIGNATURE_BITS[0] // 64:
+        a = a[: len(a) // 2] ^ a[len(a) // 2 :]
+    return a.view(np.int64).tolist()
+
+
 def differing_bits(x: bytes, y: bytes) -> int:
     """Bits in which two signatures differ; the longer one is folded, as parities of halves add up."""
     a, b = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
@@ -62,32 +71,32 @@ def differing_bits(x: bytes, y: bytes) -> int:
 
 
 def _features(batches):
-    for b in batches:
-        out = [], [], []
-        for _, u in shingle_sets(b.column(1), WORDS):
-            out[0].append(len(u))
-            out[1].append(set_id(u) if len(u) else None)
-            out[2].append(signature(u) if len(u) else None)
-        yield pa.RecordBatch.from_arrays(
-            [b.column(0), pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.binary()), b.column(2)], ["rid", "n", "sid", "sig", "named"])
-
-
-def _frequent(batches):
-    """Shingles that occur at least HEAVY_LOCAL times in a chunk of the task's input, with their counts."""
+    """One row per text; and, with a shingle instead of a row id, the shingles that occur at least
+    HEAVY_LOCAL times in a chunk of the task's input, with their counts."""
+    names = ["rid", "n", "sid", "sig", "named", "coarse", "shingle"]
 
     def flush(parts):
         values, counts = np.unique(np.concatenate(parts), return_counts=True)
-        keep = counts >= HEAVY_LOCAL
-        return pa.RecordBatch.from_arrays([pa.array(values[keep].view(np.int64)), pa.array(counts[keep].astype(np.int64))], ["shingle", "n"])
+        values, counts = values[counts >= HEAVY_LOCAL], counts[counts >= HEAVY_LOCAL]
+        none = lambda t: pa.nulls(len(values), t)
+        return pa.RecordBatch.from_arrays(
+            [none(pa.int64()), pa.array(counts.astype(np.int64)), none(pa.int64()), none(pa.binary()), none(pa.bool_()), none(pa.list_(pa.int64())), pa.array(values.view(np.int64))], names)
 
     parts, held = [], 0
     for b in batches:
+        sizes, sids, sigs, folded = [], [], [], []
         for _, u in shingle_sets(b.column(1), WORDS):
+            sizes.append(len(u))
+            sids.append(set_id(u) if len(u) else None)
+            sigs.append(signature(u) if len(u) else None)
+            folded.append(coarse(sigs[-1]) if len(u) else None)
             parts.append(u)
             held += len(u)
             if held >= HEAVY_CHUNK:
                 yield flush(parts)
                 parts, held = [], 0
+        yield pa.RecordBatch.from_arrays(
+            [b.column(0), pa.array(sizes, pa.int64()), pa.array(sids, pa.int64()), pa.array(sigs, pa.binary()), b.column(2), pa.array(folded, pa.list_(pa.int64())), pa.nulls(b.num_rows, pa.int64())], names)
     if parts:
         yield flush(parts)
 
@@ -194,7 +203,7 @@ def _stars(batches):
 
 
 def _across(batches):
-    """Pairs of one cell whose rows lie in different components and whose sizes and places can link."""
+    """Pairs of one cell in different components whose sizes, places and coarse signatures can link."""
 
     def flush(parts):
         a, b = (np.concatenate(c) for c in zip(*parts, strict=True))
@@ -202,17 +211,23 @@ def _across(batches):
         return pa.RecordBatch.from_arrays([pa.array(u[0]), pa.array(u[1])], ["a", "b"])
 
     parts, held = [], 0
-    for (_, i, j, side, n, pos, sid, root), starts in _runs(batches, 3):
+    for (_, i, j, side, n, pos, sid, root, *longs), starts in _runs(batches, 3):
+        bits = np.stack(longs, axis=1).view(np.uint64)
         n, pos = n.astype(np.int64), pos.astype(np.int64)
         for a, z in zip(starts, np.append(starts[1:], len(n)), strict=True):
             first = np.flatnonzero(side[a:z] == i[a]) + a
             second = first if i[a] == j[a] else np.flatnonzero(side[a:z] == j[a]) + a
-            for lo in range(0, len(first), 256):
-                x = first[lo : lo + 256, None]
+            for lo in range(0, len(first), 64):
+                x = first[lo : lo + 64, None]
                 ok = (root[x] != root[second]) & _can_link(n[x], pos[x], n[second], pos[second])
                 if second is first:
                     ok &= x < second
                 p, q = np.nonzero(ok)
+                if len(p):
+                    u, v = x[p, 0], second[q]
+                    most = (n[u] + n[v] - np.bitwise_count(bits[u] ^ bits[v]).sum(axis=1).astype(np.int64)) // 2
+                    near = most * DENOMINATOR >= NUMERATOR * (n[u] + n[v] - most)
+                    p, q = p[near], q[near]
                 if len(p):
                     parts.append((sid[x[p, 0]], sid[second[q]]))
                     held += len(p)
@@ -289,11 +304,13 @@ class NgramJaccardJoin:
         # rid stands for a row where a key is needed, also for rows without an id
         src = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
         src = src.select(F.coalesce("id", F.xxhash64("text")).alias("rid"), "text", F.col("id").isNotNull().alias("named"))
-        feats = src.select("rid", "text", "named").mapInArrow(_features, "rid long, n long, sid long, sig binary, named boolean")
+        feats = src.select("rid", "text", "named").mapInArrow(_features, "rid long, n long, sid long, sig binary, named boolean, coarse array<long>, shingle long")
         feats = materialise(feats, "nj-features")
-        reps = feats.where("sid is not null").groupBy("sid").agg(F.min("rid").alias("rid"), F.first("n").alias("n"), F.first("sig").alias("sig"))
+        often = feats.where("shingle is not null").groupBy("shingle").agg(F.sum("n").alias("n"))
+        feats = feats.where("shingle is null")
+        reps = feats.where("sid is not null").groupBy("sid").agg(F.min("rid").alias("rid"), F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("coarse").alias("coarse"))
         reps = materialise(reps, "nj-reps")
-        links = self.links(src.select("rid", "text"), reps)
+        links = self.links(src.select("rid", "text"), reps, often)
         roots = connected_components(links, "nj-cc")
         named = feats.select(F.when(F.col("named"), F.col("rid")).alias("id"), "n", "sid")
         classes = named.where("sid is not null").groupBy("sid").agg(F.min("id").alias("least_id"))
@@ -304,10 +321,9 @@ class NgramJaccardJoin:
             F.col("id").alias(id_col), F.col("n").alias("n_shingles"),
             F.when(F.col("sid").isNull(), F.col("id")).otherwise(F.col("component_id")).alias("component_id"))
 
-    def links(self, src: DataFrame, reps: DataFrame) -> DataFrame:
+    def links(self, src: DataFrame, reps: DataFrame, often: DataFrame) -> DataFrame:
         """Verified links (a, b) between distinct sets; enough of them to connect what is connected."""
         spark = src.sparkSession
-        often = src.mapInArrow(_frequent, "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n"))
         top = often.orderBy(F.desc("n"), "shingle").limit(HEAVY_LIMIT).toPandas()
         heavy = spark.sparkContext.broadcast((top["shingle"].to_numpy(np.int64).view(np.uint64), top["n"].to_numpy(np.int64)))
         rows = src.mapInArrow(_prefixes(heavy), "shingle long, salt int, sid long, n int, pos int")
@@ -315,18 +331,40 @@ class NgramJaccardJoin:
         tiles = materialise(tiles.mapInArrow(_stars, "kind int, a long, b long, n int, pos int"), "nj-tiles")
         lead = tiles.where("kind = 2").select(F.col("a").alias("shingle"), F.lit(0).alias("salt"), "n", "pos", F.col("b").alias("sid"))
         lead = lead.repartition("shingle").sortWithinPartitions("shingle", "n", "pos", "sid").mapInArrow(_stars, "kind int, a long, b long, n int, pos int")
-        pairs = tiles.where("kind = 0").select("a", "b").union(lead.where("kind = 0").select("a", "b")).distinct()
+        pairs = materialise(tiles.where("kind = 0").select("a", "b").union(lead.where("kind = 0").select("a", "b")).distinct(), "nj-pairs")
         found = materialise(self.verify(pairs, src, reps), "nj-links")
-        roots = connected_components(found, "nj-star")
         rows = tiles.where("kind = 1").select(F.col("a").alias("shingle"), F.col("b").alias("sid"), "n", "pos")
+        tested, fresh = pairs, 1
+        while fresh:
+            # what a tile's first row did not reach gets a star of its own, as long as that joins much
+            roots = connected_components(found, "nj-star")
+            rest = rows.join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
+            rest = materialise(rest, "nj-rest")
+            lead = rest.groupBy("shingle").agg(F.min(F.struct("n", "pos", "sid", "root")).alias("f"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
+            left = rest.join(lead.select("shingle", F.col("f.root").alias("lead")), "shingle").where("root <> lead")
+            # and the first of those rows meets the whole tile, which bridges components
+            head = left.groupBy("shingle").agg(F.min(F.struct("n", "pos", "sid", "root")).alias("p"))
+            least = F.ceil(NUMERATOR * (F.col("n") + F.col("p.n")) / (NUMERATOR + DENOMINATOR))
+            most = F.least(F.col("n") - F.col("pos"), F.col("p.n") - F.col("p.pos"))
+            bridges = rest.join(head, "shingle").where((F.col("root") != F.col("p.root")) & (most >= least)).select(
+                F.least("sid", "p.sid").alias("a"), F.greatest("sid", "p.sid").alias("b"))
+            left = left.select("shingle", F.lit(0).alias("salt"), "n", "pos", "sid")
+            stars = left.repartition("shingle").sortWithinPartitions("shingle", "n", "pos", "sid").mapInArrow(_stars, "kind int, a long, b long, n int, pos int")
+            stars = materialise(stars.where("kind = 0").select("a", "b").union(bridges).distinct().join(tested, ["a", "b"], "left_anti"), "nj-stars")
+            more = materialise(self.verify(stars, src, reps), "nj-links")
+            known = found.count()
+            tested, found = tested.union(stars), found.union(more)
+            fresh = more.count() * STAR_SHARE >= known > 0
+        roots = connected_components(found, "nj-star")
         rows = rows.join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
         rows = materialise(rows, "nj-rest")
+        seen = reps.select("sid", *[F.col("coarse")[k].alias(f"c{k}") for k in range(SIGNATURE_BITS[0] // 64)])
         mixed = rows.groupBy("shingle").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("m")).where("lo <> hi")
-        cells = rows.join(mixed.select("shingle", F.ceil(F.col("m") / TILE_ROWS).cast("int").alias("k")), "shingle")
+        cells = rows.join(mixed.select("shingle", F.ceil(F.col("m") / TILE_ROWS).cast("int").alias("k")), "shingle").join(seen, "sid")
         cells = cells.withColumn("block", F.pmod(F.xxhash64("sid"), F.col("k")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
-        cells = cells.select("shingle", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), F.col("block").alias("side"), "n", "pos", "sid", "root")
+        cells = cells.select("shingle", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), F.col("block").alias("side"), "n", "pos", "sid", "root", *seen.columns[1:])
         cells = cells.repartition("shingle", "i", "j").sortWithinPartitions("shingle", "i", "j", "side", "n", "pos", "sid")
-        more = cells.mapInArrow(_across, "a long, b long").distinct().join(pairs, ["a", "b"], "left_anti")
+        more = cells.mapInArrow(_across, "a long, b long").distinct().join(tested, ["a", "b"], "left_anti")
         return found.union(materialise(self.verify(more, src, reps), "nj-links2"))
 
     def verify(self, pairs: DataFrame, src: DataFrame, reps: DataFrame) -> DataFrame:
