@@ -25,9 +25,9 @@ def scan_region(s: SparkSession, d: str) -> DataFrame:
     return load(s, d, "region").select("r_regionkey", "r_name")
 
 
-@query("SELECT l_orderkey, l_linenumber, l_partkey, round(l_extendedprice * (1 - l_discount), 2) AS revenue FROM lineitem WHERE l_returnflag = 'R'")
+@query("SELECT l_orderkey, l_linenumber, l_partkey, l_extendedprice * (1 - l_discount) AS revenue FROM lineitem WHERE l_returnflag = 'R'")
 def project_line_revenue(s, d):
-    return load(s, d, "lineitem").where("l_returnflag = 'R'").select("l_orderkey", "l_linenumber", "l_partkey", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("revenue"))
+    return load(s, d, "lineitem").where("l_returnflag = 'R'").select("l_orderkey", "l_linenumber", "l_partkey", (F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("revenue"))
 
 
 @query("SELECT o_orderkey FROM orders WHERE o_totalprice BETWEEN 50000 AND 150000 AND o_orderstatus IN ('F', 'O') AND o_orderpriority LIKE '1%'")
@@ -72,7 +72,7 @@ def anti_customers(s, d):
 def asof_purchase_click(s, d):
     """Nearest earlier click of each purchase: one sort per user, no range join."""
     e = load(s, d, "events").where("event_type in ('click', 'purchase')")
-    w = Window.partitionBy("user_id").orderBy(F.col("ts").cast("timestamp").cast("double")).rangeBetween(Window.unboundedPreceding, -1e-7)
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(Window.unboundedPreceding, -1)
     near = F.max(F.when(F.col("event_type") == "click", F.struct("ts", "event_id"))).over(w)
     return e.withColumn("c", near).where("event_type = 'purchase' and c is not null").select("event_id", F.col("c.event_id").alias("click_id"))
 

@@ -63,17 +63,19 @@ class Run:
         answered for itself with its head at infinity; without that rule the recursion need not end."""
         if not q.children:
             return q.tag
-        for c in q.children:
-            if not self.finished(c.tag):
-                got = self.select(c)
-                if got != c.tag:
-                    return got
+        open_ = [c for c in q.children if not self.finished(c.tag)]
+        for c in open_:
+            got = self.select(c)
+            if got != c.tag:
+                return got
         for s in self.streams[q.tag]:
-            bar = max(min((x.start for x in self.solution[q.tag, s.ident, c.tag]), default=INF) for c in q.children)
+            bar = INF
+            if len(open_) == len(q.children):
+                bar = max(min((x.start for x in self.solution[q.tag, s.ident, c.tag]), default=INF) for c in q.children)
             while s.end < bar:
                 self.advance(s)
         mine = min((s.start for s in self.streams[q.tag]), default=INF)
-        first, tag = min((s.start, c.tag) for c in q.children for s in [*self.streams[c.tag], Stream(None, [])])
+        first, tag = min((s.start, c.tag) for c in open_ for s in self.streams[c.tag])
         return q.tag if mine < first else tag
 
     def has_children_ahead(self, node: Node, e) -> bool:
