@@ -18,7 +18,7 @@ from pyspark.sql.types import DoubleType, StructField, StructType
 from .decontam import _PUNCT, span_hashes
 from .textblocks import byte_slices, word_bounds
 
-SAMPLE_ROWS = 12_000  # labelled rows that the lexicon and the calibration are fitted on
+SAMPLE_ROWS = 4_000  # labelled rows that the lexicon and the calibration are fitted on
 STEMS = (4, 5, 6)
 MIN_SUPPORT = 8
 MIN_LOG_ODDS = 2.0
