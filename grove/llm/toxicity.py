@@ -18,7 +18,7 @@ from pyspark.sql.types import DoubleType, StructField, StructType
 from .decontam import _PUNCT, span_hashes
 from .textblocks import byte_slices, word_bounds
 
-SAMPLE_ROWS = 4_000  # labelled rows that the lexicon and the calibration are fitted on
+SAMPLE_ROWS = 12_000  # labelled rows that the lexicon and the calibration are fitted on
 STEMS = (4, 5, 6)
 MIN_SUPPORT = 8
 MIN_LOG_ODDS = 2.0
@@ -125,24 +125,36 @@ def learn_lexicon(column: pa.Array, toxic: np.ndarray) -> tuple[np.ndarray, np.n
     The entry that explains most toxic texts that no earlier entry explains is taken next, so words that
     merely come along in copies of toxic texts are left out.
     """
-    docs, feats = [], []
-    for lo, hi, raw, offsets in byte_slices(column):
-        s, e, _, first = _tokens(raw, offsets)
-        row = np.searchsorted(first[1:], np.arange(len(s)), "right") + lo
-        for h in _feature_hashes(raw, s, e):
-            pair = np.unique(np.stack([row[h != 0].astype(np.uint64), h[h != 0]]), axis=1) if len(s) else np.zeros((2, 0), np.uint64)
-            docs.append(pair[0].astype(np.int64))
-            feats.append(pair[1])
-    if not docs:
+    def pairs(rows: np.ndarray):
+        """Distinct (row, feature) pairs of the rows, slice by slice."""
+        for lo, hi, raw, offsets in byte_slices(column.take(pa.array(rows))):
+            s, e, _, first = _tokens(raw, offsets)
+            if not len(s):
+                continue
+            row = rows[np.searchsorted(first[1:], np.arange(len(s)), "right") + lo].astype(np.uint64)
+            for h in _feature_hashes(raw, s, e):
+                pair = np.unique(np.stack([row[h != 0], h[h != 0]]), axis=1)
+                yield pair[0].astype(np.int64), pair[1]
+
+    found = list(pairs(np.flatnonzero(toxic)))
+    if not found:
+        return np.zeros(0, np.uint64), np.zeros(0)
+    doc, feat = (np.concatenate(c) for c in zip(*found, strict=True))
+    del found
+    names, pos = np.unique(feat, return_counts=True)
+    names, pos = names[pos >= MIN_SUPPORT], pos[pos >= MIN_SUPPORT]
+    if not len(names):
         return np.zeros(0, np.uint64), np.zeros(0)
-    doc, feat = np.concatenate(docs), np.concatenate(feats)
-    names, code = np.unique(feat, return_inverse=True)
-    pos = np.bincount(code[toxic[doc]], minlength=len(names))
-    neg = np.bincount(code[~toxic[doc]], minlength=len(names))
+    at = lambda f: np.minimum(np.searchsorted(names, f), len(names) - 1)
+    neg = np.zeros(len(names), np.int64)
+    for _, f in pairs(np.flatnonzero(~toxic)):  # of the other rows only these features are counted
+        k = at(f)
+        neg += np.bincount(k[names[k] == f], minlength=len(names))
+    code = at(feat)
+    doc, code = doc[names[code] == feat], code[names[code] == feat]
     p, n = toxic.sum(), (~toxic).sum()
     odds = np.log((pos + 0.5) / (p + 1)) - np.log((neg + 0.5) / (n + 1))
-    good = (pos >= MIN_SUPPORT) & (odds >= MIN_LOG_ODDS)
-    use = good[code] & toxic[doc]
+    use = (odds >= MIN_LOG_ODDS)[code]
     doc, code = doc[use], code[use]
     by = np.argsort(code, kind="stable")
     doc, code = doc[by], code[by]
