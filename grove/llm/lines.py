@@ -16,7 +16,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .store import materialise
+
 MIN_BLOCK_WORDS = 25
+SPACE = " \t\n\x0b\f\r"
 _OUT = "__id long, __th long, __gone array<int>"
 
 
@@ -96,14 +99,15 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     """
     text = F.coalesce(F.col(text_col), F.lit(""))
     keyed = docs.withColumns({"__id": F.col(id_col).cast("long"), "__th": F.xxhash64(text)})
-    # ordinals leave blank lines out
-    spans = keyed.select("__id", "__th", F.filter(F.transform(F.split(text, "\n", -1), lambda x, i: F.when(F.regexp_count(x, F.lit(r"[^\x20\x09-\x0D]")) > 0, i)), lambda i: i.isNotNull()).alias("__full"),
-                         F.split(text, "\n", -1).alias("__lines"))
-    lines = spans.select("__id", "__th", F.posexplode(F.transform("__full", lambda i: F.struct(i.alias("pos"), F.get("__lines", i).alias("line")))).alias("__ord", "__x"))
-    line = F.regexp_replace("__x.line", r"^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$", "")
-    lines = lines.select("__id", "__th", "__ord", F.col("__x.pos").alias("__pos"), F.xxhash64(line).alias("__h"), F.regexp_count(line, F.lit(r"[^\x20\x09-\x0D]+")).alias("__words"))
+    # one pass over the texts writes (place, hash, words) of every line; ordinals leave blank lines out
+    full = F.filter(F.transform(F.split(text, "\n", -1), lambda x, i: F.struct(i.alias("pos"), F.btrim(x, F.lit(SPACE)).alias("line"))), lambda x: x.line != "")
+    lines = keyed.select("__id", "__th", F.posexplode(full).alias("__ord", "__x")).select(
+        "__id", "__th", "__ord", F.col("__x.pos").alias("__pos"), F.xxhash64("__x.line").alias("__h"), F.regexp_count("__x.line", F.lit(r"[^\x20\x09-\x0D]++")).alias("__words"))
+    lines = materialise(lines, "line-hashes")
     owner = F.struct(F.col("__id").isNull().alias("n"), F.col("__id").alias("id"), F.col("__th").alias("th"), F.col("__ord").alias("ord"))
     owners = lines.groupBy("__h").agg(F.min(owner).alias("__o"), F.max(F.struct("__id", "__th")).alias("__z"), F.min(F.struct("__id", "__th")).alias("__a")).where("__z <> __a").select("__h", "__o")
+    # written, so that both sides of the join are plain exchanges and adaptive execution can split a common line
+    owners = materialise(owners, "line-owners")
     shared = lines.join(owners, "__h").where(~(F.col("__o.id").eqNullSafe(F.col("__id")) & (F.col("__o.th") == F.col("__th"))))
     shared = shared.select("__id", "__th", F.struct(
         F.col("__ord").alias("ord"), F.col("__pos").alias("pos"), F.col("__words").alias("words"), F.col("__o.id").alias("o_id"), F.col("__o.th").alias("o_th"), F.col("__o.ord").alias("o_ord")).alias("__m"))
