@@ -5,7 +5,8 @@
 2. Two sets with Jaccard >= t share an element of their prefixes (the first n - ceil(t*n) + 1
    elements in that order). Rows that share a prefix shingle form a tile; inside it rows are in
    order of set size and split in bands, as only sizes within a factor t can link.
-3. In each band all rows are paired with the band's first row (a star: linear in the tile).
+3. In each band all rows are paired with the band's first row (a star: linear in the tile); of
+   the first rows that a row meets, it is compared with the one that it shares most tiles with.
 4. Signatures (hashed parity bitmaps) bound the overlap from above: the number of differing
    bits is at most the size of the symmetric difference. What remains is verified by exact
    intersection of sorted arrays.
@@ -170,7 +171,7 @@ def _can_link(n, pos, m, qos):
 
 
 def _stars(batches):
-    """kind 0: pair (first row of a band, other row); kind 1: row of a tile of three or more; kind 2: leader of a salted part."""
+    """kind 0: pair (first row of a band, other row) and, as n, how many tiles have it; kind 1: row of a tile of three or more; kind 2: leader of a salted part."""
     for (shingle, salt, n, pos, sid), starts in _runs(batches, 2):
         n, pos = n.astype(np.int64), pos.astype(np.int64)
         sizes = np.diff(np.append(starts, len(shingle)))
@@ -188,15 +189,14 @@ def _stars(batches):
                     rights.append(other)
                 lo = hi
             rows.append(np.arange(a, a + m))
-        a, b = np.concatenate(lefts), np.concatenate(rights)
-        pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+        pairs, often = np.unique(np.stack([np.concatenate(lefts), np.concatenate(rights)]), axis=1, return_counts=True)
         tile = np.concatenate([np.zeros(0, np.int64), *rows])
         parted = starts[(salt[starts] > 0) | ((sizes >= TILE_ROWS // 8) & (salt[starts] == 0))]
-        zeros = np.zeros(pairs.shape[1], np.int32)
+        zeros = np.zeros(len(often), np.int32)
         kind = np.concatenate([zeros, np.full(len(tile), 1, np.int32), np.full(len(parted), 2, np.int32)])
         at = np.concatenate([tile, parted])
         a, b = np.concatenate([pairs[0], shingle[at]]), np.concatenate([pairs[1], sid[at]])
-        size, place = (np.concatenate([zeros, c[at].astype(np.int32)]) for c in (n, pos))
+        size, place = (np.concatenate([z, c[at].astype(np.int32)]) for z, c in ((often.astype(np.int32), n), (zeros, pos)))
         for lo in range(0, len(a), 100_000):
             s = slice(lo, lo + 100_000)
             yield pa.RecordBatch.from_arrays([pa.array(c[s]) for c in (kind, a, b, size, place)], ["kind", "a", "b", "n", "pos"])
@@ -290,6 +290,22 @@ def _marks(batches):
         yield pa.RecordBatch.from_arrays([pa.array(words), pa.array(value.view(np.int64))], ["word", "bits"])
 
 
+def _nearest(pairs: DataFrame, *per: str) -> DataFrame:
+    """Of the pairs (a, b, n) of each b, and of each value of ``per``, the one that most tiles have, as (smaller, larger).
+
+    One link is enough to bring a row into a component; the rows that it does not bring there meet
+    the others in a later round or in the comparison across components.
+    """
+    counts = pairs.groupBy("a", "b", *per).agg(F.sum("n").alias("n"))
+    best = counts.groupBy("b", *per).agg(F.max(F.struct("n", "a")).alias("m"))
+    return best.select(F.least("m.a", "b").alias("a"), F.greatest("m.a", "b").alias("b")).distinct()
+
+
+def _untested(pairs: DataFrame, tested: DataFrame) -> DataFrame:
+    known = tested.select(F.col("a").alias("lo"), F.col("b").alias("hi"))
+    return pairs.join(known, (F.least("a", "b") == F.col("lo")) & (F.greatest("a", "b") == F.col("hi")), "left_anti")
+
+
 class NgramJaccardJoin:
     """Links texts whose 5-word shingle sets have Jaccard >= 0.75.
 
@@ -331,7 +347,7 @@ class NgramJaccardJoin:
         tiles = materialise(tiles.mapInArrow(_stars, "kind int, a long, b long, n int, pos int"), "nj-tiles")
         lead = tiles.where("kind = 2").select(F.col("a").alias("shingle"), F.lit(0).alias("salt"), "n", "pos", F.col("b").alias("sid"))
         lead = lead.repartition("shingle").sortWithinPartitions("shingle", "n", "pos", "sid").mapInArrow(_stars, "kind int, a long, b long, n int, pos int")
-        pairs = materialise(tiles.where("kind = 0").select("a", "b").union(lead.where("kind = 0").select("a", "b")).distinct(), "nj-pairs")
+        pairs = materialise(_nearest(tiles.where("kind = 0").select("a", "b", "n").union(lead.where("kind = 0").select("a", "b", "n"))), "nj-pairs")
         found = materialise(self.verify(pairs, src, reps), "nj-links")
         rows = tiles.where("kind = 1").select(F.col("a").alias("shingle"), F.col("b").alias("sid"), "n", "pos")
         tested, fresh = pairs, 1
@@ -347,10 +363,11 @@ class NgramJaccardJoin:
             least = F.ceil(NUMERATOR * (F.col("n") + F.col("p.n")) / (NUMERATOR + DENOMINATOR))
             most = F.least(F.col("n") - F.col("pos"), F.col("p.n") - F.col("p.pos"))
             bridges = rest.join(head, "shingle").where((F.col("root") != F.col("p.root")) & (most >= least)).select(
-                F.least("sid", "p.sid").alias("a"), F.greatest("sid", "p.sid").alias("b"))
+                F.col("sid").alias("a"), F.col("p.sid").alias("b"), F.lit(1).alias("n"), "root")
             left = left.select("shingle", F.lit(0).alias("salt"), "n", "pos", "sid")
             stars = left.repartition("shingle").sortWithinPartitions("shingle", "n", "pos", "sid").mapInArrow(_stars, "kind int, a long, b long, n int, pos int")
-            stars = materialise(stars.where("kind = 0").select("a", "b").union(bridges).distinct().join(tested, ["a", "b"], "left_anti"), "nj-stars")
+            stars = _nearest(_untested(stars.where("kind = 0").select("a", "b", "n"), tested))
+            stars = materialise(stars.union(_nearest(_untested(bridges, tested), "root")).distinct(), "nj-stars")
             more = materialise(self.verify(stars, src, reps), "nj-links")
             known = found.count()
             tested, found = tested.union(stars), found.union(more)
