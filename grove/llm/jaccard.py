@@ -322,7 +322,7 @@ class NgramJaccardJoin:
             F.when(F.col("sid").isNull(), F.col("id")).otherwise(F.col("component_id")).alias("component_id"))
 
     def links(self, src: DataFrame, reps: DataFrame, often: DataFrame) -> DataFrame:
-        """Verified links (a, b) between distinct sets; enough of them to connect what is connected."""
+        """Edges (a, b) between distinct sets that connect what verified links connect: links, and rows with their component's root."""
         spark = src.sparkSession
         top = often.orderBy(F.desc("n"), "shingle").limit(HEAVY_LIMIT).toPandas()
         heavy = spark.sparkContext.broadcast((top["shingle"].to_numpy(np.int64).view(np.uint64), top["n"].to_numpy(np.int64)))
@@ -334,10 +334,12 @@ class NgramJaccardJoin:
         pairs = materialise(tiles.where("kind = 0").select("a", "b").union(lead.where("kind = 0").select("a", "b")).distinct(), "nj-pairs")
         found = materialise(self.verify(pairs, src, reps), "nj-links")
         rows = tiles.where("kind = 1").select(F.col("a").alias("shingle"), F.col("b").alias("sid"), "n", "pos")
-        tested, fresh = pairs, 1
+        tested, known, fresh = pairs, found.count(), 1
         while fresh:
             # what a tile's first row did not reach gets a star of its own, as long as that joins much
             roots = connected_components(found, "nj-star")
+            # from here on one edge a row says what is connected
+            found = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).where("a <> b")
             rest = rows.join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
             rest = materialise(rest, "nj-rest")
             lead = rest.groupBy("shingle").agg(F.min(F.struct("n", "pos", "sid", "root")).alias("f"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
@@ -352,10 +354,12 @@ class NgramJaccardJoin:
             stars = left.repartition("shingle").sortWithinPartitions("shingle", "n", "pos", "sid").mapInArrow(_stars, "kind int, a long, b long, n int, pos int")
             stars = materialise(stars.where("kind = 0").select("a", "b").union(bridges).distinct().join(tested, ["a", "b"], "left_anti"), "nj-stars")
             more = materialise(self.verify(stars, src, reps), "nj-links")
-            known = found.count()
+            new = more.count()
             tested, found = tested.union(stars), found.union(more)
-            fresh = more.count() * STAR_SHARE >= known > 0
+            fresh = new * STAR_SHARE >= known > 0
+            known += new
         roots = connected_components(found, "nj-star")
+        found = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).where("a <> b")
         rows = rows.join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
         rows = materialise(rows, "nj-rest")
         seen = reps.select("sid", *[F.col("coarse")[k].alias(f"c{k}") for k in range(SIGNATURE_BITS[0] // 64)])
