@@ -34,6 +34,7 @@ HEAVY_LIMIT = 1 << 17  # how many frequent shingles the order knows of; a bound
 HEAVY_CHUNK, HEAVY_LOCAL = 1 << 22, 8
 TILE_ROWS = 4096  # rows of one tile that one task takes
 FILTER_BITS = 1 << 23
+RANKED = 62  # tiles whose members a bitmap of one long names
 STAR_SHARE = 8  # stars go on while a round adds at least one link for so many known; what they leave is compared in full
 
 
@@ -121,7 +122,8 @@ def _prefixes(heavy):
                     if len(rare) < p:
                         common, often = u[hit], counts[at[hit]]
                         by = np.lexsort((common, often))[: p - len(rare)]
-                        salt = (np.int64(sid & 0x7FFFFFFF) % (1 + often[by] // TILE_ROWS)).astype(np.int32)
+                        # parts of a tile that has several are numbered from 1
+                        salt = np.where(often[by] < TILE_ROWS, 0, 1 + np.int64(sid & 0x7FFFFFFF) % (1 + often[by] // TILE_ROWS)).astype(np.int32)
                         rare = np.concatenate([rare, common[by]])
                     u = rare
                 take = u[:p]
@@ -170,13 +172,13 @@ def _can_link(n, pos, m, qos):
 
 
 def _stars(batches):
-    """kind 0: pair (first row of a band, other row); kind 1: row of a tile of three or more; kind 2: leader of a salted part."""
+    """kind 0: pair (first row of a band, other row); kind 1: row of a tile of three or more or of several parts; kind 2: leader of a salted part."""
     for (shingle, salt, n, pos, sid), starts in _runs(batches, 2):
         n, pos = n.astype(np.int64), pos.astype(np.int64)
         sizes = np.diff(np.append(starts, len(shingle)))
         two = starts[sizes == 2]
         ok = _can_link(n[two], pos[two], n[two + 1], pos[two + 1]) & (sid[two] != sid[two + 1])
-        lefts, rights, rows = [sid[two[ok]]], [sid[two[ok] + 1]], []
+        lefts, rights = [sid[two[ok]]], [sid[two[ok] + 1]]
         for a, m in zip(starts[sizes > 2], sizes[sizes > 2], strict=True):
             ids, size, at = sid[a : a + m], n[a : a + m], pos[a : a + m]
             lo = 0
@@ -187,11 +189,10 @@ def _stars(batches):
                     lefts.append(np.full(len(other), ids[lo]))
                     rights.append(other)
                 lo = hi
-            rows.append(np.arange(a, a + m))
         a, b = np.concatenate(lefts), np.concatenate(rights)
         pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
-        tile = np.concatenate([np.zeros(0, np.int64), *rows])
-        parted = starts[(salt[starts] > 0) | ((sizes >= TILE_ROWS // 8) & (salt[starts] == 0))]
+        tile = np.flatnonzero(np.repeat((sizes > 2) | (salt[starts] > 0), sizes))
+        parted = starts[salt[starts] > 0]
         zeros = np.zeros(pairs.shape[1], np.int32)
         kind = np.concatenate([zeros, np.full(len(tile), 1, np.int32), np.full(len(parted), 2, np.int32)])
         at = np.concatenate([tile, parted])
@@ -203,7 +204,11 @@ def _stars(batches):
 
 
 def _across(batches):
-    """Pairs of one cell in different components whose sizes, places and coarse signatures can link."""
+    """Pairs of one cell in different components whose sizes, places and coarse signatures can link.
+
+    A pair that meets in several of the ranked tiles is looked at in the first of them only: ranks
+    follow the order of prefixes, so that is where its first common element stands, if in any of them.
+    """
 
     def flush(parts):
         a, b = (np.concatenate(c) for c in zip(*parts, strict=True))
@@ -211,15 +216,16 @@ def _across(batches):
         return pa.RecordBatch.from_arrays([pa.array(u[0]), pa.array(u[1])], ["a", "b"])
 
     parts, held = [], 0
-    for (_, i, j, side, n, pos, sid, root, *longs), starts in _runs(batches, 3):
+    for (_, i, j, side, n, pos, sid, root, rank, member, *longs), starts in _runs(batches, 3):
         bits = np.stack(longs, axis=1).view(np.uint64)
         n, pos = n.astype(np.int64), pos.astype(np.int64)
         for a, z in zip(starts, np.append(starts[1:], len(n)), strict=True):
             first = np.flatnonzero(side[a:z] == i[a]) + a
+            sooner = np.int64((1 << int(rank[a])) - 1)
             second = first if i[a] == j[a] else np.flatnonzero(side[a:z] == j[a]) + a
             for lo in range(0, len(first), 64):
                 x = first[lo : lo + 64, None]
-                ok = (root[x] != root[second]) & _can_link(n[x], pos[x], n[second], pos[second])
+                ok = (root[x] != root[second]) & (member[x] & member[second] & sooner == 0) & _can_link(n[x], pos[x], n[second], pos[second])
                 if second is first:
                     ok &= x < second
                 p, q = np.nonzero(ok)
@@ -364,9 +370,17 @@ class NgramJaccardJoin:
         rows = materialise(rows, "nj-rest")
         seen = reps.select("sid", *[F.col("coarse")[k].alias(f"c{k}") for k in range(SIGNATURE_BITS[0] // 64)])
         mixed = rows.groupBy("shingle").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("m")).where("lo <> hi")
-        cells = rows.join(mixed.select("shingle", F.ceil(F.col("m") / TILE_ROWS).cast("int").alias("k")), "shingle").join(seen, "sid")
+        mixed = materialise(mixed.select("shingle", "m"), "nj-mixed")
+        # the largest tiles, in the order in which prefixes have their shingles: rare ones by value, then by frequency
+        counts = dict(zip(top["shingle"].tolist(), top["n"].tolist(), strict=True))
+        large = sorted((r["shingle"] for r in mixed.orderBy(F.desc("m"), "shingle").limit(RANKED).collect()), key=lambda v: (counts.get(v, 0), v % 2**64))
+        ranks = F.broadcast(spark.createDataFrame([(v, r) for r, v in enumerate(large)], "shingle long, rank int"))
+        member = rows.join(ranks, "shingle").groupBy("sid").agg(F.bit_or(F.expr("shiftleft(1L, rank)")).alias("member"))
+        seen = seen.join(member, "sid", "left").select("sid", F.coalesce("member", F.lit(0).cast("long")).alias("member"), *seen.columns[1:])
+        tiles_left = mixed.join(ranks, "shingle", "left").select("shingle", F.ceil(F.col("m") / TILE_ROWS).cast("int").alias("k"), F.coalesce("rank", F.lit(0)).alias("rank"))
+        cells = rows.join(tiles_left, "shingle").join(seen, "sid")
         cells = cells.withColumn("block", F.pmod(F.xxhash64("sid"), F.col("k")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
-        cells = cells.select("shingle", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), F.col("block").alias("side"), "n", "pos", "sid", "root", *seen.columns[1:])
+        cells = cells.select("shingle", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), F.col("block").alias("side"), "n", "pos", "sid", "root", "rank", *seen.columns[1:])
         cells = cells.repartition("shingle", "i", "j").sortWithinPartitions("shingle", "i", "j", "side", "n", "pos", "sid")
         more = cells.mapInArrow(_across, "a long, b long").distinct().join(tested, ["a", "b"], "left_anti")
         return found.union(materialise(self.verify(more, src, reps), "nj-links2"))
