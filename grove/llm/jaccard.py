@@ -9,8 +9,9 @@
 4. Signatures (hashed parity bitmaps) bound the overlap from above: the number of differing
    bits is at most the size of the symmetric difference. What remains is verified by exact
    intersection of sorted arrays.
-5. Connected components of those links; tiles that still hold several components then compare
-   their rows across components, so no link that could join two components is missed. Tiles
+5. Connected components of those links; in tiles that still hold several components, rows first
+   meet their nearest rows in other components, which joins most of what belongs together, and
+   what is left is compared in full, so no link that could join two components is missed. Tiles
    too large for one task are cut in blocks, and each pair of blocks is a task of its own.
 """
 
@@ -35,6 +36,7 @@ HEAVY_CHUNK, HEAVY_LOCAL = 1 << 22, 8
 TILE_ROWS = 4096  # rows of one tile that one task takes
 FILTER_BITS = 1 << 23
 RANKED = 62  # tiles whose members a bitmap of one long names
+NEAREST = 2  # candidates a row names in each cell, before all candidates are compared
 STAR_SHARE = 8  # stars go on while a round adds at least one link for so many known; what they leave is compared in full
 
 
@@ -203,23 +205,19 @@ def _stars(batches):
             yield pa.RecordBatch.from_arrays([pa.array(c[s]) for c in (kind, a, b, size, place)], ["kind", "a", "b", "n", "pos"])
 
 
-def _across(batches):
-    """Pairs of one cell in different components whose sizes, places and coarse signatures can link.
+def _candidates(batches):
+    """Per cell and block of its rows, pairs in different components whose sizes, places and coarse signatures can link:
+    (number of the cell, ids of one side, ids of the other, bound of each pair's similarity).
 
     A pair that meets in several of the ranked tiles is looked at in the first of them only: ranks
     follow the order of prefixes, so that is where its first common element stands, if in any of them.
     """
-
-    def flush(parts):
-        a, b = (np.concatenate(c) for c in zip(*parts, strict=True))
-        u = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
-        return pa.RecordBatch.from_arrays([pa.array(u[0]), pa.array(u[1])], ["a", "b"])
-
-    parts, held = [], 0
+    cell = 0
     for (_, i, j, side, n, pos, sid, root, rank, member, *longs), starts in _runs(batches, 3):
         bits = np.stack(longs, axis=1).view(np.uint64)
         n, pos = n.astype(np.int64), pos.astype(np.int64)
         for a, z in zip(starts, np.append(starts[1:], len(n)), strict=True):
+            cell += 1
             first = np.flatnonzero(side[a:z] == i[a]) + a
             sooner = np.int64((1 << int(rank[a])) - 1)
             second = first if i[a] == j[a] else np.flatnonzero(side[a:z] == j[a]) + a
@@ -233,17 +231,73 @@ def _across(batches):
                     u, v = x[p, 0], second[q]
                     most = (n[u] + n[v] - np.bitwise_count(bits[u] ^ bits[v]).sum(axis=1).astype(np.int64)) // 2
                     near = most * DENOMINATOR >= NUMERATOR * (n[u] + n[v] - most)
-                    p, q = p[near], q[near]
-                if len(p):
-                    parts.append((sid[x[p, 0]], sid[second[q]]))
-                    held += len(p)
-                if held > 200_000:
-                    yield flush(parts)
-                    parts, held = [], 0
+                    u, v, most = u[near], v[near], most[near]
+                if len(p) and len(u):
+                    yield cell, sid[u], sid[v], most / (n[u] + n[v] - most)
+
+
+def _across(batches):
+    """All candidates, each pair once a task at most as often as its buffer is emptied."""
+
+    def flush(parts):
+        a, b = (np.concatenate(c) for c in zip(*parts, strict=True))
+        u = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+        return pa.RecordBatch.from_arrays([pa.array(u[0]), pa.array(u[1])], ["a", "b"])
+
+    parts, held = [], 0
+    for _, a, b, _ in _candidates(batches):
+        parts.append((a, b))
+        held += len(a)
+        if held > 200_000:
+            yield flush(parts)
+            parts, held = [], 0
     if parts:
         yield flush(parts)
 
 
+def _nearest(batches):
+    """The NEAREST best candidates of every row of a cell, as pairs (a, b); a pair of nulls tells that a cell has more of them."""
+
+    def best(rows, others, bound):
+        by = np.lexsort((others, -bound, rows))
+        rows, others, bound = rows[by], others[by], bound[by]
+        starts = np.flatnonzero(np.append(True, rows[1:] != rows[:-1]))
+        nth = np.arange(len(rows)) - np.repeat(starts, np.diff(np.append(starts, len(rows))))
+        return tuple(c[nth < NEAREST] for c in (rows, others, bound))
+
+    def finish(kept, seen):
+        if kept is None:
+            return None, False
+        u = np.unique(np.stack([np.minimum(kept[0], kept[1]), np.maximum(kept[0], kept[1])]), axis=1)
+        return u, u.shape[1] < seen
+
+    def batch(pairs, more):
+        a, b = (pa.array(np.concatenate([u[k] for u in pairs])) for k in (0, 1))
+        none = pa.nulls(int(more), pa.int64())
+        return pa.RecordBatch.from_arrays([pa.concat_arrays([a, none]), pa.concat_arrays([b, none])], ["a", "b"])
+
+    at, kept, seen, out, held, some = 0, None, 0, [], 0, False
+    for cell, a, b, bound in _candidates(batches):
+        if cell != at:
+            u, more = finish(kept, seen)
+            if u is not None:
+                out.append(u)
+                held += u.shape[1]
+                some |= more
+            if held > 200_000:
+                yield batch(out, some)
+                out, held, some = [], 0, False
+            at, kept, seen = cell, None, 0
+        seen += len(a)
+        mine = (np.concatenate([a, b]), np.concatenate([b, a]), np.concatenate([bound, bound]))
+        kept = best(*(mine if kept is None else (np.concatenate(c) for c in zip(kept, mine, strict=True))))
+    u, more = finish(kept, seen)
+    if u is not None:
+        out.append(u)
+    if out:
+        yield batch(out, some | more)
+
+
 def _bounded(batches):
     """Keeps the pairs whose signatures allow enough overlap."""
     for b in batches:
@@ -364,6 +418,31 @@ class NgramJaccardJoin:
             tested, found = tested.union(stars), found.union(more)
             fresh = new * STAR_SHARE >= known > 0
             known += new
+        # the largest tiles' shingles come in the order of prefixes: rare ones by value, then by frequency
+        counts = dict(zip(top["shingle"].tolist(), top["n"].tolist(), strict=True))
+        found, cells = self.cells(rows, found, reps, counts)
+        while True:
+            # every row meets its nearest rows in other components, as long as that joins much
+            near = materialise(cells.mapInArrow(_nearest, "a long, b long").distinct(), "nj-nearest")
+            pairs = materialise(near.where("a is not null").join(tested, ["a", "b"], "left_anti"), "nj-pairs2")
+            whole = not near.where("a is null").take(1)
+            if met := pairs.count():
+                links = materialise(self.verify(pairs, src, reps), "nj-links2")
+                new = links.count()
+                tested, found = tested.union(pairs), found.union(links)
+            if whole:
+                return found
+            if not met or new * STAR_SHARE < met:
+                break
+            found, cells = self.cells(rows, found, reps, counts)
+        if met and new:
+            found, cells = self.cells(rows, found, reps, counts)
+        pairs = cells.mapInArrow(_across, "a long, b long").distinct().join(tested, ["a", "b"], "left_anti")
+        return found.union(materialise(self.verify(pairs, src, reps), "nj-links3"))
+
+    def cells(self, rows: DataFrame, found: DataFrame, reps: DataFrame, counts: dict[int, int]) -> tuple[DataFrame, DataFrame]:
+        """``found`` as one edge a row, and the rows of tiles with several components, by pairs of blocks."""
+        spark = rows.sparkSession
         roots = connected_components(found, "nj-star")
         found = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).where("a <> b")
         rows = rows.join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
@@ -371,8 +450,6 @@ class NgramJaccardJoin:
         seen = reps.select("sid", *[F.col("coarse")[k].alias(f"c{k}") for k in range(SIGNATURE_BITS[0] // 64)])
         mixed = rows.groupBy("shingle").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("m")).where("lo <> hi")
         mixed = materialise(mixed.select("shingle", "m"), "nj-mixed")
-        # the largest tiles, in the order in which prefixes have their shingles: rare ones by value, then by frequency
-        counts = dict(zip(top["shingle"].tolist(), top["n"].tolist(), strict=True))
         large = sorted((r["shingle"] for r in mixed.orderBy(F.desc("m"), "shingle").limit(RANKED).collect()), key=lambda v: (counts.get(v, 0), v % 2**64))
         ranks = F.broadcast(spark.createDataFrame([(v, r) for r, v in enumerate(large)], "shingle long, rank int"))
         member = rows.join(ranks, "shingle").groupBy("sid").agg(F.bit_or(F.expr("shiftleft(1L, rank)")).alias("member"))
@@ -381,9 +458,7 @@ class NgramJaccardJoin:
         cells = rows.join(tiles_left, "shingle").join(seen, "sid")
         cells = cells.withColumn("block", F.pmod(F.xxhash64("sid"), F.col("k")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
         cells = cells.select("shingle", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), F.col("block").alias("side"), "n", "pos", "sid", "root", "rank", *seen.columns[1:])
-        cells = cells.repartition("shingle", "i", "j").sortWithinPartitions("shingle", "i", "j", "side", "n", "pos", "sid")
-        more = cells.mapInArrow(_across, "a long, b long").distinct().join(tested, ["a", "b"], "left_anti")
-        return found.union(materialise(self.verify(more, src, reps), "nj-links2"))
+        return found, cells.repartition("shingle", "i", "j").sortWithinPartitions("shingle", "i", "j", "side", "n", "pos", "sid")
 
     def verify(self, pairs: DataFrame, src: DataFrame, reps: DataFrame) -> DataFrame:
         spark = src.sparkSession
