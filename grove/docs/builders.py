@@ -160,7 +160,7 @@ def page_dom(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _trees(load(spark, sf_dir, "pages").select(F.col("page_id").alias("doc_id"), "html"), html_events)
 
 
-def word_events(cap: int):
+def word_events(cap: int | None):
     def run(text):
         words = [w for w in re.split(r"[ \t\n\r\f\v]+", text or "") if w][:cap]
         opens, stack = [("doc", -1, "doc", None)], []
@@ -174,11 +174,16 @@ def word_events(cap: int):
     return run
 
 
-def word_trees(spark: SparkSession, sf_dir: str, cap: int = 64) -> DataFrame:
-    """Parent of a word: the nearest earlier word that is not longer; tag: its length."""
+def word_trees(spark: SparkSession, sf_dir: str, cap: int | None = 64) -> DataFrame:
+    """Parent of a word: the nearest earlier word that is not longer; tag: its length. Only the first ``cap`` words, or all if it is None."""
     return _trees(load(spark, sf_dir, "documents").select("doc_id", "text"), word_events(cap))
 
 
+def whole_word_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same tree over all words of each text."""
+    return word_trees(spark, sf_dir, None)
+
+
 def reply_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
     """conv > turn 0 > turn 1 > ...: the tags are the roles; set-oriented, as levels are turn numbers."""
     turns = load(spark, sf_dir, "conversations")

@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from grove.docs.builders import catalog_tree, page_dom, reply_chains, word_trees
+from grove.docs.builders import catalog_tree, page_dom, reply_chains, whole_word_trees, word_trees
 from grove.docs.label import literal_elements
 from grove.model import Scheme, parse_twig
 from grove.operators import holistic, setjoin, structural
@@ -23,6 +23,8 @@ TWIGS = {
     "T1": (word_trees, "//w2//w4//w7"), "T2": (word_trees, "//w2[w7]/w4"), "T2m": (word_trees, "//w2[//w7]/w4"),
     "T3": (word_trees, "//w2/w3/w4[w5/w7]/w6"), "T4": (word_trees, "//w2/w3/w4[//w5/w7]/w6"), "T5": (word_trees, "//w2//w4[//w5/w6][//w7/w8]/w9"),
 }
+# the T twigs over all words of a text; the T queries themselves read the 64 words of FIXTURES.md
+WHOLE = {f"{n}_whole": (whole_word_trees, text) for n, (build, text) in TWIGS.items() if build is word_trees}
 LITERALS = {
     "pruning": ("a1(e1(d1), a2(d2, b1(c1)), b2(d3(c2)))", "a[//d]/b//c"),
     "two_branches": ("a1(b1(a2(c1)), b2(a3(c2, b4(e1, d1))), b3(a4(b5(e2)), d2))", "a[//c]/b[/d]//e"),
@@ -39,7 +41,7 @@ def _root_counts(matches: DataFrame, elements: DataFrame, twig) -> DataFrame:
 
 
 def workload(name: str, method: str = "set"):
-    build, text = TWIGS[name]
+    build, text = (TWIGS | WHOLE)[name]
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         elements, twig = document(spark, sf_dir, build), parse_twig(text)
@@ -82,7 +84,7 @@ def stream_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def document_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
     parts = []
-    for build in (catalog_tree, page_dom, word_trees, reply_chains):
+    for build in (catalog_tree, page_dom, word_trees, whole_word_trees, reply_chains):
         e = document(spark, sf_dir, build)
         parts.append(e.agg(F.count("*").alias("elements"), F.count_distinct("tag").alias("tags"), F.count_distinct("tag", "level").alias("tag_level_streams"), F.count_distinct("path").alias("prefix_paths"),
                            F.max("level").alias("max_depth"), F.round(F.avg("level"), 4).alias("avg_depth")).select(F.lit(build.__name__).alias("document"), "*"))
@@ -118,6 +120,8 @@ def relational_pruning(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {f"match_{n}": workload(n) for n in TWIGS}
 QUERIES |= {f"{m}_{n}": workload(n, m) for n in ("T2", "Y3") for m in ("tag", "lookahead", "tag_level", "prefix_path", "binary", "count")}
 QUERIES |= {f"{m}_{n}": workload(n, m) for n in ("X3", "X4", "X5") for m in ("binary", "count")}
+# counted without tuples: matches of a whole text grow with the power of its length
+QUERIES |= {f"match_{n}": workload(n, "count") for n in WHOLE}
 QUERIES |= {f"trace_{n}": literal_trace(n) for n in LITERALS}
 QUERIES |= {"measures": lambda s, d: _measures(s, d, ("T1", "T2", "Y2", "Y3")), "stream_counts": stream_counts, "document_statistics": document_statistics, "redundancy": redundancy_table, "prune_relational_T2": relational_pruning}
 
