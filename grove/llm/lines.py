@@ -5,6 +5,11 @@ document to the first one that has it, so pairs grow with the lines and not with
 a line's frequency. The shared lines of a pair are aligned as patience diff does (longest
 increasing run of matched positions, then again on what is left, for moved blocks), and aligned
 blocks of enough words are deleted from the later document.
+
+A line's first owner need not be the document that has the whole block. So spans of consecutive
+lines that just reach the least number of words, onward from each line and back from each, are
+keyed as lines are: every line of a block that one earlier document has lies in such a span, and
+a span that any earlier document has is deleted.
 """
 
 from __future__ import annotations
@@ -12,14 +17,18 @@ from __future__ import annotations
 from bisect import bisect_left
 from collections import defaultdict
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .store import materialise
+from .textblocks import _P, _Q, _U, mix
 
 MIN_BLOCK_WORDS = 25
 SPACE = " \t\n\x0b\f\r"
+_LINES = "__id long, __th long, __ord int, __last int, __pos int, __h long, __words int"
 _OUT = "__id long, __th long, __gone array<int>"
 
 
@@ -68,20 +77,63 @@ def aligned_blocks(mine: list[int], theirs: list[int], words: dict[int, int], le
     return gone
 
 
+def spans(words: np.ndarray, starts: np.ndarray, ends: np.ndarray, least: int = MIN_BLOCK_WORDS) -> tuple[np.ndarray, np.ndarray]:
+    """First and last of each run of two or more lines that just reaches ``least`` words, onward from a line or back from it.
+
+    words: of the lines of all documents in order; starts, ends: of its document for each line.
+    """
+    n = len(words)
+    total = np.concatenate([[0], np.cumsum(words)])
+    at = np.arange(n)
+    onward = np.searchsorted(total, total[:-1] + least) - 1
+    back = np.searchsorted(total, total[1:] - least, "right") - 1
+    ok, ko = onward < ends, back >= starts
+    first, last = np.concatenate([at[ok], back[ko]]), np.concatenate([onward[ok], at[ko]])
+    both = np.unique((first * (n + 1) + last)[first < last])
+    return both // (n + 1), both % (n + 1)
+
+
+def _spread(batches):
+    """Rows of single lines and of spans, with hashes; a span's own place and words are not used."""
+    inverse = _U(pow(int(_P), -1, 1 << 64))
+    for b in batches:
+        row = pc.list_parent_indices(b.column(2)).to_numpy()
+        if not len(row):
+            continue
+        pos, h, words = (x.to_numpy() for x in b.column(2).flatten().flatten())
+        n = len(row)
+        starts, ends = np.searchsorted(row, row), np.searchsorted(row, row, "right")
+        first, last = spans(words.astype(np.int64), starts, ends)
+        with np.errstate(over="ignore"):
+            power, down = (np.cumprod(np.concatenate([[_U(1)], np.full(n - 1, x, np.uint64)])) for x in (_U(_P), inverse))
+            summed = np.concatenate([np.zeros(1, np.uint64), np.cumsum(h.view(np.uint64) * power)])
+            key = mix((summed[last + 1] - summed[first]) * down[first] + (last - first).astype(np.uint64) * _U(_Q))
+        take = pa.array(np.concatenate([row, row[first]]))
+        order = np.arange(n) - starts
+        cols = [(order, order[first]), (order, order[last]), (pos, np.full(len(first), -1)), (h, key.view(np.int64)), (words, np.zeros(len(first), np.int64))]
+        kinds = (pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int32())
+        yield pa.RecordBatch.from_arrays([b.column(0).take(take), b.column(1).take(take), *(pa.array(np.concatenate(c)).cast(t) for c, t in zip(cols, kinds, strict=True))],
+                                         ["__id", "__th", "__ord", "__last", "__pos", "__h", "__words"])
+
+
 def _align(batches):
     for b in batches:
         ids, hashes, gone = [], [], []
         for row in b.to_pylist():
-            words = {m["ord"]: m["words"] for m in row["__shared"]}
-            where = {m["ord"]: m["pos"] for m in row["__shared"]}
+            single = [m for m in row["__shared"] if m["ord"] == m["last"]]
+            words = {m["ord"]: m["words"] for m in single}
+            where = {m["ord"]: m["pos"] for m in single}
             pairs = defaultdict(lambda: ([], []))
-            for m in row["__shared"]:
+            for m in single:
                 mine, theirs = pairs[m["o_id"], m["o_th"]]
                 mine.append(m["ord"])
                 theirs.append(m["o_ord"])
             out: set[int] = set()
             for mine, theirs in pairs.values():
                 out |= aligned_blocks(mine, theirs, words)
+            for m in row["__shared"]:
+                if m["ord"] < m["last"]:
+                    out.update(range(m["ord"], m["last"] + 1))
             if out:
                 ids.append(row["__id"])
                 hashes.append(row["__th"])
@@ -99,10 +151,10 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     """
     text = F.coalesce(F.col(text_col), F.lit(""))
     keyed = docs.withColumns({"__id": F.col(id_col).cast("long"), "__th": F.xxhash64(text)})
-    # one pass over the texts writes (place, hash, words) of every line; ordinals leave blank lines out
+    # one pass over the texts writes every line and span; ordinals leave blank lines out
     full = F.filter(F.transform(F.split(text, "\n", -1), lambda x, i: F.struct(i.alias("pos"), F.btrim(x, F.lit(SPACE)).alias("line"))), lambda x: x.line != "")
-    lines = keyed.select("__id", "__th", F.posexplode(full).alias("__ord", "__x")).select(
-        "__id", "__th", "__ord", F.col("__x.pos").alias("__pos"), F.xxhash64("__x.line").alias("__h"), F.regexp_count("__x.line", F.lit(r"[^\x20\x09-\x0D]++")).alias("__words"))
+    hashed = F.transform(full, lambda x: F.struct(x.pos.alias("pos"), F.xxhash64(x.line).alias("h"), F.regexp_count(x.line, F.lit(r"[^\x20\x09-\x0D]++")).alias("words")))
+    lines = keyed.select("__id", "__th", hashed.alias("__x")).mapInArrow(_spread, _LINES)
     lines = materialise(lines, "line-hashes")
     owner = F.struct(F.col("__id").isNull().alias("n"), F.col("__id").alias("id"), F.col("__th").alias("th"), F.col("__ord").alias("ord"))
     owners = lines.groupBy("__h").agg(F.min(owner).alias("__o"), F.max(F.struct("__id", "__th")).alias("__z"), F.min(F.struct("__id", "__th")).alias("__a")).where("__z <> __a").select("__h", "__o")
@@ -110,7 +162,7 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     owners = materialise(owners, "line-owners")
     shared = lines.join(owners, "__h").where(~(F.col("__o.id").eqNullSafe(F.col("__id")) & (F.col("__o.th") == F.col("__th"))))
     shared = shared.select("__id", "__th", F.struct(
-        F.col("__ord").alias("ord"), F.col("__pos").alias("pos"), F.col("__words").alias("words"), F.col("__o.id").alias("o_id"), F.col("__o.th").alias("o_th"), F.col("__o.ord").alias("o_ord")).alias("__m"))
+        F.col("__ord").alias("ord"), F.col("__last").alias("last"), F.col("__pos").alias("pos"), F.col("__words").alias("words"), F.col("__o.id").alias("o_id"), F.col("__o.th").alias("o_th"), F.col("__o.ord").alias("o_ord")).alias("__m"))
     gone = shared.groupBy("__id", "__th").agg(F.collect_set("__m").alias("__shared")).mapInArrow(_align, _OUT)
     gone = gone.select(F.col("__id").alias("__gid"), F.col("__th").alias("__gth"), "__gone")
     out = keyed.join(gone, F.col("__id").eqNullSafe(F.col("__gid")) & (F.col("__th") == F.col("__gth")), "left")

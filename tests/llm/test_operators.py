@@ -147,6 +147,27 @@ def test_line_dedup(spark):
     assert lines.line_dedup(docs(spark, rows).limit(0)).count() == 0
 
 
+def test_line_dedup_whatever_the_first_owner_of_each_line(spark):
+    part = [words(10, k) for k in range(70, 76)]
+    block = "\n".join(part[:4])
+    rows = [(k, f"start {k}\n{part[k - 1]}\nend {k}", "s", "x", 1) for k in (1, 2, 3, 4)]
+    rows += [(5, f"five\n{block}\nfive ends", "s", "x", 1), (6, f"six\n{block}\n\nsix ends", "s", "x", 1), (7, f"seven\n{part[0]}\n{part[2]}\n{part[1]}", "s", "x", 1)]
+    out = {r["doc_id"]: r for r in lines.line_dedup(docs(spark, rows)).collect()}
+    assert out[6]["text"] == "six\n\nsix ends" and out[6]["n_lines_removed"] == 4
+    assert all(out[k]["n_lines_removed"] == 0 for k in (1, 2, 3, 4, 5, 7))
+
+
+def test_spans_cover_every_block():
+    rng = np.random.default_rng(5)
+    for _ in range(200):
+        n = rng.integers(1, 12, 9)
+        first, last = lines.spans(n, np.zeros(9, int), np.full(9, 9), 25)
+        for a in range(9):
+            for z in range(a + 2, 10):
+                if n[a:z].sum() >= 25:
+                    assert {x for i, j in zip(first, last, strict=True) if a <= i and j < z for x in range(i, j + 1)} == set(range(a, z))
+
+
 def test_token_counts(spark):
     rows = [(i, words(i * 7, i), "s", "x", 1) for i in range(30)] + [(50, None, "s", "x", 1), (51, "", "s", "x", 1)]
     df = docs(spark, rows).repartition(3)
