@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from bisect import bisect_left, insort
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -18,49 +16,65 @@ GROUP_TOKENS = CAPACITY * 4096
 def pack_group(sizes, sources, clusters, capacity: int = CAPACITY):
     """Bins and offsets for pieces in order of falling size.
 
-    Bins stand in order of residual. The search begins at the first bin that is large enough and
-    goes on to the next until bitmaps allow it: a bin never takes two pieces of one duplicate
-    cluster, and takes a source twice only if no bin without that source fits. Equal pieces follow
-    each other; a search resumes where the last one of the same size and cluster stopped, as all
-    bins before that spot have been refused already.
+    A piece goes to the tightest bin that is large enough and holds neither its source nor its
+    duplicate cluster, and to a new bin if there is none. Open bins lie in buckets by residual and,
+    inside, by their bitmap of sources; for each residual the bins of each source are counted, so
+    the tightest bucket with a bin free of the source is found without a walk over bins. Pieces of
+    one cluster follow each other: bins that hold it are set aside meanwhile.
     """
     order = sorted(range(len(sizes)), key=lambda i: (-sizes[i], clusters[i], i))
-    bins: list[tuple[int, int]] = []  # (residual, bin), ascending
-    has_source: list[int] = []
-    has_cluster: list[set] = []
+    buckets: list[dict[int, list[int]]] = [{} for _ in range(capacity + 1)]  # by residual: bitmap -> bins
+    n_bins = np.zeros(capacity + 1, np.int64)
+    n_source: dict[int, np.ndarray] = {}
+    residual: list[int] = []
+    bitmap: list[int] = []
+    held: list[list[int]] = []  # the sources of each bin
+    holders: dict = {}
     where, offset = [0] * len(sizes), [0] * len(sizes)
-    last, resume = None, (0, -1)
+
+    def count(b: int, by: int) -> None:
+        n_bins[residual[b]] += by
+        for s in held[b]:
+            n_source[s][residual[b]] += by
+
+    def put(b: int) -> None:
+        buckets[residual[b]].setdefault(bitmap[b], []).append(b)
+        count(b, 1)
+
+    def take(b: int) -> None:
+        same = buckets[residual[b]][bitmap[b]]
+        same.pop() if same[-1] == b else same.remove(b)
+        if not same:
+            del buckets[residual[b]][bitmap[b]]
+        count(b, -1)
+
+    last, aside = None, []
     for i in order:
-        need, src, cl = int(sizes[i]), 1 << int(sources[i]), clusters[i]
-        start = bisect_left(bins, resume if last == (need, cl) else (need, -1))
-        best = soft = -1
-        for k in range(start, len(bins)):
-            b = bins[k][1]
-            if cl in has_cluster[b]:
-                continue
-            if not has_source[b] & src:
-                best = k
-                break
-            if soft < 0:
-                soft = k
-            if k - soft > 256:  # the source rule is a preference; the cluster rule is not
-                break
-        if best < 0:
-            best = soft
-        if best < 0:
-            b, residual = len(has_source), capacity
-            has_source.append(0)
-            has_cluster.append(set())
-            resume = (capacity + 1, 0)
+        need, src, cl = int(sizes[i]), int(sources[i]), clusters[i]
+        if cl != last:
+            for b in aside:
+                put(b)
+            last, aside = cl, holders.setdefault(cl, []).copy()
+            for b in aside:
+                take(b)
+        mine = n_source.setdefault(src, np.zeros(capacity + 1, np.int64))
+        free = n_bins[need:] > mine[need:]
+        k = int(free.argmax())
+        if free[k]:
+            b = next(bins[-1] for m, bins in buckets[need + k].items() if not m >> src & 1)
+            take(b)
         else:
-            residual, b = bins.pop(best)
-            resume = (residual, b) if best == soft or soft < 0 else (bins[soft][0], bins[soft][1])
-        last = (need, cl)
-        where[i], offset[i] = b, capacity - residual
-        has_source[b] |= src
-        has_cluster[b].add(cl)
-        insort(bins, (residual - need, b))
-    return where, offset, len(has_source)
+            b = len(residual)
+            residual.append(capacity)
+            bitmap.append(0)
+            held.append([])
+        where[i], offset[i] = b, capacity - residual[b]
+        residual[b] -= need
+        bitmap[b] |= 1 << src
+        held[b].append(src)
+        holders[cl].append(b)
+        aside.append(b)
+    return where, offset, len(residual)
 
 
 def _pack(capacity: int):
@@ -71,7 +85,7 @@ def _pack(capacity: int):
         group = t["grp"].to_numpy().astype(np.int64)
         return pa.table({
             "doc_id": t["doc_id"], "piece": t["piece"], "n_tokens": t["tokens"],
-            "bin_id": pa.array(group * 1_000_000 + np.asarray(where, np.int64)), "bin_offset": pa.array(offset, pa.int32())})
+            "bin_id": pa.array((group << 32) + np.asarray(where, np.int64)), "bin_offset": pa.array(offset, pa.int32())})
 
     return run
 
@@ -85,7 +99,8 @@ def best_fit_packing(docs: DataFrame, capacity: int = CAPACITY, id_col: str = "d
     Tokens are white-space words and one end mark, so an empty or null text has one token. Texts
     beyond the capacity are cut in pieces, each of them a duplicate cluster of its own text and
     piece. Documents are dealt at random, by a hash of their id and text, to groups whose tokens have a fixed mean, so memory
-    is bounded and a hot source or cluster spreads evenly. Null ids stay null; repeated rows are
+    is bounded and a hot source or cluster spreads evenly. A bin never holds two pieces of one source (null and
+    empty are one source) or of one duplicate cluster. Null ids stay null; repeated rows are
     packed each. Every piece is in one bin; no row is dropped.
     """
     text = F.coalesce(F.col(text_col), F.lit(""))

@@ -137,6 +137,30 @@ def test_packing(spark):
     assert packing.best_fit_packing(df.limit(0)).count() == 0
 
 
+def test_packing_finds_the_tightest_bin_without_the_source():
+    rng = np.random.default_rng(9)
+    cases = [([60] * 400 + [40, 40], [0] * 399 + [1, 0, 0], list(range(402)), 100), ([5, 5], [0, 0], [1, 2], 100)]
+    for _ in range(30):
+        n = 120
+        cluster = rng.integers(0, 60, n)
+        cases.append((rng.integers(1, 50, 60)[cluster].tolist(), np.minimum(rng.integers(0, 8, n), 5).tolist(), cluster.tolist(), 100))
+    for sizes, sources, clusters, capacity in cases:
+        where, offset, bins = packing.pack_group(sizes, sources, clusters, capacity)
+        left, held, seen = [], [], set()
+        for i in sorted(range(len(sizes)), key=lambda i: (-sizes[i], clusters[i], i)):
+            fits = [left[b] for b in range(len(left)) if left[b] >= sizes[i] and not held[b] & {("s", sources[i]), ("c", clusters[i])}]
+            if where[i] == len(left):
+                assert not fits
+                left.append(capacity)
+                held.append(set())
+            else:
+                assert left[where[i]] == min(fits) and not held[where[i]] & {("s", sources[i]), ("c", clusters[i])}
+            assert offset[i] == capacity - left[where[i]]
+            left[where[i]] -= sizes[i]
+            held[where[i]] |= {("s", sources[i]), ("c", clusters[i])}
+        assert bins == len(left)
+
+
 def test_line_dedup(spark):
     block = "\n".join(words(20, k) for k in (50, 51, 52))
     rows = [(1, f"intro one\n{block}\nend", "s", "x", 1), (2, f"other start\n\n{block}\nother end", "s", "x", 1), (3, "intro one\nclean text", "s", "x", 1), (4, None, "s", "x", 1), (5, "", "s", "x", 1), (2, f"other start\n\n{block}\nother end", "s", "x", 1)]
