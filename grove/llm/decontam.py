@@ -5,7 +5,9 @@ inside a sentence, a run of them as one) turn into typed placeholders, everythin
 lower-cased and stripped of punctuation. Windows of that sequence are joined by hash between
 documents and benchmark items; what stood in the placeholders must map one to one between an
 item and a document, so the same question with other numbers or names is caught and a chance
-meeting of placeholders is not.
+meeting of placeholders is not. Windows of the words as they stand, case and punctuation aside, are
+matched too: a verbatim copy is found where a window has too few literal words, as in items made
+of numbers and names, or where the words around the copy change what counts as a name.
 """
 
 from __future__ import annotations
@@ -37,6 +39,7 @@ _UPPER[65:91] = True
 _STOP = np.zeros(256, bool)
 _STOP[[ord(c) for c in ".!?:;|"]] = True
 NUMBER, UNIT, NAME = (_U(x) for x in (0x1111111111111111, 0x2222222222222222, 0x3333333333333333))
+VERBATIM = _U(0x4444444444444444)  # keeps hashes of words as they stand apart from those of templates
 
 
 def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -62,7 +65,11 @@ _UNIT_HASHES = _unit_hashes()
 
 
 def canonical(raw: np.ndarray, offsets: np.ndarray):
-    """(codes, literals, is placeholder, first token of each row): canonical hash and own hash of each token."""
+    """(codes, literals, is placeholder, first token of each row, all words, first word of each row).
+
+    Canonical hash and own hash of each token; a run of names is one token, and all words are their
+    own hashes before that.
+    """
     starts, ends, at = word_bounds(raw, offsets)
     row_first = np.zeros(len(starts) + 1, bool)
     row_first[at[:-1]] = True
@@ -89,7 +96,7 @@ def canonical(raw: np.ndarray, offsets: np.ndarray):
     literal = span_hashes(raw, s, e)
     first = np.searchsorted(row, np.arange(len(offsets)))
     if not len(s):
-        return literal, literal, np.zeros(0, bool), first
+        return literal, literal, np.zeros(0, bool), first, literal, first
     digits = np.concatenate([[0], np.cumsum(_DIGIT[raw])])
     number = digits[e] > digits[s]
     head = np.zeros(len(s), bool)
@@ -104,8 +111,7 @@ def canonical(raw: np.ndarray, offsets: np.ndarray):
     repeated = np.zeros(len(s), bool)
     repeated[1:] = name[1:] & name[:-1] & ~head[1:]
     keep = ~repeated
-    first = np.concatenate([[0], np.cumsum(keep)])[first]
-    return code[keep], literal[keep], (number | unit | name)[keep], first
+    return code[keep], literal[keep], (number | unit | name)[keep], np.concatenate([[0], np.cumsum(keep)])[first], literal, first
 
 
 def _windows(code, slot, a: int, b: int, k: int) -> np.ndarray:
@@ -119,23 +125,25 @@ def _windows(code, slot, a: int, b: int, k: int) -> np.ndarray:
 
 def _items(batches):
     for b in batches:
-        rows = [], [], [], [], [], []
+        rows = [], [], [], [], [], [], []
         ids = b.column(0).to_pylist()
         for lo, hi, raw, offsets in byte_slices(b.column(1)):
-            code, literal, slot, first = canonical(raw, offsets)
+            code, literal, slot, first, every, begin = canonical(raw, offsets)
             for r in range(hi - lo):
-                a, z = int(first[r]), int(first[r + 1])
-                k = min(WINDOW, z - a)
-                if not k:
-                    continue
-                at = _windows(code, slot, a, z, k)
-                hashes = window_hashes(code[a:z], k)
-                for i in at:
-                    part = slice(i, i + k)
-                    for col, v in zip(rows, (ids[lo + r], int(i - a), int(hashes[i - a].view(np.int64)), k, len(at), literal[part][slot[part]].view(np.int64).tolist()), strict=True):
-                        col.append(v)
-        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64())), strict=True)],
-                                         ["item_id", "item_pos", "h", "k", "n_windows", "item_slots"])
+                for verbatim, tokens, begins in ((False, code, first), (True, every, begin)):
+                    a, z = int(begins[r]), int(begins[r + 1])
+                    k = min(WINDOW, z - a)
+                    if not k:
+                        continue
+                    at = np.arange(a, z - k + 1) if verbatim else _windows(code, slot, a, z, k)
+                    hashes = window_hashes(tokens[a:z], k) ^ (VERBATIM if verbatim else _U(0))
+                    for i in at:
+                        part = slice(i, i + k)
+                        slots = [] if verbatim else literal[part][slot[part]].view(np.int64).tolist()
+                        for col, v in zip(rows, (ids[lo + r], int(i - a), int(hashes[i - a].view(np.int64)), k, len(at), slots, verbatim), strict=True):
+                            col.append(v)
+        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.bool_()), strict=True)],
+                                         ["item_id", "item_pos", "h", "k", "n_windows", "item_slots", "verbatim"])
 
 
 def _filter_at(h: np.ndarray) -> np.ndarray:
@@ -149,17 +157,18 @@ def _hits(bits, lengths):
             ids, poss, hs, slots = [], [], [], []
             rid = b.column(0).to_numpy()
             for lo, hi, raw, offsets in byte_slices(b.column(1)):
-                code, literal, slot, first = canonical(raw, offsets)
-                row = np.searchsorted(first[1:], np.arange(len(code)), "right")
-                for k in lengths:
-                    h = window_hashes(code, k)
+                code, literal, slot, first, every, begin = canonical(raw, offsets)
+                rows = np.searchsorted(first[1:], np.arange(len(code)), "right"), np.searchsorted(begin[1:], np.arange(len(every)), "right")
+                for k, verbatim in lengths:
+                    h = window_hashes(every, k) ^ VERBATIM if verbatim else window_hashes(code, k)
                     if not len(h):
                         continue
+                    row, origin = rows[verbatim], (begin if verbatim else first)
                     whole = row[: len(h)] == row[k - 1 :]
                     for i in np.flatnonzero(whole & mask[_filter_at(h)]):
                         part = slice(i, i + k)
-                        ids.append(int(rid[lo + row[i]])), poss.append(int(i - first[row[i]])), hs.append(int(h[i].view(np.int64)))
-                        slots.append(literal[part][slot[part]].view(np.int64).tolist())
+                        ids.append(int(rid[lo + row[i]])), poss.append(int(i - origin[row[i]])), hs.append(int(h[i].view(np.int64)))
+                        slots.append([] if verbatim else literal[part][slot[part]].view(np.int64).tolist())
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(poss, pa.int32()), pa.array(hs, pa.int64()), pa.array(slots, pa.list_(pa.int64()))], ["rid", "pos", "h", "slots"])
 
     return run
@@ -178,31 +187,33 @@ def contaminated_items(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc
     """(rid, item_id, coverage, consistency) of the pairs that count as leaks; rid is the id, or the text's hash where it is null."""
     spark = docs.sparkSession
     items = materialise(benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(
-        _items, "item_id long, item_pos int, h long, k int, n_windows int, item_slots array<long>"), "dc-items")
+        _items, "item_id long, item_pos int, h long, k int, n_windows int, item_slots array<long>, verbatim boolean"), "dc-items")
     # a filter of fixed size, whatever the benchmark's size; the join below is what decides
     marks = items.select("h").distinct().mapInArrow(_mark, "byte long, bits long").groupBy("byte").agg(F.bit_or("bits").alias("bits")).collect()
     packed = np.zeros(FILTER_BITS // 8, np.uint8)
     for m in marks:
         packed[m["byte"]] = m["bits"]
-    lengths = sorted({r["k"] for r in items.select("k").distinct().collect()})  # at most WINDOW values
+    lengths = sorted({(r["k"], r["verbatim"]) for r in items.select("k", "verbatim").distinct().collect()})  # at most 2 * WINDOW values
     src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.xxhash64(text_col), F.lit(0)).alias("rid"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     hits = src.mapInArrow(_hits(spark.sparkContext.broadcast(packed), lengths), "rid long, pos int, h long, slots array<long>")
     met = hits.join(items, "h").where(F.size("slots") == F.size("item_slots"))
-    met = met.groupBy("rid", "item_id", "item_pos").agg(F.first("n_windows").alias("n_windows"), F.min(F.struct("pos", "slots", "item_slots")).alias("at"))
-    cover = met.groupBy("rid", "item_id").agg((F.count("*") / F.first("n_windows")).alias("coverage"))
-    pairs = met.select("rid", "item_id", F.explode(F.arrays_zip("at.item_slots", "at.slots")).alias("p")).select("rid", "item_id", F.col("p.item_slots").alias("theirs"), F.col("p.slots").alias("mine"))
-    each = pairs.groupBy("rid", "item_id", "theirs", "mine").agg(F.count("*").alias("n"))
-    each = each.groupBy("rid", "item_id", "theirs").agg(F.max("n").alias("most"), F.sum("n").alias("n"))
-    agree = each.groupBy("rid", "item_id").agg((F.sum("most") / F.sum("n")).alias("consistency"))
-    return cover.join(agree, ["rid", "item_id"], "left").select("rid", "item_id", "coverage", F.coalesce("consistency", F.lit(1.0)).alias("consistency")).where(
-        (F.col("coverage") >= COVERAGE) & (F.col("consistency") >= CONSISTENT))
+    way = ["rid", "item_id", "verbatim"]
+    met = met.groupBy(*way, "item_pos").agg(F.first("n_windows").alias("n_windows"), F.min(F.struct("pos", "slots", "item_slots")).alias("at"))
+    cover = met.groupBy(*way).agg((F.count("*") / F.first("n_windows")).alias("coverage"))
+    pairs = met.select(*way, F.explode(F.arrays_zip("at.item_slots", "at.slots")).alias("p")).select(*way, F.col("p.item_slots").alias("theirs"), F.col("p.slots").alias("mine"))
+    each = pairs.groupBy(*way, "theirs", "mine").agg(F.count("*").alias("n"))
+    each = each.groupBy(*way, "theirs").agg(F.max("n").alias("most"), F.sum("n").alias("n"))
+    agree = each.groupBy(*way).agg((F.sum("most") / F.sum("n")).alias("consistency"))
+    found = cover.join(agree, way, "left").withColumn("consistency", F.coalesce("consistency", F.lit(1.0))).where((F.col("coverage") >= COVERAGE) & (F.col("consistency") >= CONSISTENT))
+    return found.groupBy("rid", "item_id").agg(F.max(F.struct("coverage", "consistency")).alias("best")).select("rid", "item_id", "best.coverage", "best.consistency")
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The input's columns with contaminated (boolean) and benchmark_items (sorted item ids, empty if clean).
 
     Null text counts as empty and is clean, as is every text if the benchmark is empty. Items
-    shorter than a window are matched as a whole; items without words match nothing. Repeated rows
+    shorter than a window are matched as a whole; items without words (punctuation alone is none) match
+    nothing, and a verbatim copy of any other is always found. Repeated rows
     and texts get equal answers. Extra columns pass through, whatever their names.
     """
     leaks = contaminated_items(docs, benchmark, id_col, text_col).groupBy("rid").agg(F.sort_array(F.collect_set("item_id")).alias("__items")).withColumnRenamed("rid", "__rid")

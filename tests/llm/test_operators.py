@@ -104,6 +104,15 @@ def test_decontamination(spark):
     assert decontam.decontaminate(docs(spark, []).limit(0), bench).count() == 0
 
 
+def test_decontamination_of_items_dense_in_numbers_and_names(spark):
+    items = ["What is 345 + 678?", "12 14 17 19 23 29 31 37 41 43 47 53", "Alice Baker met Carl Dunn and Eve Frost in Rome", "Compute 12"]
+    bench = spark.createDataFrame(list(enumerate(items, 1)), "item_id long, text string")
+    rows = [(k, f"Some Words Before {t} and more after", "s", "x", 1) for k, t in enumerate(items, 1)]
+    rows += [(11, "What is 345 + 679?", "s", "x", 1), (12, "12 14 17 19 24 29 31 37 42 43 47 54", "s", "x", 1), (13, "Compute 13", "s", "x", 1)]
+    out = {r["doc_id"]: r["benchmark_items"] for r in decontam.decontaminate(docs(spark, rows), bench).collect()}
+    assert out == {1: [1], 2: [2], 3: [3], 4: [4], 11: [], 12: [], 13: []}
+
+
 def test_toxicity(spark):
     rows = [(i, words(30, i) + (" you idiot." if i % 4 == 0 else "."), "s", "x", 1) for i in range(300)] + [(1000, None, "s", "x", 1), (1001, "", "s", "x", 1)]
     labels = spark.createDataFrame([(i, 1, int(i % 4 == 0)) for i in range(300)] + [(5, None, None)], "doc_id long, quality int, toxic int")
