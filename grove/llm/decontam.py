@@ -197,7 +197,9 @@ def contaminated_items(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc
     src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.xxhash64(text_col), F.lit(0)).alias("rid"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     hits = src.mapInArrow(_hits(spark.sparkContext.broadcast(packed), lengths), "rid long, pos int, h long, slots array<long>")
     met = hits.join(items, "h").where(F.size("slots") == F.size("item_slots"))
-    way = ["rid", "item_id", "verbatim"]
+    # the earliest place of each window, whatever stands between them, and each aligned occurrence by itself
+    met = met.withColumn("shift", F.explode(F.array(F.lit(-(1 << 31)).cast("long"), F.col("pos").cast("long") - F.col("item_pos"))))
+    way = ["rid", "item_id", "verbatim", "shift"]
     met = met.groupBy(*way, "item_pos").agg(F.first("n_windows").alias("n_windows"), F.min(F.struct("pos", "slots", "item_slots")).alias("at"))
     cover = met.groupBy(*way).agg((F.count("*") / F.first("n_windows")).alias("coverage"))
     pairs = met.select(*way, F.explode(F.arrays_zip("at.item_slots", "at.slots")).alias("p")).select(*way, F.col("p.item_slots").alias("theirs"), F.col("p.slots").alias("mine"))

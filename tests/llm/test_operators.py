@@ -113,6 +113,15 @@ def test_decontamination_of_items_dense_in_numbers_and_names(spark):
     assert out == {1: [1], 2: [2], 3: [3], 4: [4], 11: [], 12: [], 13: []}
 
 
+def test_decontamination_judges_each_aligned_occurrence(spark):
+    item = "a bus with 31 seats and 31 doors leaves the town by 31 roads for the 31 hills beyond the sea"
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    part = "a bus with 52 seats and 52 doors leaves the town by"
+    rows = [(1, f"{part} noon. Then {item.replace('31', '90')}", "s", "x", 1), (2, "nothing here", "s", "x", 1)]
+    met = decontam.contaminated_items(docs(spark, rows), bench).collect()
+    assert [(r["rid"], r["item_id"]) for r in met] == [(1, 1)]
+
+
 def test_toxicity(spark):
     rows = [(i, words(30, i) + (" you idiot." if i % 4 == 0 else "."), "s", "x", 1) for i in range(300)] + [(1000, None, "s", "x", 1), (1001, "", "s", "x", 1)]
     labels = spark.createDataFrame([(i, 1, int(i % 4 == 0)) for i in range(300)] + [(5, None, None)], "doc_id long, quality int, toxic int")
