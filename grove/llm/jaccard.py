@@ -26,13 +26,13 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .store import materialise
-from .textblocks import mix, shingle_sets
+from .textblocks import frugal, mix, shingle_sets
 
 WORDS = 5
 NUMERATOR, DENOMINATOR = 75, 100
 SIGNATURE_BITS = 512, 1 << 17  # least and most bits; in between four times the set's size, as a power of two
 HEAVY_LIMIT = 1 << 17  # how many frequent shingles the order knows of; a bound on the broadcast (2 MB)
-HEAVY_CHUNK, HEAVY_LOCAL = 1 << 22, 8
+HEAVY_CHUNK, HEAVY_LOCAL = 1 << 20, 4  # a worker counts so many shingles at a time, and names those that recur so often among them
 TILE_ROWS = 4096  # rows of one tile that one task takes
 FILTER_BITS = 1 << 23
 RANKED = 62  # tiles whose members a bitmap of one long names
@@ -73,38 +73,47 @@ def differing_bits(x: bytes, y: bytes) -> int:
     return int(np.bitwise_count(a ^ b).sum())
 
 
-def _features(batches):
+def _features(chunk: int, local: int):
     """One row per text; and, with a shingle instead of a row id, the shingles that occur at least
-    HEAVY_LOCAL times in a chunk of the task's input, with their counts."""
+    ``local`` times in a chunk of the task's input, with their counts."""
     names = ["rid", "n", "sid", "sig", "named", "coarse", "shingle"]
 
-    def flush(parts):
-        values, counts = np.unique(np.concatenate(parts), return_counts=True)
-        values, counts = values[counts >= HEAVY_LOCAL], counts[counts >= HEAVY_LOCAL]
+    def flush(held):
+        held.sort()
+        starts = np.flatnonzero(np.append(True, held[1:] != held[:-1]))
+        counts = np.diff(np.append(starts, len(held)))
+        values, counts = held[starts[counts >= local]], counts[counts >= local]
         none = lambda t: pa.nulls(len(values), t)
         return pa.RecordBatch.from_arrays(
             [none(pa.int64()), pa.array(counts.astype(np.int64)), none(pa.int64()), none(pa.binary()), none(pa.bool_()), none(pa.list_(pa.int64())), pa.array(values.view(np.int64))], names)
 
-    parts, held = [], 0
-    for b in batches:
-        sizes, sids, sigs, folded = [], [], [], []
-        for _, u in shingle_sets(b.column(1), WORDS):
-            sizes.append(len(u))
-            sids.append(set_id(u) if len(u) else None)
-            sigs.append(signature(u) if len(u) else None)
-            folded.append(coarse(sigs[-1]) if len(u) else None)
-            parts.append(u)
-            held += len(u)
-            if held >= HEAVY_CHUNK:
-                yield flush(parts)
-                parts, held = [], 0
-        yield pa.RecordBatch.from_arrays(
-            [b.column(0), pa.array(sizes, pa.int64()), pa.array(sids, pa.int64()), pa.array(sigs, pa.binary()), b.column(2), pa.array(folded, pa.list_(pa.int64())), pa.nulls(b.num_rows, pa.int64())], names)
-    if parts:
-        yield flush(parts)
+    @frugal
+    def run(batches):
+        held, at = np.empty(chunk, np.uint64), 0  # one buffer, filled again and again
+        for b in batches:
+            sizes, sids, sigs, folded = [], [], [], []
+            for _, u in shingle_sets(b.column(1), WORDS):
+                sizes.append(len(u))
+                sids.append(set_id(u) if len(u) else None)
+                sigs.append(signature(u) if len(u) else None)
+                folded.append(coarse(sigs[-1]) if len(u) else None)
+                while len(u):
+                    part = u[: chunk - at]
+                    held[at : at + len(part)] = part
+                    at, u = at + len(part), u[len(part) :]
+                    if at == chunk:
+                        yield flush(held)
+                        at = 0
+            yield pa.RecordBatch.from_arrays(
+                [b.column(0), pa.array(sizes, pa.int64()), pa.array(sids, pa.int64()), pa.array(sigs, pa.binary()), b.column(2), pa.array(folded, pa.list_(pa.int64())), pa.nulls(b.num_rows, pa.int64())], names)
+        if at:
+            yield flush(held[:at])
 
+    return run
 
-def _prefixes(heavy):
+
+def _prefixes(heavy, tile_rows: int):
+    @frugal
     def run(batches):
         order = np.argsort(heavy.value[0])
         known, counts = heavy.value[0][order], heavy.value[1][order]
@@ -125,7 +134,7 @@ def _prefixes(heavy):
                         common, often = u[hit], counts[at[hit]]
                         by = np.lexsort((common, often))[: p - len(rare)]
                         # parts of a tile that has several are numbered from 1
-                        salt = np.where(often[by] < TILE_ROWS, 0, 1 + np.int64(sid & 0x7FFFFFFF) % (1 + often[by] // TILE_ROWS)).astype(np.int32)
+                        salt = np.where(often[by] < tile_rows, 0, 1 + np.int64(sid & 0x7FFFFFFF) % (1 + often[by] // tile_rows)).astype(np.int32)
                         rare = np.concatenate([rare, common[by]])
                     u = rare
                 take = u[:p]
@@ -173,6 +182,7 @@ def _can_link(n, pos, m, qos):
     return np.minimum(np.minimum(n - pos, m - qos), np.minimum(n, m)) >= least
 
 
+@frugal
 def _stars(batches):
     """kind 0: pair (first row of a band, other row); kind 1: row of a tile of three or more or of several parts; kind 2: leader of a salted part."""
     for (shingle, salt, n, pos, sid), starts in _runs(batches, 2):
@@ -236,6 +246,7 @@ def _candidates(batches):
                     yield cell, sid[u], sid[v], most / (n[u] + n[v] - most)
 
 
+@frugal
 def _across(batches):
     """All candidates, each pair once a task at most as often as its buffer is emptied."""
 
@@ -255,6 +266,7 @@ def _across(batches):
         yield flush(parts)
 
 
+@frugal
 def _nearest(batches):
     """The NEAREST best candidates of every row of a cell, as pairs (a, b); a pair of nulls tells that a cell has more of them."""
 
@@ -298,6 +310,7 @@ def _nearest(batches):
         yield batch(out, some | more)
 
 
+@frugal
 def _bounded(batches):
     """Keeps the pairs whose signatures allow enough overlap."""
     for b in batches:
@@ -308,6 +321,7 @@ def _bounded(batches):
         yield b.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
 
+@frugal
 def _verified(batches):
     for b in batches:
         keep = []
@@ -324,6 +338,7 @@ def _filter_hash(ids: np.ndarray) -> np.ndarray:
 
 
 def _chosen_sets(bits):
+    @frugal
     def run(batches):
         mask = bits.value
         for b in batches:
@@ -360,11 +375,15 @@ class NgramJaccardJoin:
     group with null ids only gets null. Repeated rows stay and share a component. Other columns are ignored.
     """
 
+    def __init__(self, tile_rows: int = TILE_ROWS, heavy_chunk: int = HEAVY_CHUNK, heavy_local: int = HEAVY_LOCAL, heavy_limit: int = HEAVY_LIMIT):
+        """Sizes of work, which do not change the result: rows of a tile in one task, and what counts as a frequent shingle."""
+        self.tile_rows, self.heavy_chunk, self.heavy_local, self.heavy_limit = tile_rows, heavy_chunk, heavy_local, heavy_limit
+
     def classes(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
         # rid stands for a row where a key is needed, also for rows without an id
         src = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
         src = src.select(F.coalesce("id", F.xxhash64("text")).alias("rid"), "text", F.col("id").isNotNull().alias("named"))
-        feats = src.select("rid", "text", "named").mapInArrow(_features, "rid long, n long, sid long, sig binary, named boolean, coarse array<long>, shingle long")
+        feats = src.select("rid", "text", "named").mapInArrow(_features(self.heavy_chunk, self.heavy_local), "rid long, n long, sid long, sig binary, named boolean, coarse array<long>, shingle long")
         feats = materialise(feats, "nj-features")
         often = feats.where("shingle is not null").groupBy("shingle").agg(F.sum("n").alias("n"))
         feats = feats.where("shingle is null")
@@ -384,9 +403,9 @@ class NgramJaccardJoin:
     def links(self, src: DataFrame, reps: DataFrame, often: DataFrame) -> DataFrame:
         """Edges (a, b) between distinct sets that connect what verified links connect: links, and rows with their component's root."""
         spark = src.sparkSession
-        top = often.orderBy(F.desc("n"), "shingle").limit(HEAVY_LIMIT).toPandas()
+        top = often.orderBy(F.desc("n"), "shingle").limit(self.heavy_limit).toPandas()
         heavy = spark.sparkContext.broadcast((top["shingle"].to_numpy(np.int64).view(np.uint64), top["n"].to_numpy(np.int64)))
-        rows = src.mapInArrow(_prefixes(heavy), "shingle long, salt int, sid long, n int, pos int")
+        rows = src.mapInArrow(_prefixes(heavy, self.tile_rows), "shingle long, salt int, sid long, n int, pos int")
         tiles = rows.select("shingle", "salt", "n", "pos", "sid").repartition("shingle", "salt").sortWithinPartitions("shingle", "salt", "n", "pos", "sid")
         tiles = materialise(tiles.mapInArrow(_stars, "kind int, a long, b long, n int, pos int"), "nj-tiles")
         lead = tiles.where("kind = 2").select(F.col("a").alias("shingle"), F.lit(0).alias("salt"), "n", "pos", F.col("b").alias("sid"))
@@ -402,16 +421,17 @@ class NgramJaccardJoin:
             found = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).where("a <> b")
             rest = rows.join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
             rest = materialise(rest, "nj-rest")
-            lead = rest.groupBy("shingle").agg(F.min(F.struct("n", "pos", "sid", "root")).alias("f"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
-            left = rest.join(lead.select("shingle", F.col("f.root").alias("lead")), "shingle").where("root <> lead")
+            lead = rest.groupBy("shingle").agg(F.min(F.struct("n", "pos", "sid", "root")).alias("f"), F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("m")).where("lo <> hi")
+            parts = F.ceil(F.col("m") / self.tile_rows).cast("int").alias("parts")  # of a tile too large for one task
+            left = rest.join(lead.select("shingle", F.col("f.root").alias("lead"), parts), "shingle").where("root <> lead")
             # and the first of those rows meets the whole tile, which bridges components
             head = left.groupBy("shingle").agg(F.min(F.struct("n", "pos", "sid", "root")).alias("p"))
             least = F.ceil(NUMERATOR * (F.col("n") + F.col("p.n")) / (NUMERATOR + DENOMINATOR))
             most = F.least(F.col("n") - F.col("pos"), F.col("p.n") - F.col("p.pos"))
             bridges = rest.join(head, "shingle").where((F.col("root") != F.col("p.root")) & (most >= least)).select(
                 F.least("sid", "p.sid").alias("a"), F.greatest("sid", "p.sid").alias("b"))
-            left = left.select("shingle", F.lit(0).alias("salt"), "n", "pos", "sid")
-            stars = left.repartition("shingle").sortWithinPartitions("shingle", "n", "pos", "sid").mapInArrow(_stars, "kind int, a long, b long, n int, pos int")
+            left = left.select("shingle", F.pmod(F.xxhash64("sid"), "parts").cast("int").alias("salt"), "n", "pos", "sid")
+            stars = left.repartition("shingle", "salt").sortWithinPartitions("shingle", "salt", "n", "pos", "sid").mapInArrow(_stars, "kind int, a long, b long, n int, pos int")
             stars = materialise(stars.where("kind = 0").select("a", "b").union(bridges).distinct().join(tested, ["a", "b"], "left_anti"), "nj-stars")
             more = materialise(self.verify(stars, src, reps), "nj-links")
             new = more.count()
@@ -454,7 +474,7 @@ class NgramJaccardJoin:
         ranks = F.broadcast(spark.createDataFrame([(v, r) for r, v in enumerate(large)], "shingle long, rank int"))
         member = rows.join(ranks, "shingle").groupBy("sid").agg(F.bit_or(F.expr("shiftleft(1L, rank)")).alias("member"))
         seen = seen.join(member, "sid", "left").select("sid", F.coalesce("member", F.lit(0).cast("long")).alias("member"), *seen.columns[1:])
-        tiles_left = mixed.join(ranks, "shingle", "left").select("shingle", F.ceil(F.col("m") / TILE_ROWS).cast("int").alias("k"), F.coalesce("rank", F.lit(0)).alias("rank"))
+        tiles_left = mixed.join(ranks, "shingle", "left").select("shingle", F.ceil(F.col("m") / self.tile_rows).cast("int").alias("k"), F.coalesce("rank", F.lit(0)).alias("rank"))
         cells = rows.join(tiles_left, "shingle").join(seen, "sid")
         cells = cells.withColumn("block", F.pmod(F.xxhash64("sid"), F.col("k")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
         cells = cells.select("shingle", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), F.col("block").alias("side"), "n", "pos", "sid", "root", "rank", *seen.columns[1:])

@@ -8,6 +8,8 @@ Hashes are 64-bit; two different shingles share one with probability 2**-64.
 
 from __future__ import annotations
 
+import ctypes
+import functools
 from collections.abc import Iterator
 
 import numpy as np
@@ -44,6 +46,23 @@ def mix(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> _U(31))
 
 
+def frugal(run):
+    """Wraps a function over batches so that a worker hands free memory back when its task ends: workers are reused, and executors count what they hold."""
+
+    @functools.wraps(run)
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)
+            except (AttributeError, OSError):  # a C library without it
+                pass
+
+    return wrapped
+
+
 def byte_slices(column: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, last row + 1, bytes, offsets) for runs of rows of about ``limit`` bytes; nulls are empty."""
     if isinstance(column, pa.ChunkedArray):

@@ -63,6 +63,23 @@ def test_jaccard_against_brute_force(spark):
     assert jaccard.NgramJaccardJoin().classes(df.limit(0)).count() == 0
 
 
+def test_jaccard_with_tiny_tiles(spark):
+    """Salted tiles, blocks and several star rounds: the sizes of work must not change a result."""
+    for seed in (1,):
+        rng = np.random.default_rng(seed)
+        stems = [[f"s{g}w{int(x)}" for x in rng.integers(0, 40, 40)] for g in range(5)]
+        common = [f"c{i}" for i in range(30)]  # a passage that many texts share
+        rows = []
+        for i in range(160):
+            t = list(stems[int(rng.integers(5))])
+            for _ in range(int(rng.integers(0, 4))):
+                t[int(rng.integers(len(t)))] = f"x{int(rng.integers(9))}"
+            rows.append((i, " ".join(t[: int(rng.integers(30, 41))] + (common if rng.random() < 0.6 else []))))
+        join = jaccard.NgramJaccardJoin(tile_rows=5, heavy_chunk=600, heavy_local=2, heavy_limit=200)
+        got = join.classes(spark.createDataFrame(rows, "doc_id long, text string").repartition(4))
+        assert sorted(map(tuple, got.collect()), key=str) == brute_components(rows)
+
+
 def test_signature_bound():
     rng = np.random.default_rng(0)
     for n, m in ((100, 120), (700, 900), (5000, 5200)):
