@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .store import neutral
+
 SALTS = 32
 
 
@@ -18,7 +20,8 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     others; a group with null ids only has a null keep_id and keeps none. Repeated rows with the
     winning id: one of them is kept. Other columns are ignored; an empty table gives an empty one.
     """
-    rows = docs.select(F.col(id_col).alias("__id"), F.coalesce(F.col(text_col), F.lit("")).alias("__text")).withColumn("__sha", F.sha2("__text", 256))
+    docs, _, (doc, text) = neutral(docs, id_col, text_col)
+    rows = docs.select(F.col(doc).alias("__id"), F.coalesce(F.col(text), F.lit("")).alias("__text")).withColumn("__sha", F.sha2("__text", 256))
     salted = rows.groupBy("__sha", "__text", F.pmod(F.xxhash64("__id"), F.lit(SALTS)).alias("__salt")).agg(
         F.max("__id").alias("__keep"), F.count("*").alias("__size"))
     texts = salted.groupBy("__sha", "__text").agg(F.max("__keep").alias("__keep"), F.sum("__size").alias("__size"))

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import connected_components
-from .store import materialise
+from .store import materialise, neutral
 from .textblocks import frugal, mix, shingle_sets
 
 WORDS = 5
@@ -381,7 +381,8 @@ class NgramJaccardJoin:
 
     def classes(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
         # rid stands for a row where a key is needed, also for rows without an id
-        src = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+        docs, _, (doc, text) = neutral(docs, id_col, text_col)
+        src = docs.select(F.col(doc).cast("long").alias("id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
         src = src.select(F.coalesce("id", F.xxhash64("text")).alias("rid"), "text", F.col("id").isNotNull().alias("named"))
         feats = src.select("rid", "text", "named").mapInArrow(_features(self.heavy_chunk, self.heavy_local), "rid long, n long, sid long, sig binary, named boolean, coarse array<long>, shingle long")
         feats = materialise(feats, "nj-features")

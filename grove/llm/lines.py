@@ -23,8 +23,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import materialise
-from .textblocks import _P, _Q, _U, mix
+from .store import materialise, neutral, restored
+from .textblocks import _P, _Q, _U, frugal, mix
 
 MIN_BLOCK_WORDS = 25
 SPACE = " \t\n\x0b\f\r"
@@ -93,6 +93,7 @@ def spans(words: np.ndarray, starts: np.ndarray, ends: np.ndarray, least: int =
     return both // (n + 1), both % (n + 1)
 
 
+@frugal
 def _spread(batches):
     """Rows of single lines and of spans, with hashes; a span's own place and words are not used."""
     inverse = _U(pow(int(_P), -1, 1 << 64))
@@ -116,6 +117,7 @@ def _spread(batches):
                                          ["__id", "__th", "__ord", "__last", "__pos", "__h", "__words"])
 
 
+@frugal
 def _align(batches):
     for b in batches:
         ids, hashes, gone = [], [], []
@@ -147,10 +149,11 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     Documents stand in order of id (nulls last), then of their text's hash. Lines are compared
     without white space at their ends; blank lines match nothing and are kept. A text that repeats
     within one document is no concern of this operator. Rows that repeat id and text are one
-    document. Null text stays null. Extra columns pass through, whatever their names.
+    document. Null text stays null. Extra columns pass through, whatever their names; one named n_lines_removed is replaced.
     """
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = docs.withColumns({"__id": F.col(id_col).cast("long"), "__th": F.xxhash64(text)})
+    plain, names, (doc, body) = neutral(docs, id_col, text_col)
+    text = F.coalesce(F.col(body), F.lit(""))
+    keyed = plain.withColumns({"__id": F.col(doc).cast("long"), "__th": F.xxhash64(text)})
     # one pass over the texts writes every line and span; ordinals leave blank lines out
     full = F.filter(F.transform(F.split(text, "\n", -1), lambda x, i: F.struct(i.alias("pos"), F.btrim(x, F.lit(SPACE)).alias("line"))), lambda x: x.line != "")
     hashed = F.transform(full, lambda x: F.struct(x.pos.alias("pos"), F.xxhash64(x.line).alias("h"), F.regexp_count(x.line, F.lit(r"[^\x20\x09-\x0D]++")).alias("words")))
@@ -168,5 +171,5 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     out = keyed.join(gone, F.col("__id").eqNullSafe(F.col("__gid")) & (F.col("__th") == F.col("__gth")), "left")
     kept = F.array_join(F.filter(F.split(text, "\n", -1), lambda x, i: ~F.array_contains("__gone", i)), "\n")
     removed = F.coalesce(F.size("__gone"), F.lit(0))
-    return out.select(*[F.when(F.col("__gone").isNull(), F.col(c)).otherwise(kept).alias(c) if c == text_col else docs[c] for c in docs.columns],
-                      F.when(F.col("__gone").isNull(), 0).otherwise(removed).alias("n_lines_removed"))
+    out = out.withColumns({body: F.when(F.col("__gone").isNull(), F.col(body)).otherwise(kept), "removed": F.when(F.col("__gone").isNull(), 0).otherwise(removed)})
+    return restored(out, names, n_lines_removed=F.col("removed"))

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import materialise
+from .store import materialise, neutral
 
 CAPACITY = 2048
 GROUP_TOKENS = CAPACITY * 4096
@@ -103,9 +103,10 @@ def best_fit_packing(docs: DataFrame, capacity: int = CAPACITY, id_col: str = "d
     empty are one source) or of one duplicate cluster. Null ids stay null; repeated rows are
     packed each. Every piece is in one bin; no row is dropped.
     """
-    text = F.coalesce(F.col(text_col), F.lit(""))
+    docs, _, (doc, body, source) = neutral(docs, id_col, text_col, source_col)
+    text = F.coalesce(F.col(body), F.lit(""))
     words = F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+"))
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"),
+    rows = docs.select(F.col(doc).cast("long").alias("doc_id"), F.col(source).cast("string").alias("source"),
                        F.xxhash64(text).alias("cluster"), (words + 1).cast("int").alias("total"))
     rows = materialise(rows, "pack-sizes")
     tokens = rows.agg(F.sum("total")).first()[0] or 0

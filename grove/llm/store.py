@@ -5,7 +5,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -31,3 +32,26 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def neutral(df: DataFrame, *wanted: str) -> tuple[DataFrame, list[str], list[str]]:
+    """(the table with columns c0, c1, ..., its own names, the new names of the wanted columns).
+
+    Whatever an input's columns are called - like an operator's own, alike but for case, with dots -
+    cannot clash then. A wanted name means the first column of exactly that name, or else the first that differs in case only.
+    """
+    names = list(df.columns)
+    found = []
+    for w in wanted:
+        at = [i for i, n in enumerate(names) if n == w] or [i for i, n in enumerate(names) if n.lower() == w.lower()]
+        if not at:
+            raise ValueError(f"no column {w!r} among {names}")
+        found.append(f"c{at[0]}")
+    return df.toDF(*[f"c{i}" for i in range(len(names))]), names, found
+
+
+def restored(df: DataFrame, names: list[str], **outputs: Column) -> DataFrame:
+    """The columns c0, c1, ... under their own names again, without those that an output replaces, and the outputs."""
+    taken = {o.lower() for o in outputs}
+    kept = [i for i, n in enumerate(names) if n.lower() not in taken]
+    return df.select(*[F.col(f"c{i}") for i in kept], *[c.alias(f"o{k}") for k, c in enumerate(outputs.values())]).toDF(*[names[i] for i in kept], *outputs)

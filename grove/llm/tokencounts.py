@@ -17,7 +17,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .store import materialise, new_path
+from .store import materialise, neutral, new_path
 from .warc import file_system
 
 TOKENIZER = "/opt/tokenizers/byte_bpe_50k.tiktoken"
@@ -63,7 +63,8 @@ def write_token_files(docs: DataFrame, tokenizer: str = TOKENIZER, id_col: str =
         if out is not None:
             out.close()
 
-    manifest = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(run, "file string, ordinal long, id long")
+    docs, _, (doc, text) = neutral(docs, id_col, text_col)
+    manifest = docs.select(F.col(doc).cast("long").alias("id"), F.col(text).alias("text")).mapInArrow(run, "file string, ordinal long, id long")
     return folder, materialise(manifest, "token-manifest")
 
 

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceWriter, EqualTo, In, InputPartition, WriterCommitMessage
 
-from .store import new_path
+from .store import neutral, new_path
 
 MIN_REVISIT_BYTES = 100
 PARTITION_BYTES = 64 << 20
@@ -200,7 +200,8 @@ def with_revisits(pages: DataFrame) -> DataFrame:
     Of equal longer payloads the smallest page_id is the response; a row without an id, and one
     that repeats the smallest id, is a response too.
     """
-    rows = pages.select("page_id", F.col("url").alias("target_uri"), F.coalesce("html", F.lit("")).alias("payload"))
+    pages, _, (page, url, html) = neutral(pages, "page_id", "url", "html")
+    rows = pages.select(F.col(page).alias("page_id"), F.col(url).alias("target_uri"), F.coalesce(html, F.lit("")).alias("payload"))
     rows = rows.withColumns({"payload_bytes": F.octet_length("payload").cast("long"), "payload_digest": F.sha2("payload", 256)})
     firsts = rows.where(F.col("payload_bytes") >= MIN_REVISIT_BYTES).groupBy(F.col("payload_digest").alias("d")).agg(
         F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("d", "first")
