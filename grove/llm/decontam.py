@@ -14,11 +14,11 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .store import materialise
-from .textblocks import _BYTE_LOWER, _P, _Q, _U, _power_table, byte_slices, mix, window_hashes, word_bounds
+from .store import materialise, neutral, restored
+from .textblocks import _BYTE_LOWER, _P, _Q, _U, _power_table, byte_slices, frugal, mix, window_hashes, word_bounds
 
 WINDOW = 8
 MIN_LITERALS = 4
@@ -123,6 +123,7 @@ def _windows(code, slot, a: int, b: int, k: int) -> np.ndarray:
     return a + at[(filled[at + k] - filled[at]) <= k - min(MIN_LITERALS, k)]
 
 
+@frugal
 def _items(batches):
     for b in batches:
         rows = [], [], [], [], [], [], []
@@ -151,6 +152,7 @@ def _filter_at(h: np.ndarray) -> np.ndarray:
 
 
 def _hits(bits, lengths):
+    @frugal
     def run(batches):
         mask = np.unpackbits(bits.value, bitorder="little").astype(bool)
         for b in batches:
@@ -183,42 +185,55 @@ def _mark(batches):
         yield pa.RecordBatch.from_arrays([pa.array(words), pa.array(value)], ["byte", "bits"])
 
 
-def contaminated_items(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def contaminated_items(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """(rid, item_id, coverage, consistency) of the pairs that count as leaks; rid is the id, or the text's hash where it is null."""
     spark = docs.sparkSession
-    items = materialise(benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(
-        _items, "item_id long, item_pos int, h long, k int, n_windows int, item_slots array<long>, verbatim boolean"), "dc-items")
+    benchmark, _, (item, wording) = neutral(benchmark, item_col, item_text_col)
+    docs, _, (doc, text) = neutral(docs, id_col, text_col)
+    items = materialise(benchmark.select(F.col(item).cast("long").alias("item_id"), F.coalesce(F.col(wording), F.lit("")).alias("text")).where("item_id is not null").mapInArrow(
+        _items, "item_id long, item_pos int, h long, k int, n_windows int, item_slots array<long>, verbatim boolean").distinct(), "dc-items")
     # a filter of fixed size, whatever the benchmark's size; the join below is what decides
     marks = items.select("h").distinct().mapInArrow(_mark, "byte long, bits long").groupBy("byte").agg(F.bit_or("bits").alias("bits")).collect()
     packed = np.zeros(FILTER_BITS // 8, np.uint8)
     for m in marks:
         packed[m["byte"]] = m["bits"]
     lengths = sorted({(r["k"], r["verbatim"]) for r in items.select("k", "verbatim").distinct().collect()})  # at most 2 * WINDOW values
-    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.xxhash64(text_col), F.lit(0)).alias("rid"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    src = docs.select(_key(doc, text).alias("rid"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     hits = src.mapInArrow(_hits(spark.sparkContext.broadcast(packed), lengths), "rid long, pos int, h long, slots array<long>")
     met = hits.join(items, "h").where(F.size("slots") == F.size("item_slots"))
     # the earliest place of each window, whatever stands between them, and each aligned occurrence by itself
     met = met.withColumn("shift", F.explode(F.array(F.lit(-(1 << 31)).cast("long"), F.col("pos").cast("long") - F.col("item_pos"))))
     way = ["rid", "item_id", "verbatim", "shift"]
-    met = met.groupBy(*way, "item_pos").agg(F.first("n_windows").alias("n_windows"), F.min(F.struct("pos", "slots", "item_slots")).alias("at"))
-    cover = met.groupBy(*way).agg((F.count("*") / F.first("n_windows")).alias("coverage"))
-    pairs = met.select(*way, F.explode(F.arrays_zip("at.item_slots", "at.slots")).alias("p")).select(*way, F.col("p.item_slots").alias("theirs"), F.col("p.slots").alias("mine"))
+    # written, as coverage and consistency both read it and the texts should be scanned once
+    met = materialise(met.groupBy(*way, "item_pos").agg(F.first("n_windows").alias("n_windows"), F.min(F.struct("pos", "slots", "item_slots")).alias("at")), "dc-met")
+    cover = met.groupBy(*way).agg((F.count("*") / F.first("n_windows")).alias("coverage")).where(F.col("coverage") >= COVERAGE)
+    pairs = met.join(cover.select(*way), way, "left_semi").select(*way, F.explode(F.arrays_zip("at.item_slots", "at.slots")).alias("p")).select(*way, F.col("p.item_slots").alias("theirs"), F.col("p.slots").alias("mine"))
     each = pairs.groupBy(*way, "theirs", "mine").agg(F.count("*").alias("n"))
-    each = each.groupBy(*way, "theirs").agg(F.max("n").alias("most"), F.sum("n").alias("n"))
-    agree = each.groupBy(*way).agg((F.sum("most") / F.sum("n")).alias("consistency"))
-    found = cover.join(agree, way, "left").withColumn("consistency", F.coalesce("consistency", F.lit(1.0))).where((F.col("coverage") >= COVERAGE) & (F.col("consistency") >= CONSISTENT))
+
+    def agreement(side: str) -> DataFrame:
+        """Share of the slots whose value goes with the value that most often goes with it, seen from one side."""
+        most = each.groupBy(*way, side).agg(F.max("n").alias("most"), F.sum("n").alias("n"))
+        return most.groupBy(*way).agg((F.sum("most") / F.sum("n")).alias(f"by_{side}"))
+
+    # one to one: two values of the item may not become one in the document, nor one two
+    agree = agreement("theirs").join(agreement("mine"), way).select(*way, F.least("by_theirs", "by_mine").alias("consistency"))
+    found = cover.join(agree, way, "left").withColumn("consistency", F.coalesce("consistency", F.lit(1.0))).where(F.col("consistency") >= CONSISTENT)
     return found.groupBy("rid", "item_id").agg(F.max(F.struct("coverage", "consistency")).alias("best")).select("rid", "item_id", "best.coverage", "best.consistency")
 
 
+def _key(id_col: str, text_col: str) -> Column:
+    return F.coalesce(F.col(id_col).cast("long"), F.xxhash64(text_col), F.lit(0))
+
+
 def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The input's columns with contaminated (boolean) and benchmark_items (sorted item ids, empty if clean).
 
     Null text counts as empty and is clean, as is every text if the benchmark is empty. Items
-    shorter than a window are matched as a whole; items without words (punctuation alone is none) match
-    nothing, and a verbatim copy of any other is always found. Repeated rows
-    and texts get equal answers. Extra columns pass through, whatever their names.
+    shorter than a window are matched as a whole; items without words (punctuation alone is none) or without an id match
+    nothing, and a verbatim copy of any other is always found. Items that repeat an id are one item if their texts are equal. Repeated rows
+    and texts get equal answers. Extra columns pass through, whatever their names; one named like an output is replaced by it.
     """
-    leaks = contaminated_items(docs, benchmark, id_col, text_col).groupBy("rid").agg(F.sort_array(F.collect_set("item_id")).alias("__items")).withColumnRenamed("rid", "__rid")
-    keyed = docs.withColumn("__key", F.coalesce(F.col(id_col).cast("long"), F.xxhash64(text_col), F.lit(0)))
-    return keyed.join(leaks, F.col("__key") == F.col("__rid"), "left").select(
-        *[docs[c] for c in docs.columns], F.col("__items").isNotNull().alias("contaminated"), F.coalesce("__items", F.array().cast("array<long>")).alias("benchmark_items"))
+    leaks = contaminated_items(docs, benchmark, id_col, text_col).groupBy("rid").agg(F.sort_array(F.collect_set("item_id")).alias("items"))
+    plain, names, (doc, text) = neutral(docs, id_col, text_col)
+    out = plain.withColumn("key", _key(doc, text)).join(leaks, F.col("key") == F.col("rid"), "left")
+    return restored(out, names, contaminated=F.col("items").isNotNull(), benchmark_items=F.coalesce("items", F.array().cast("array<long>")))
