@@ -62,10 +62,13 @@ def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_virtual_slot_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Law bytes over 40 shards by version 1 of the stored map; next_shard is the row's place by version 2, edited for one shard more."""
     rows = sharding.sized(table(spark, sf_dir, "documents").select("doc_id", "text"))
-    slot_map = materialise(sharding.balanced_map(sharding.slot_bytes(rows), SHARDS), "slot-map-v1")
-    placed = sharding.place(rows, slot_map)
-    return placed.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "virtual_slot")
+    folder = new_path(spark, "slot-map")
+    first = sharding.store_map(sharding.balanced_map(sharding.slot_bytes(rows), SHARDS), folder, 1)
+    grown = sharding.store_map(sharding.grown_map(first, SHARDS), folder, 2)
+    placed = sharding.place(rows, first).join(F.broadcast(grown.select("virtual_slot", F.col("shard").alias("next_shard"))), "virtual_slot")
+    return placed.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "virtual_slot", "next_shard")
 
 
 QUERIES = {f.__name__: f for f in (
