@@ -46,19 +46,24 @@ def mix(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> _U(31))
 
 
+def release_memory() -> None:
+    """Hands free memory back: Python workers are reused, and what they hold counts as their executor's."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # a C library without it
+        pass
+
+
 def frugal(run):
-    """Wraps a function over batches so that a worker hands free memory back when its task ends: workers are reused, and executors count what they hold."""
+    """Wraps a function over batches so that a worker hands memory back when its task ends."""
 
     @functools.wraps(run)
     def wrapped(batches):
         try:
             yield from run(batches)
         finally:
-            pa.default_memory_pool().release_unused()
-            try:
-                ctypes.CDLL(None).malloc_trim(0)
-            except (AttributeError, OSError):  # a C library without it
-                pass
+            release_memory()
 
     return wrapped
 

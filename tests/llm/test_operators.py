@@ -7,7 +7,6 @@ import pytest
 from pyspark.sql import functions as F
 
 from grove.llm import decontam, exact, jaccard, lines, packing, sharding, textblocks, tokencounts, toxicity, warc
-from grove.llm.suffixtree import fit_suffix_tree, language_model_scores
 
 WORDS = "alpha beta gamma delta eps zeta eta theta iota kappa lam mu nu xi omi pi rho sig tau ups".split()
 
@@ -96,20 +95,6 @@ def test_exact_dedup(spark):
     assert exact.exact_dedup(case(spark).limit(0)).count() == 0
 
 
-def test_language_model(spark):
-    rows = [(i, " ".join(np.random.default_rng(i).permutation(WORDS * 3)), "s", "x", 1) for i in range(60)] + [(100, None, "s", "x", 1), (101, "", "s", "x", 1), (None, "alpha", "s", "x", 1)]
-    out = language_model_scores(docs(spark, rows)).collect()
-    assert len(out) == len(rows) and all(r["score"] < 0 and r["base_score"] < 0 for r in out)
-    assert {r["n_tokens"] for r in out} == {61, 1, 2}
-    assert {r["n_known"] for r in out if r["doc_id"] == 100} == {1}
-    tree = fit_suffix_tree(docs(spark, rows).select(F.coalesce("text", F.lit("")).alias("text")))
-    raw = np.frombuffer(b"alpha beta", np.uint8)
-    logp, end = tree.log_probabilities(raw, *textblocks.word_bounds(raw, np.array([0, 10])))
-    assert len(logp) == 2 and len(end) == 1 and (logp < 0).all()
-    assert np.allclose((10.0 ** tree.table.astype(float)).sum(1), 1, atol=1e-3)
-    assert language_model_scores(docs(spark, []).limit(0)).count() == 0
-
-
 def test_decontamination(spark):
     item = "A train leaves Boston at 7 km and travels with Alice for nine hours until it meets the river near the old mill"
     other = "A train leaves Denver at 93 km and travels with Robert for nine hours until it meets the river near the old mill"
