@@ -28,8 +28,12 @@ def stored(df: DataFrame, tag: str) -> DataFrame:
 
 
 def write_elements(elements: DataFrame, path: str) -> None:
-    """Tag directories keep document order inside files; prefix paths stay a column, as there may be too many of them for directories."""
-    elements.repartition("tag", F.pmod(F.xxhash64("doc_id", F.floor(F.col("start_pos") / 1_000_000)), F.lit(8))).sortWithinPartitions("tag", "doc_id", "start_pos").write.partitionBy("tag").parquet(path)
+    """Tag directories keep document order inside files; prefix paths stay a column, as there may be too many of them for directories.
+
+    Rows are cut by ranges of (tag, document, start), so a tag has as many files as it has shares of the
+    data, whether it lies in many documents or in one.
+    """
+    elements.repartitionByRange("tag", "doc_id", "start_pos").sortWithinPartitions("tag", "doc_id", "start_pos").write.partitionBy("tag").parquet(path)
 
 
 def read_elements(spark: SparkSession, path: str) -> DataFrame:
