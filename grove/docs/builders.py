@@ -110,11 +110,10 @@ _SCHEMA = pa.schema([("doc_id", pa.int64()), ("start_pos", pa.int64()), ("end_po
 
 
 def _trees(df: DataFrame, opens_of) -> DataFrame:
-    """Labels every row (doc_id, text) as a document of its own; batch by batch, no shuffle."""
+    """Labels every row (doc_id, text) as a document of its own, or several; batch by batch, no shuffle."""
     def run(batches):
         for b in batches:
-            for doc, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                rows = _rows_of(opens_of(text))
+            for doc, rows in ((doc if number is None else (doc or 0) * MOST_SEGMENTS + number, _rows_of(opens)) for doc, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for number, opens in opens_of(text)):
                 cols = list(zip(*rows, strict=True)) if rows else [[]] * 9
                 yield pa.RecordBatch.from_arrays([pa.array([doc] * len(rows), pa.int64()), *(pa.array(list(c), f.type) for c, f in zip(cols, list(_SCHEMA)[1:], strict=True))], schema=_SCHEMA)
 
@@ -157,30 +156,44 @@ def html_events(html: str):
 
 
 def page_dom(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _trees(load(spark, sf_dir, "pages").select(F.col("page_id").alias("doc_id"), "html"), html_events)
+    return _trees(load(spark, sf_dir, "pages").select(F.col("page_id").alias("doc_id"), "html"), lambda html: [(None, html_events(html))])
 
 
-def word_events(cap: int | None):
+SEGMENT_WORDS, MOST_SEGMENTS = 64, 1 << 20
+
+
+def word_events(words: list[str], first: int = 0):
+    """Elements of one tree of words; their keys count from ``first``."""
+    opens, stack = [("doc", -1, "doc", None)], []
+    for i, w in enumerate(words):
+        while stack and stack[-1][0] > len(w):
+            stack.pop()
+        opens.append((f"w{min(len(w), 12)}", stack[-1][1] if stack else 0, f"w:{first + i}", w))
+        stack.append((len(w), i + 1))
+    return opens
+
+
+def word_segments(size: int | None):
     def run(text):
-        words = [w for w in re.split(r"[ \t\n\r\f\v]+", text or "") if w][:cap]
-        opens, stack = [("doc", -1, "doc", None)], []
-        for i, w in enumerate(words):
-            while stack and stack[-1][0] > len(w):
-                stack.pop()
-            opens.append((f"w{min(len(w), 12)}", stack[-1][1] if stack else 0, f"w:{i}", w))
-            stack.append((len(w), i + 1))
-        return opens
+        words = [w for w in re.split(r"[ \t\n\r\f\v]+", text or "") if w]
+        if size is None:
+            return [(None, word_events(words))]
+        return [(k // size, word_events(words[k : k + size], k)) for k in range(0, max(1, len(words)), size)]
 
     return run
 
 
-def word_trees(spark: SparkSession, sf_dir: str, cap: int | None = 64) -> DataFrame:
-    """Parent of a word: the nearest earlier word that is not longer; tag: its length. Only the first ``cap`` words, or all if it is None."""
-    return _trees(load(spark, sf_dir, "documents").select("doc_id", "text"), word_events(cap))
+def word_trees(spark: SparkSession, sf_dir: str, size: int | None = SEGMENT_WORDS) -> DataFrame:
+    """Parent of a word: the nearest earlier word that is not longer; tag: its length.
+
+    A text is cut in segments of ``size`` words, each a document with number doc_id * MOST_SEGMENTS + segment, so all words
+    are read and depth is bounded; with None a text is one document.
+    """
+    return _trees(load(spark, sf_dir, "documents").select("doc_id", "text"), word_segments(size))
 
 
 def whole_word_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same tree over all words of each text."""
+    """Each text as one tree."""
     return word_trees(spark, sf_dir, None)
 
 
@@ -197,3 +210,34 @@ def reply_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
     root = turns.groupBy("conv_id").agg(F.count("*").alias("n")).select(F.col("conv_id").alias("doc_id"), F.lit(1).cast("long"), (2 * F.col("n") + 1).cast("long"), F.lit(1), F.lit("conv"), F.lit(None).cast("long"), F.lit("conv"),
                                                                         F.array(F.lit(1).cast("long")), F.lit("conv"), F.lit(None).cast("string"))
     return body.union(root)
+
+
+def session_trees(spark: SparkSession, sf_dir: str, gap: str = "30 minutes") -> DataFrame:
+    """user > session (a gap of more than ``gap`` begins one) > event, by its type > k, the JSON value.
+
+    Set-oriented: before event e of session s (both from 0) stand the root, s + 1 openings and s closings of sessions, and three ticks an event.
+    """
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    e = load(spark, sf_dir, "events").withColumn("fresh", F.when(F.col("ts") - F.lag("ts").over(w) <= F.expr(f"interval {gap}"), 0).otherwise(1))
+    e = e.withColumn("s", F.sum("fresh").over(w) - 1).withColumn("e", (F.row_number().over(w) - 1).cast("long"))
+    root, string = F.lit(1).cast("long"), F.lit(None).cast("string")
+    kind = F.col("event_type")
+    at = 2 * F.col("s") + 3 * F.col("e") + 3
+    first = e.groupBy("user_id", "s").agg(F.min("e").alias("first"), F.count("*").alias("n"))
+    first = first.withColumn("open", 2 * F.col("s") + 3 * F.col("first") + 2)
+    ev = e.join(first.select("user_id", "s", "open"), ["user_id", "s"])
+
+    def rows(df, start, end, level, tag, up, path, anc, key, value):
+        return df.select(F.col("user_id").cast("long").alias("doc_id"), start.cast("long").alias("start_pos"), end.cast("long").alias("end_pos"), F.lit(level).alias("level"), tag.alias("tag"), up.cast("long").alias("parent_start"),
+                         path.alias("path"), F.array(*[a.cast("long") for a in anc]).alias("anc"), key.alias("node_key"), value.alias("value"))
+
+    users = e.groupBy("user_id").agg(F.max("s").alias("s"), F.count("*").alias("n"))
+    none = F.lit(None).cast("long")
+    key = lambda letter, c: F.concat(F.lit(letter), F.col(c).cast("string"))
+    parts = [
+        rows(users, root, 2 * (F.col("s") + 1) + 3 * F.col("n") + 2, 1, F.lit("user"), none, F.lit("user"), [root], key("u:", "user_id"), string),
+        rows(first, F.col("open"), F.col("open") + 3 * F.col("n") + 1, 2, F.lit("session"), root, F.lit("user/session"), [root, F.col("open")], key("s:", "s"), string),
+        rows(ev, at, at + 2, 3, kind, F.col("open"), F.concat(F.lit("user/session/"), kind), [root, F.col("open"), at], key("e:", "event_id"), string),
+        rows(ev, at + 1, at + 1, 4, F.lit("k"), at, F.concat(F.lit("user/session/"), kind, F.lit("/k")), [root, F.col("open"), at, at + 1], key("k:", "event_id"), F.get_json_object("props", "$.k")),
+    ]
+    return parts[0].union(parts[1]).union(parts[2]).union(parts[3])

@@ -23,7 +23,7 @@ TWIGS = {
     "T1": (word_trees, "//w2//w4//w7"), "T2": (word_trees, "//w2[w7]/w4"), "T2m": (word_trees, "//w2[//w7]/w4"),
     "T3": (word_trees, "//w2/w3/w4[w5/w7]/w6"), "T4": (word_trees, "//w2/w3/w4[//w5/w7]/w6"), "T5": (word_trees, "//w2//w4[//w5/w6][//w7/w8]/w9"),
 }
-# the T twigs over all words of a text; the T queries themselves read the 64 words of FIXTURES.md
+# the T twigs over texts that are one tree each; the T queries themselves read every text in segments of 64 words
 WHOLE = {f"{n}_whole": (whole_word_trees, text) for n, (build, text) in TWIGS.items() if build is word_trees}
 LITERALS = {
     "pruning": ("a1(e1(d1), a2(d2, b1(c1)), b2(d3(c2)))", "a[//d]/b//c"),
@@ -144,20 +144,20 @@ _X = {
 def word_tree_sql(text: str) -> str:
     """Counts by root word from token positions and lengths alone: j is above i if no word in (j, i] is shorter than j."""
     twig = parse_twig(text)
-    head = r"""WITH t AS (SELECT doc_id, list_filter(string_split_regex(text, '[ \t\n\r\f\v]+'), lambda x: x <> '')[1:64] AS ws FROM documents),
-l AS (SELECT doc_id, list_transform(ws, lambda x: length(x)) AS ls FROM t),
-k AS (SELECT doc_id, ls, unnest(range(1, len(ls) + 1)) AS i FROM l),
-tok AS (SELECT doc_id, i, 'w' || least(ls[i], 12) AS tag FROM k),
-anc AS (SELECT doc_id, j, i FROM (SELECT doc_id, ls, i, unnest(range(1, i)) AS j FROM k) WHERE list_min(ls[j+1:i]) >= ls[j]),
-par AS (SELECT doc_id, max(j) AS j, i FROM anc GROUP BY doc_id, i)
-"""
-    joins = [f"FROM tok n0 {''}"]
+    head = r"""WITH t AS (SELECT doc_id, list_transform(list_filter(string_split_regex(text, '[ \t\n\r\f\v]+'), lambda x: x <> ''), lambda x: length(x)) AS ws FROM documents),
+s AS (SELECT doc_id, ws, unnest(range(0, greatest(1, ceil(len(ws) / 64)::BIGINT))) AS g FROM t),
+l AS (SELECT doc_id * 1048576 + g AS doc_id, g * 64 AS base, ws[g * 64 + 1 : g * 64 + 64] AS ls FROM s),
+k AS (SELECT doc_id, base, ls, unnest(range(1, len(ls) + 1)) AS i FROM l),
+tok AS (SELECT doc_id, base, i, 'w' || least(ls[i], 12) AS tag FROM k),
+anc AS MATERIALIZED (SELECT doc_id, j, i FROM (SELECT doc_id, ls, i, unnest(range(1, i)) AS j FROM k) WHERE list_min(ls[j+1:i]) >= ls[j]),
+par AS (SELECT doc_id, max(j) AS j, i FROM anc GROUP BY doc_id, i)"""
     number = {t: k for k, t in enumerate(twig.tags)}
-    where = [f"n0.tag = '{twig.root.tag}'"]
-    for p, c, axis in twig.edges():
-        k = number[c]
-        joins.append(f"JOIN {'par' if axis == 'pc' else 'anc'} e{k} ON e{k}.doc_id = n0.doc_id AND e{k}.j = n{number[p]}.i JOIN tok n{k} ON n{k}.doc_id = n0.doc_id AND n{k}.i = e{k}.i AND n{k}.tag = '{c}'")
-    return f"{head}SELECT n0.doc_id AS doc_id, 'w:' || (n0.i - 1) AS root_key, count(*) AS matches {' '.join(joins)} WHERE {' AND '.join(where)} GROUP BY 1, 2"
+    # bottom up: matches of the part of the twig under a word
+    for n in reversed(twig.nodes()):
+        arms = "".join(f" JOIN (SELECT e.doc_id, e.j AS i, sum(m) AS m{number[c.tag]} FROM {'par' if c.axis == 'pc' else 'anc'} e JOIN n{number[c.tag]} USING (doc_id, i) GROUP BY 1, 2) USING (doc_id, i)" for c in n.children)
+        product = " * ".join(["1", *[f"m{number[c.tag]}" for c in n.children]])
+        head += f", n{number[n.tag]} AS (SELECT doc_id, base, i, ({product})::BIGINT AS m FROM tok{arms} WHERE tag = '{n.tag}')\n"
+    return f"{head}SELECT doc_id, 'w:' || (base + i - 1) AS root_key, m AS matches FROM n0"
 
 
 ORACLES = {f"match_{n}": sql for n, sql in _X.items()}
