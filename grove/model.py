@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import enum
 import re
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 ELEMENTS = "doc_id long, start_pos long, end_pos long, level int, tag string, parent_start long, path string, anc array<long>, node_key string, value string"
@@ -24,6 +25,18 @@ class Scheme(enum.Enum):
     BISIM = "bisim"
 
 
+@dataclass(frozen=True)
+class Custom:
+    """A scheme of the user's: a column of ELEMENTS that names streams, and which streams may hold what below which.
+
+    related(parent label, child label, axis) sees the labels as dicts (stream_id, tag, level, path of the first element); by
+    default every pair qualifies. A stream must have one tag; check_custom tests it.
+    """
+
+    column: str
+    related: Callable[[dict, dict, str], bool] = lambda parent, child, axis: True
+
+
 @dataclass(frozen=True)
 class Node:
     tag: str
@@ -70,7 +83,10 @@ class Twig:
             out.insert(0, parent[out[0].tag])
         return out
 
-    def validate(self) -> Twig:
+    def validate(self, allow_repeats: bool = False) -> Twig:
+        """A repeated tag is refused; with allow_repeats it is kept, for the binary decomposition and brute force (see renamed)."""
+        if allow_repeats:
+            return self
         if len(set(self.tags)) != len(self.tags):
             raise ValueError(f"a tag repeats in {self.text or self.tags}")
         return self
@@ -93,7 +109,21 @@ class Twig:
 _TOKEN = re.compile(r'\s*(//|/|\[|\]|=|"[^"]*"|[@\w.-]+)')
 
 
-def parse_twig(text: str) -> Twig:
+def renamed(twig: Twig) -> tuple[Twig, dict[str, str]]:
+    """The twig with a number behind each further node of a tag, and the tag of each name."""
+    seen: dict[str, int] = {}
+    names: dict[str, str] = {}
+
+    def copy(n: Node) -> Node:
+        seen[n.tag] = seen.get(n.tag, 0) + 1
+        name = n.tag if seen[n.tag] == 1 else f"{n.tag}_{seen[n.tag]}"
+        names[name] = n.tag
+        return Node(name, n.axis, tuple(copy(c) for c in n.children), n.value)
+
+    return Twig(copy(twig.root), twig.text), names
+
+
+def parse_twig(text: str, allow_repeats: bool = False) -> Twig:
     """Parses names joined by / (child) and // (descendant) with nested predicates [..], and ="v" on a node."""
     tokens, at = [], 0
     while at < len(text.rstrip()):
@@ -134,7 +164,7 @@ def parse_twig(text: str) -> Twig:
     out = Twig(steps("ad"), text)
     if pos != len(tokens):
         raise ValueError(f"{tokens[pos:]} is left over in {text!r}")
-    return out.validate()
+    return out.validate(allow_repeats)
 
 
 def is_optimal(scheme: Scheme, twig: Twig) -> bool:

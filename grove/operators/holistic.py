@@ -1,4 +1,8 @@
-"""Cursor joins on Spark: one run per document (and level group), then an equi-join merge of the paths."""
+"""Cursor joins on Spark: one run per document, level group or subtree, then an equi-join merge of the paths.
+
+Runs are independent, so they are dealt by a hash of (document, group) and a worker takes them one
+after the other from a sorted stream of rows: it holds one run at a time, and small runs cost no call each.
+"""
 
 from __future__ import annotations
 
@@ -8,49 +12,116 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grove.model import Scheme, Twig
-from grove.operators.cursor import Run, TagRun
-from grove.plans.schemes import assign_streams, build_catalog, class_edges, prune_streams
+from grove.model import SEP, Custom, Scheme, Twig
+from grove.operators.cursor import PathRun, Run, TagRun, blocked
+from grove.plans.schemes import assign_streams, build_catalog, class_edges, prune_relational, prune_streams, related
 
 OUT = "doc_id long, kind string, name string, starts array<long>, value long"
+FAR = (1 << 62) - 1  # the end of an element whose end does not matter, as all others of its run lie inside
+BATCH = 50_000
+
+
+def split_tag(twig: Twig) -> str:
+    """The node at whose outermost elements a document can be cut: the first that branches, or the last but one of a path.
+
+    Above it the twig is a line, so a match has one element of that node, everything below it lies in that
+    element's subtree, and what stands above it is known from its ancestors.
+    """
+    node = twig.root
+    while len(node.children) == 1 and node.children[0].children:
+        node = node.children[0]
+    return node.tag
+
+
+def _split(own: DataFrame, streams: DataFrame, twig: Twig, scheme) -> DataFrame:
+    """Adds grp: the outermost element of the split tag that holds an element; the line above comes along in each group."""
+    cut = split_tag(twig)
+    above = [n.tag for n in twig.path_to(cut)[:-1]]
+    tags = F.split("path", SEP)
+    depth = F.array_position(tags, cut).cast("int")
+    inside = streams.where(depth > 0).withColumn("grp", F.get("anc", depth - 1))
+    if not above:
+        return inside
+    # the line above is rebuilt from the ancestors of the outermost elements themselves
+    outer = own.where((F.col("tag") == cut) & (depth == F.col("level")))
+    rank = F.explode(F.filter(F.sequence(F.lit(1), F.col("level") - 1), lambda k: F.array_contains(F.array(*map(F.lit, above)), F.get(F.split("path", SEP), k - 1))))
+    line = outer.where("level > 1").withColumn("grp", F.col("start_pos")).withColumn("level", rank)
+    line = line.select("doc_id", F.get("anc", F.col("level") - 1).alias("start_pos"), F.lit(FAR).alias("end_pos"), "level", F.get(tags, F.col("level") - 1).alias("tag"),
+                       F.array_join(F.slice(tags, F.lit(1), F.col("level")), SEP).alias("path"), "grp", F.slice("anc", F.lit(1), F.col("level")).alias("anc"))
+    for n in twig.path_to(cut)[:-1]:
+        if n.value is not None:
+            keys = own.where(F.col("tag") == n.tag).select("doc_id", "start_pos", "tag")
+            line = line.where(F.col("tag") != n.tag).unionByName(line.where(F.col("tag") == n.tag).join(keys, ["doc_id", "start_pos", "tag"], "left_semi"))
+    return inside.select(*line.columns, "stream_id").unionByName(assign_streams(line, scheme).select(*line.columns, "stream_id"))
 
 
-def _cursor_rows(elements: DataFrame, twig: Twig, scheme: Scheme, prune: bool, runner, look_ahead, group_levels) -> DataFrame:
+def _cursor_rows(elements: DataFrame, twig: Twig, scheme, prune, runner, look_ahead, group_levels, split: bool = False, min_index: bool = True, check: bool = False) -> DataFrame:
+    """prune: True (useful streams of the whole collection), 'document' (of each run), 'up' (bottom-up half only) or False."""
     own = elements.where(F.col("tag").isin(twig.tags))
     for n in twig.nodes():
         if n.value is not None:
             own = own.where((F.col("tag") != n.tag) | (F.col("value") == n.value))
-    streams = assign_streams(elements, scheme).where(F.col("tag").isin(twig.tags)) if scheme is Scheme.BISIM else assign_streams(own, scheme)
+    streams = assign_streams(elements, scheme).join(own.select("doc_id", "start_pos"), ["doc_id", "start_pos"], "left_semi") if scheme is Scheme.BISIM else assign_streams(own, scheme)
     edges = class_edges(assign_streams(elements, scheme)) if scheme is Scheme.BISIM else None
-    catalog = [r.asDict() for r in build_catalog(streams).collect()]
-    nodes, solution = prune_streams(catalog, twig, scheme, edges)
-    if not prune:
-        from grove.plans.schemes import related
-
-        nodes = {t: [r for r in catalog if r["tag"] == t] for t in twig.tags}
-        solution = {(s["stream_id"], c): [x["stream_id"] for x in nodes[c] if related(scheme, s, x, axis, edges)] for p, c, axis in twig.edges() for s in nodes[p]}
-    ids = {t: [s["stream_id"] for s in ss] for t, ss in nodes.items()}
-    useful = streams.sparkSession.createDataFrame([(i,) for ss in ids.values() for i in ss], "stream_id string")
-    streams = streams.join(F.broadcast(useful), "stream_id", "left_semi")
-    depth = {n.tag: len(twig.path_to(n.tag)) for n in twig.nodes()}
-    if group_levels:
-        shift = F.create_map(*[F.lit(x) for kv in depth.items() for x in kv])
-        streams = streams.withColumn("grp", F.col("level") - F.element_at(shift, F.col("tag")))
-    else:
-        streams = streams.withColumn("grp", F.lit(0))
-
-    def run(table: pa.Table) -> pa.Table:
-        t = table.sort_by("start_pos").to_pydict()
-        rows: dict = {}
-        for s, a, z, lv in zip(t["stream_id"], t["start_pos"], t["end_pos"], t["level"], strict=True):
-            rows.setdefault(s, []).append((a, z, lv))
-        r = runner(twig, rows, ids, solution, look_ahead).go()
+    if prune in (True, "up") and (scheme in (Scheme.TAG_LEVEL, Scheme.PREFIX_PATH)):
+        useful = prune_relational(build_catalog(streams), twig, scheme, top_down=prune is True)
+        streams = streams.join(useful.select("stream_id"), "stream_id", "left_semi")
+    streams = _split(own, streams, twig, scheme) if split and scheme in (Scheme.TAG, Scheme.TAG_LEVEL, Scheme.PREFIX_PATH) else streams.withColumn("grp", F.lit(0).cast("long"))
+    shift = F.create_map(*[F.lit(x) for n in twig.nodes() for x in (n.tag, len(twig.path_to(n.tag)))])
+    streams = streams.withColumn("sub", (F.col("level") - F.element_at(shift, F.col("tag")) if group_levels else F.lit(0)).cast("long"))
+    by_label = isinstance(scheme, Scheme) and scheme is not Scheme.BISIM
+
+    def one(doc, rows):
+        """rows: (stream id, start, end, level, tag, path) in order of start."""
+        lists: dict = {}
+        labels: dict = {}
+        for s, a, z, level, tag, path in rows:
+            if s not in lists:
+                lists[s] = []
+                labels[s] = {"stream_id": s, "tag": tag, "level": level, "path": path}
+            lists[s].append((a, z, level))
+        edge = lambda s, t, c: related(scheme, labels[s], labels[t], axis[c], edges) if by_label or edges is not None else scheme.related(labels[s], labels[t], axis[c])
+        if prune == "document" or edges is not None:
+            nodes, solution = prune_streams(list(labels.values()), twig, scheme, edges)
+            ids = {t: [s["stream_id"] for s in ss] for t, ss in nodes.items()}
+        else:
+            ids = {t: [] for t in twig.tags}
+            for s, l in labels.items():
+                ids[l["tag"]].append(s)
+            solution = {(s, c): [t for t in ids[c] if edge(s, t, c)] for p, c, _ in twig.edges() for s in ids[p]}
+        if not all(ids[leaf.tag] for leaf in twig.leaves()):
+            return [("measure", "elements_scanned", None, 0)]
+        r = runner(twig, lists, ids, solution, look_ahead, min_index, blocked(edge) if check else None).go()
         out = [("path", leaf, list(p), None) for leaf, p in r.paths] + [("measure", k, None, v) for k, v in r.measures.items()]
-        out += [("trace", tag, [i, at], None) for i, (tag, at) in enumerate(r.trace)]
-        return pa.table({"doc_id": pa.array([t["doc_id"][0]] * len(out), pa.int64()), "kind": pa.array([o[0] for o in out], pa.string()), "name": pa.array([o[1] for o in out], pa.string()),
-                         "starts": pa.array([o[2] for o in out], pa.list_(pa.int64())), "value": pa.array([o[3] for o in out], pa.int64())})
+        return out + [("trace", tag, [i, at], None) for i, (tag, at) in enumerate(r.trace)]
 
-    return streams.select("doc_id", "grp", "stream_id", "start_pos", "end_pos", "level").groupBy("doc_id", "grp").applyInArrow(run, OUT)
+    axis = {c: a for _, c, a in twig.edges()}
+
+    def run(batches):
+        key, rows, out = None, [], []
+
+        def flush():
+            cols = list(zip(*out, strict=True)) or [[]] * 5
+            types = (pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()), pa.int64())
+            return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, types, strict=True)], ["doc_id", "kind", "name", "starts", "value"])
+
+        for b in batches:
+            for doc, grp, sub, *row in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if (doc, grp, sub) != key:
+                    if rows:
+                        out += [(key[0], *o) for o in one(key[0], rows)]
+                        if len(out) >= BATCH:
+                            yield flush()
+                            out = []
+                    key, rows = (doc, grp, sub), []
+                rows.append(row)
+        if rows:
+            out += [(key[0], *o) for o in one(key[0], rows)]
+        if out:
+            yield flush()
+
+    dealt = streams.select("doc_id", "grp", "sub", "stream_id", "start_pos", "end_pos", "level", "tag", "path")
+    return dealt.repartition("doc_id", "grp", "sub").sortWithinPartitions("doc_id", "grp", "sub", "start_pos").mapInArrow(run, OUT)
 
 
 def merge_paths(paths: dict[str, DataFrame], twig: Twig) -> DataFrame:
@@ -66,32 +137,44 @@ def path_tables(rows: DataFrame, twig: Twig) -> dict[str, DataFrame]:
     return out
 
 
-def _collect(rows: DataFrame, twig: Twig, collect: str) -> DataFrame:
+def _collect(rows: DataFrame, twig: Twig, collect: str, order: str = "leaf") -> DataFrame:
+    """order='root': paths of a document and leaf in order of their elements from the root, as a sort instead of held-back lists."""
     if collect == "matches":
         return merge_paths(path_tables(rows, twig), twig)
     if collect == "paths":
-        return rows.where("kind = 'path'").select("doc_id", F.col("name").alias("leaf"), "starts")
+        paths = rows.where("kind = 'path'").select("doc_id", F.col("name").alias("leaf"), "starts")
+        return paths.repartition("doc_id", "leaf").sortWithinPartitions("doc_id", "leaf", "starts") if order == "root" else paths
     if collect == "trace":
         return rows.where("kind = 'trace'").select("doc_id", F.col("starts")[0].alias("step"), F.col("name").alias("node"), F.col("starts")[1].alias("start_pos"))
     return rows.where("kind = 'measure'").groupBy(F.col("name").alias("metric")).agg(F.when(F.first("name") == "peak_stacked", F.max("value")).otherwise(F.sum("value")).alias("value"))
 
 
-def multi_stream_twig_join(elements: DataFrame, twig: Twig, scheme: Scheme = Scheme.PREFIX_PATH, prune: bool = True, collect: str = "matches", group_levels: bool | str = "auto") -> DataFrame:
+def multi_stream_twig_join(elements: DataFrame, twig: Twig, scheme: Scheme | Custom = Scheme.PREFIX_PATH, prune: bool | str = True, collect: str = "matches", group_levels: bool | str = "auto",
+                           split: bool = False, min_index: bool = True, check: bool = False, order: str = "leaf") -> DataFrame:
     """The multi-stream holistic join. collect: matches, paths, trace or measures.
 
     group_levels (for P-C-only twigs on tag_level): one run per level of the root, as groups never
     share a match; it restores freedom from redundant paths and is a finer key for the shuffle.
+    split: a document is cut at the outermost elements of the first branching node, each a run of its
+    own; measures are then sums over runs. min_index=False finds each minimum anew; check counts selections of blocked heads.
     """
     if group_levels == "auto":
         group_levels = scheme is Scheme.TAG_LEVEL and "pc_only" in twig.classes()
-    return _collect(_cursor_rows(elements, twig.validate(), scheme, prune, Run, None, group_levels), twig, collect)
+    return _collect(_cursor_rows(elements, twig.validate(), scheme, prune, Run, None, group_levels, split, min_index, check), twig, collect, order)
 
 
-def tag_holistic_join(elements: DataFrame, twig: Twig, collect: str = "matches") -> DataFrame:
+def tag_holistic_join(elements: DataFrame, twig: Twig, collect: str = "matches", split: bool = False) -> DataFrame:
     """Baseline: one stream per tag."""
-    return _collect(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, TagRun, None, False), twig, collect)
+    return _collect(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, TagRun, None, False, split), twig, collect)
+
+
+def path_holistic_join(elements: DataFrame, twig: Twig, collect: str = "matches", split: bool = False) -> DataFrame:
+    """Baseline for twigs without a branch: heads are taken in document order, nothing is selected."""
+    if twig.branches():
+        raise ValueError("the twig has a branch")
+    return _collect(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, PathRun, None, False, split), twig, collect)
 
 
-def lookahead_twig_join(elements: DataFrame, twig: Twig, limit: int = 64, collect: str = "matches") -> DataFrame:
+def lookahead_twig_join(elements: DataFrame, twig: Twig, limit: int = 64, collect: str = "matches", split: bool = False) -> DataFrame:
     """Baseline: tag streams with a bounded look-ahead that refuses heads without a P-C child; limit 0 is the tag-holistic join."""
-    return _collect(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, TagRun, limit or None, False), twig, collect)
+    return _collect(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, TagRun, limit or None, False, split), twig, collect)

@@ -7,7 +7,8 @@ import uuid
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from grove.model import SEP, Scheme, Twig
+from grove.model import SEP, Custom, Scheme, Twig
+from grove.sources.elements import shared_dir
 
 
 def stream_column(scheme: Scheme) -> Column:
@@ -20,8 +21,17 @@ def stream_column(scheme: Scheme) -> Column:
     raise ValueError("bisimulation classes are computed by bisimulation()")
 
 
-def assign_streams(elements: DataFrame, scheme: Scheme) -> DataFrame:
+def check_custom(elements: DataFrame, scheme: Custom) -> None:
+    """Raises if a stream of the scheme has several tags."""
+    bad = elements.groupBy(scheme.column).agg(F.count_distinct("tag").alias("n")).where("n > 1").take(1)
+    if bad:
+        raise ValueError(f"stream {bad[0][0]!r} has several tags")
+
+
+def assign_streams(elements: DataFrame, scheme: Scheme | Custom) -> DataFrame:
     """Adds stream_id."""
+    if isinstance(scheme, Custom):
+        return elements.withColumn("stream_id", F.col(scheme.column).cast("string"))
     if scheme is Scheme.BISIM:
         return bisimulation(elements)
     return elements.withColumn("stream_id", stream_column(scheme))
@@ -35,14 +45,10 @@ def bisimulation(elements: DataFrame, max_rounds: int | None = None) -> DataFram
     written where spark.checkpoint.dir points, so lost executors cost one round.
     """
     spark = elements.sparkSession
-    where = spark.conf.get("spark.checkpoint.dir", None)
-    if where is None:
-        import tempfile
-
-        where = tempfile.mkdtemp(prefix="grove-bisim-")
+    where = shared_dir(spark)
 
     def cut(df, k):
-        path = f"{where.rstrip('/')}/bisim-{uuid.uuid4().hex}-{k}"
+        path = f"{where}/bisim-{uuid.uuid4().hex}-{k}"
         df.write.parquet(path)
         return spark.read.parquet(path)
 
@@ -129,26 +135,77 @@ def prune_streams(rows: list[dict], twig: Twig, scheme: Scheme, edges=None) -> t
     return by_tag, solution
 
 
+def edge_satisfied(scheme, parent: dict, child: dict, axis: str, edges=None) -> bool:
+    """Whether two streams, as rows of the catalog, satisfy a query edge."""
+    return scheme.related(parent, child, axis) if isinstance(scheme, Custom) else related(scheme, parent, child, axis, edges)
+
+
+def solution_streams(catalog: DataFrame, twig: Twig, scheme: Scheme = Scheme.PREFIX_PATH) -> DataFrame:
+    """(parent_stream, child_node, child_stream) for every edge, as a table: prefix paths by equi-joins on (proper) prefixes, levels by level."""
+    out = None
+    for p, c, axis in twig.edges():
+        a = catalog.where(F.col("tag") == p).select(F.col("stream_id").alias("parent_stream"), F.col("path").alias("p_path"), F.col("level").alias("p_level"))
+        b = catalog.where(F.col("tag") == c).select(F.col("stream_id").alias("child_stream"), "path", "level")
+        if scheme is Scheme.PREFIX_PATH:
+            found = a.join(_ups(b, axis, "child_stream"), F.col("p_path") == F.col("up"))
+        elif scheme is Scheme.TAG_LEVEL:
+            found = a.join(b, F.col("level") == F.col("p_level") + 1 if axis == "pc" else F.col("level") > F.col("p_level"))
+        else:
+            found = a.join(b)  # a tag is one stream: one row a side
+        found = found.select("parent_stream", F.lit(c).alias("child_node"), "child_stream")
+        out = found if out is None else out.union(found)
+    return out
+
+
+def _ups(df: DataFrame, axis: str, key: str = "stream_id") -> DataFrame:
+    """(key, up): the path above each stream's, or for A-D each of them."""
+    df = df.where(F.instr("path", SEP) > 0)
+    if axis == "pc":
+        return df.select(key, F.regexp_replace("path", "/[^/]*$", "").alias("up"))
+    return df.select(key, F.explode(F.expr("transform(sequence(1, size(split(path, '/')) - 1), k -> array_join(slice(split(path, '/'), 1, k), '/'))")).alias("up"))
+
+
 def _solutions(scheme, s, children, axis, edges):
-    return [c["stream_id"] for c in children if related(scheme, s, c, axis, edges)]
+    return [c["stream_id"] for c in children if edge_satisfied(scheme, s, c, axis, edges)]
+
 
+def useful_bottom_up(catalog: DataFrame, twig: Twig, scheme: Scheme = Scheme.PREFIX_PATH) -> DataFrame:
+    """The first half of pruning alone: streams with a useful solution stream on every edge below."""
+    return prune_relational(catalog, twig, scheme, top_down=False)
 
-def prune_relational(catalog: DataFrame, twig: Twig) -> DataFrame:
-    """The same result for prefix-path catalogs too large for a driver: one semi-join per edge up, one down.
 
-    A P-C edge is an equi-join on the parent's path, an A-D edge one on each proper prefix.
+def prune_relational(catalog: DataFrame, twig: Twig, scheme: Scheme = Scheme.PREFIX_PATH, top_down: bool = True) -> DataFrame:
+    """Useful streams as a table, for catalogs of any size: one semi-join per edge up, one down.
+
+    On prefix paths a P-C edge is an equi-join on the path above, an A-D edge one on each proper prefix. On
+    levels a P-C edge is one on the level and an A-D edge compares with the deepest child or the highest parent, a single row.
     """
     by = {n.tag: catalog.where(F.col("tag") == n.tag) for n in twig.nodes()}
-    prefixes = lambda df: df.select("stream_id", F.explode(F.expr("transform(sequence(1, size(split(path, '/')) - 1), k -> array_join(slice(split(path, '/'), 1, k), '/'))")).alias("up"))
-    parents = lambda df: df.select("stream_id", F.regexp_replace("path", "/[^/]*$", "").alias("up"))
-    ups = lambda df, axis: parents(df.where(F.instr("path", SEP) > 0)) if axis == "pc" else prefixes(df.where(F.instr("path", SEP) > 0))
+
+    def above(parents, children, axis):
+        """Parents with a solution among the children."""
+        if scheme is Scheme.PREFIX_PATH:
+            return parents.join(_ups(children, axis).select("up"), F.col("path") == F.col("up"), "left_semi")
+        if scheme is Scheme.TAG_LEVEL and axis == "pc":
+            return parents.join(children.select((F.col("level") - 1).alias("up")), F.col("level") == F.col("up"), "left_semi")
+        one = children.agg(F.max("level").alias("most")).where("most is not null")
+        return parents.join(F.broadcast(one), F.col("level") < F.col("most") if scheme is Scheme.TAG_LEVEL else F.lit(True), "left_semi")
+
+    def below(parents, children, axis):
+        if scheme is Scheme.PREFIX_PATH:
+            hit = _ups(children, axis).join(parents.select(F.col("path").alias("up")), "up", "left_semi").select("stream_id").distinct()
+            return children.join(hit, "stream_id", "left_semi")
+        if scheme is Scheme.TAG_LEVEL and axis == "pc":
+            return children.join(parents.select((F.col("level") + 1).alias("up")), F.col("level") == F.col("up"), "left_semi")
+        one = parents.agg(F.min("level").alias("least")).where("least is not null")
+        return children.join(F.broadcast(one), F.col("level") > F.col("least") if scheme is Scheme.TAG_LEVEL else F.lit(True), "left_semi")
+
     for node in reversed(twig.nodes()):
         for c in node.children:
-            by[node.tag] = by[node.tag].join(ups(by[c.tag], c.axis), F.col("path") == F.col("up"), "left_semi")
-    for node in twig.nodes():
+            by[node.tag] = above(by[node.tag], by[c.tag], c.axis)
+    for node in twig.nodes() if top_down else []:
         for c in node.children:
-            hit = ups(by[c.tag], c.axis).join(by[node.tag].select(F.col("path").alias("up")), "up", "left_semi").select("stream_id").distinct()
-            by[c.tag] = by[c.tag].join(hit, "stream_id", "left_semi")
+            by[c.tag] = below(by[node.tag], by[c.tag], c.axis)
     out = None
     for df in by.values():
         out = df if out is None else out.union(df)

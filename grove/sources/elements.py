@@ -14,8 +14,11 @@ _stored: dict = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
+    """The folder named in spark.checkpoint.dir. Where that is unset a temporary one serves, on one machine alone: on a cluster it is an error."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the cluster shares")
         where = _stored.setdefault("own", tempfile.mkdtemp(prefix="grove-elements-"))
     return where.rstrip("/")
 
