@@ -15,10 +15,12 @@ from pyspark.sql import functions as F
 from grove.model import SEP, Custom, Scheme, Twig
 from grove.operators.cursor import PathRun, Run, TagRun, blocked
 from grove.plans.schemes import assign_streams, build_catalog, class_edges, prune_relational, prune_streams, related
+from grove.sources.elements import stored
 
 OUT = "doc_id long, kind string, name string, starts array<long>, value long"
 FAR = (1 << 62) - 1  # the end of an element whose end does not matter, as all others of its run lie inside
 BATCH = 50_000
+DRIVER_STREAMS = 50_000  # catalogs up to this size are pruned on the driver, larger ones by joins
 
 
 def split_tag(twig: Twig) -> str:
@@ -46,7 +48,7 @@ def _split(own: DataFrame, streams: DataFrame, twig: Twig, scheme) -> DataFrame:
     outer = own.where((F.col("tag") == cut) & (depth == F.col("level")))
     rank = F.explode(F.filter(F.sequence(F.lit(1), F.col("level") - 1), lambda k: F.array_contains(F.array(*map(F.lit, above)), F.get(F.split("path", SEP), k - 1))))
     line = outer.where("level > 1").withColumn("grp", F.col("start_pos")).withColumn("level", rank)
-    line = line.select("doc_id", F.get("anc", F.col("level") - 1).alias("start_pos"), F.lit(FAR).alias("end_pos"), "level", F.get(tags, F.col("level") - 1).alias("tag"),
+    line = line.select("doc_id", F.get("anc", F.col("level") - 1).alias("start_pos"), (F.lit(FAR) - F.col("level")).alias("end_pos"), "level", F.get(tags, F.col("level") - 1).alias("tag"),
                        F.array_join(F.slice(tags, F.lit(1), F.col("level")), SEP).alias("path"), "grp", F.slice("anc", F.lit(1), F.col("level")).alias("anc"))
     for n in twig.path_to(cut)[:-1]:
         if n.value is not None:
@@ -64,8 +66,14 @@ def _cursor_rows(elements: DataFrame, twig: Twig, scheme, prune, runner, look_ah
     streams = assign_streams(elements, scheme).join(own.select("doc_id", "start_pos"), ["doc_id", "start_pos"], "left_semi") if scheme is Scheme.BISIM else assign_streams(own, scheme)
     edges = class_edges(assign_streams(elements, scheme)) if scheme is Scheme.BISIM else None
     if prune in (True, "up") and (scheme in (Scheme.TAG_LEVEL, Scheme.PREFIX_PATH)):
-        useful = prune_relational(build_catalog(streams), twig, scheme, top_down=prune is True)
-        streams = streams.join(useful.select("stream_id"), "stream_id", "left_semi")
+        catalog = stored(build_catalog(streams).select("stream_id", "tag", "level", "path"), "catalog")
+        few = catalog.limit(DRIVER_STREAMS + 1).collect()
+        if len(few) <= DRIVER_STREAMS:
+            ids = [s["stream_id"] for ss in prune_streams([r.asDict() for r in few], twig, scheme, top_down=prune is True)[0].values() for s in ss]
+            useful = F.broadcast(streams.sparkSession.createDataFrame([(i,) for i in ids], "stream_id string"))
+        else:
+            useful = prune_relational(catalog, twig, scheme, top_down=prune is True).select("stream_id")
+        streams = streams.join(useful, "stream_id", "left_semi")
     streams = _split(own, streams, twig, scheme) if split and scheme in (Scheme.TAG, Scheme.TAG_LEVEL, Scheme.PREFIX_PATH) else streams.withColumn("grp", F.lit(0).cast("long"))
     shift = F.create_map(*[F.lit(x) for n in twig.nodes() for x in (n.tag, len(twig.path_to(n.tag)))])
     streams = streams.withColumn("sub", (F.col("level") - F.element_at(shift, F.col("tag")) if group_levels else F.lit(0)).cast("long"))

@@ -108,7 +108,7 @@ def class_edges(streams: DataFrame) -> dict[str, set]:
     return {"pc": pc, "ad": ad}
 
 
-def prune_streams(rows: list[dict], twig: Twig, scheme: Scheme, edges=None) -> tuple[dict[str, list[dict]], dict]:
+def prune_streams(rows: list[dict], twig: Twig, scheme: Scheme, edges=None, top_down: bool = True) -> tuple[dict[str, list[dict]], dict]:
     """Useful streams by node, and solution streams (stream, child node) -> ids; dynamic programming on the catalog.
 
     Bottom up a stream stays if each child edge has a useful solution stream; top down only what a
@@ -120,21 +120,38 @@ def prune_streams(rows: list[dict], twig: Twig, scheme: Scheme, edges=None) -> t
             by_tag[r["tag"]].append(r)
     solution: dict = {}
     for node in reversed(twig.nodes()):
-        keep = []
-        for s in by_tag[node.tag]:
-            found = {c.tag: _solutions(scheme, s, by_tag[c.tag], c.axis, edges) for c in node.children}
-            if all(found.values()):
-                keep.append(s)
-                for c, ids in found.items():
-                    solution[s["stream_id"], c] = ids
+        found = {c.tag: _solutions(scheme, by_tag[node.tag], by_tag[c.tag], c.axis, edges) for c in node.children}
+        keep = [s for s in by_tag[node.tag] if all(s["stream_id"] in f for f in found.values())]
+        for s in keep:
+            for c, f in found.items():
+                solution[s["stream_id"], c] = f[s["stream_id"]]
         by_tag[node.tag] = keep
-    for node in twig.nodes():
+    for node in twig.nodes() if top_down else []:
         for c in node.children:
             reach = {i for s in by_tag[node.tag] for i in solution[s["stream_id"], c.tag]}
             by_tag[c.tag] = [s for s in by_tag[c.tag] if s["stream_id"] in reach]
     return by_tag, solution
 
 
+def _solutions(scheme, parents: list[dict], children: list[dict], axis: str, edges) -> dict:
+    """Parent stream -> its solution streams among the children; parents without one are left out."""
+    out: dict = {}
+    if scheme is Scheme.PREFIX_PATH:  # each child names its possible parents, so no pairs are tried
+        at = {p["path"]: p["stream_id"] for p in parents}
+        for c in children:
+            up = c["path"].split(SEP)
+            for k in range(len(up) - 1, 0, -1) if axis == "ad" else range(len(up) - 1, max(0, len(up) - 2), -1):
+                parent = at.get(SEP.join(up[:k]))
+                if parent is not None:
+                    out.setdefault(parent, []).append(c["stream_id"])
+        return out
+    for s in parents:
+        hit = [c["stream_id"] for c in children if edge_satisfied(scheme, s, c, axis, edges)]
+        if hit:
+            out[s["stream_id"]] = hit
+    return out
+
+
 def edge_satisfied(scheme, parent: dict, child: dict, axis: str, edges=None) -> bool:
     """Whether two streams, as rows of the catalog, satisfy a query edge."""
     return scheme.related(parent, child, axis) if isinstance(scheme, Custom) else related(scheme, parent, child, axis, edges)
@@ -165,10 +182,6 @@ def _ups(df: DataFrame, axis: str, key: str = "stream_id") -> DataFrame:
     return df.select(key, F.explode(F.expr("transform(sequence(1, size(split(path, '/')) - 1), k -> array_join(slice(split(path, '/'), 1, k), '/'))")).alias("up"))
 
 
-def _solutions(scheme, s, children, axis, edges):
-    return [c["stream_id"] for c in children if edge_satisfied(scheme, s, c, axis, edges)]
-
-
 def useful_bottom_up(catalog: DataFrame, twig: Twig, scheme: Scheme = Scheme.PREFIX_PATH) -> DataFrame:
     """The first half of pruning alone: streams with a useful solution stream on every edge below."""
     return prune_relational(catalog, twig, scheme, top_down=False)

@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from functools import reduce
+import time
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -12,7 +13,7 @@ from grove.docs.label import literal_elements
 from grove.model import Scheme, parse_twig
 from grove.operators import holistic, setjoin, structural
 from grove.plans.schemes import assign_streams, build_catalog, prune_relational, prune_streams
-from grove.sources.elements import document
+from grove.sources.elements import document, stored
 
 TWIGS = {
     "X1": (catalog_tree, "//region/nation/customer/name"), "X2": (catalog_tree, "//site//nation//customer//order[//note]//brand"),
@@ -25,6 +26,7 @@ TWIGS = {
 }
 # the T twigs over texts that are one tree each; the T queries themselves read every text in segments of 64 words
 WHOLE = {f"{n}_whole": (whole_word_trees, text) for n, (build, text) in TWIGS.items() if build is word_trees}
+METHODS = {"tag": holistic.tag_holistic_join, "lookahead": holistic.lookahead_twig_join, "tag_level": partial(holistic.multi_stream_twig_join, scheme=Scheme.TAG_LEVEL), "prefix_path": partial(holistic.multi_stream_twig_join, scheme=Scheme.PREFIX_PATH)}
 LITERALS = {
     "pruning": ("a1(e1(d1), a2(d2, b1(c1)), b2(d3(c2)))", "a[//d]/b//c"),
     "two_branches": ("a1(b1(a2(c1)), b2(a3(c2, b4(e1, d1))), b3(a4(b5(e2)), d2))", "a[//c]/b[/d]//e"),
@@ -49,23 +51,40 @@ def workload(name: str, method: str = "set"):
             found = structural.count_by_root(elements, twig)
             keys = elements.where(F.col("tag") == twig.root.tag).select("doc_id", "start_pos", F.col("node_key").alias("root_key"))
             return found.join(keys, ["doc_id", "start_pos"]).select("doc_id", "root_key", "matches")
-        make = {"set": setjoin.set_twig_join, "binary": structural.binary_decomposition_join, "tag": holistic.tag_holistic_join, "lookahead": holistic.lookahead_twig_join,
-                "tag_level": lambda e, q: holistic.multi_stream_twig_join(e, q, Scheme.TAG_LEVEL), "prefix_path": lambda e, q: holistic.multi_stream_twig_join(e, q, Scheme.PREFIX_PATH)}[method]
+        make = {"set": setjoin.set_twig_join, "binary": structural.binary_decomposition_join, **{m: partial(f, split=True) for m, f in METHODS.items()}, "path": partial(holistic.path_holistic_join, split=True)}[method]
         return _root_counts(make(elements, twig), elements, twig)
 
     return run
 
 
-def _measures(spark: SparkSession, sf_dir: str, names, schemes=(Scheme.TAG_LEVEL, Scheme.PREFIX_PATH)) -> DataFrame:
-    """Elements scanned, intermediate paths, peak of stacked elements by workload and method."""
-    parts = []
+def measure(spark: SparkSession, sf_dir: str, names=tuple(TWIGS), methods=tuple(METHODS)) -> list[dict]:
+    """One row for each workload and method: elements and bytes scanned, paths, useful and redundant paths, peak of stacked
+    elements, matches, seconds. Cursor rows are written once; catalogs of D1 run split, so their sums are over subtrees."""
+    out = []
     for name in names:
         build, text = TWIGS[name]
         e, q = document(spark, sf_dir, build), parse_twig(text)
-        runs = {"tag_holistic": holistic.tag_holistic_join(e, q, "measures"), "lookahead": holistic.lookahead_twig_join(e, q, collect="measures")}
-        runs |= {s.value: holistic.multi_stream_twig_join(e, q, s, collect="measures") for s in schemes}
-        parts += [df.select(F.lit(name).alias("workload"), F.lit(m).alias("method"), "metric", "value") for m, df in runs.items()]
-    return reduce(DataFrame.union, parts)
+        matches = stored(setjoin.set_twig_join(e, q), "matches")
+        total = matches.count()
+        for m in methods:
+            began = time.time()
+            paths = stored(METHODS[m](e, q, collect="paths", split=build is catalog_tree), "paths")
+            took = time.time() - began
+            found = {r["metric"]: r["value"] for r in METHODS[m](e, q, collect="measures", split=build is catalog_tree).collect()}
+            red = setjoin.redundancy(paths, q, matches).agg(F.sum("paths").alias("p"), F.sum("useful").alias("u")).first()
+            out.append({"workload": name, "method": m, "elements_scanned": found.get("elements_scanned", 0), "bytes_scanned": 24 * found.get("elements_scanned", 0), "paths": red["p"], "useful_paths": red["u"],
+                        "redundant_paths": red["p"] - red["u"], "peak_stacked": found.get("peak_stacked", 0), "min_updates": found.get("min_updates", 0), "matches": total, "seconds": round(took, 2)})
+    return out
+
+
+def measure_table(spark: SparkSession, sf_dir: str, names=("X3", "Y3", "T2", "T4")) -> DataFrame:
+    rows = [{k: v for k, v in r.items() if k != "seconds"} for r in measure(spark, sf_dir, names)]
+    return spark.createDataFrame([tuple(r.values()) for r in rows], "workload string, method string, " + ", ".join(f"{k} long" for k in list(rows[0])[2:]))
+
+
+def scale_curve(spark: SparkSession, dirs: list[str], name: str = "X5") -> list[dict]:
+    """The four methods on one workload over documents of growing size."""
+    return [{"size": d.rstrip("/").rsplit("/", 1)[-1], **r} for d in dirs for r in measure(spark, d, (name,))]
 
 
 def stream_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -100,17 +119,6 @@ def literal_trace(name: str):
     return run
 
 
-def redundancy_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    parts = []
-    for name in ("T2", "Y3"):
-        build, text = TWIGS[name]
-        e, q = document(spark, sf_dir, build), parse_twig(text)
-        matches = setjoin.set_twig_join(e, q)
-        for m, paths in (("tag_holistic", holistic.tag_holistic_join(e, q, "paths")), ("tag_level", holistic.multi_stream_twig_join(e, q, Scheme.TAG_LEVEL, collect="paths")), ("prefix_path", holistic.multi_stream_twig_join(e, q, Scheme.PREFIX_PATH, collect="paths"))):
-            parts.append(setjoin.redundancy(paths, q, matches).select(F.lit(name).alias("workload"), F.lit(m).alias("method"), "*"))
-    return reduce(DataFrame.union, parts)
-
-
 def relational_pruning(spark: SparkSession, sf_dir: str) -> DataFrame:
     build, text = TWIGS["T2"]
     catalog = build_catalog(assign_streams(document(spark, sf_dir, build), Scheme.PREFIX_PATH))
@@ -118,12 +126,13 @@ def relational_pruning(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f"match_{n}": workload(n) for n in TWIGS}
-QUERIES |= {f"{m}_{n}": workload(n, m) for n in ("T2", "Y3") for m in ("tag", "lookahead", "tag_level", "prefix_path", "binary", "count")}
-QUERIES |= {f"{m}_{n}": workload(n, m) for n in ("X3", "X4", "X5") for m in ("binary", "count")}
+QUERIES |= {f"{m}_{n}": workload(n, m) for n in TWIGS for m in ("tag", "lookahead", "tag_level", "prefix_path")}
+QUERIES |= {f"path_{n}": workload(n, "path") for n in ("X1", "Y1", "T1")}
+QUERIES |= {f"{m}_{n}": workload(n, m) for n in ("T2", "Y3", "X3", "X4", "X5") for m in ("binary", "count")}
 # counted without tuples: matches of a whole text grow with the power of its length
 QUERIES |= {f"match_{n}": workload(n, "count") for n in WHOLE}
 QUERIES |= {f"trace_{n}": literal_trace(n) for n in LITERALS}
-QUERIES |= {"measures": lambda s, d: _measures(s, d, ("T1", "T2", "Y2", "Y3")), "stream_counts": stream_counts, "document_statistics": document_statistics, "redundancy": redundancy_table, "prune_relational_T2": relational_pruning}
+QUERIES |= {"measures": measure_table, "stream_counts": stream_counts, "document_statistics": document_statistics, "prune_relational_T2": relational_pruning}
 
 _N = "customer JOIN nation ON c_nationkey = n_nationkey"
 _LI = "(SELECT l_orderkey, count(*) AS items, count_if(l_returnflag = 'R') AS item_notes FROM lineitem GROUP BY 1)"
@@ -141,26 +150,50 @@ _X = {
 }
 
 
-def word_tree_sql(text: str) -> str:
-    """Counts by root word from token positions and lengths alone: j is above i if no word in (j, i] is shorter than j."""
-    twig = parse_twig(text)
-    head = r"""WITH t AS (SELECT doc_id, list_transform(list_filter(string_split_regex(text, '[ \t\n\r\f\v]+'), lambda x: x <> ''), lambda x: length(x)) AS ws FROM documents),
+WORDS_SQL = r"""WITH t AS (SELECT doc_id, list_transform(list_filter(string_split_regex(text, '[ \t\n\r\f\v]+'), lambda x: x <> ''), lambda x: length(x)) AS ws FROM documents),
 s AS (SELECT doc_id, ws, unnest(range(0, greatest(1, ceil(len(ws) / 64)::BIGINT))) AS g FROM t),
 l AS (SELECT doc_id * 1048576 + g AS doc_id, g * 64 AS base, ws[g * 64 + 1 : g * 64 + 64] AS ls FROM s),
 k AS (SELECT doc_id, base, ls, unnest(range(1, len(ls) + 1)) AS i FROM l),
 tok AS (SELECT doc_id, base, i, 'w' || least(ls[i], 12) AS tag FROM k),
 anc AS MATERIALIZED (SELECT doc_id, j, i FROM (SELECT doc_id, ls, i, unnest(range(1, i)) AS j FROM k) WHERE list_min(ls[j+1:i]) >= ls[j]),
 par AS (SELECT doc_id, max(j) AS j, i FROM anc GROUP BY doc_id, i)"""
+# the same for pages: the tags of a page as a list, walked with a stack of open elements; attributes only count, as keys do
+PAGES_SQL = r"""WITH marks AS (SELECT page_id, list_filter(regexp_extract_all(coalesce(html, ''),
+  '<!--(?s:.*?)-->|<!--(?s:.*)|<![A-Za-z0-9_][^>]*>|<(?i:script)(?:[^<>"'']|"[^"]*"|''[^'']*'')*>(?s:.*?)(?:</(?i:script)\s*>|\z)|<(?i:style)(?:[^<>"'']|"[^"]*"|''[^'']*'')*>(?s:.*?)(?:</(?i:style)\s*>|\z)|</?[A-Za-z][A-Za-z0-9_:-]*(?:[^<>"'']|"[^"]*"|''[^'']*'')*>'),
+  lambda x: NOT starts_with(x, '<!')) AS ts FROM pages),
+walked AS (SELECT page_id, list_reduce(list_transform(ts, lambda x: {'name': lower(regexp_extract(x, '^</?([A-Za-z][A-Za-z0-9_:-]*)', 1)), 'close': starts_with(x, '</'),
+    'leaf': regexp_matches(lower(regexp_extract(x, '^</?([A-Za-z][A-Za-z0-9_:-]*)', 1)), '^(area|base|br|col|embed|hr|img|input|link|meta|source|track|wbr|script|style)$') OR regexp_matches(x, '^<[^>]*/\s*>$'),
+    'took': 1 + len(regexp_extract_all(regexp_replace(regexp_extract(x, '^<[A-Za-z][A-Za-z0-9_:-]*((?:[^<>"'']|"[^"]*"|''[^'']*'')*)>', 1), '/\s*$', ''), '[A-Za-z0-9_:-]+(?:\s*=\s*(?:"[^"]*"|''[^'']*''|[^\s"''>]+))?')),
+    'stack': []::STRUCT(id INT, name VARCHAR)[], 'n': 0, 'out': []::STRUCT(id INT, name VARCHAR, anc INT[])[]}),
+  lambda a, x: CASE WHEN x.close THEN CASE WHEN list_contains(list_transform(a.stack, lambda s: s.name), x.name)
+      THEN {'name': '', 'close': false, 'leaf': false, 'took': 0, 'stack': a.stack[1 : len(a.stack) - list_position(list_reverse(list_transform(a.stack, lambda s: s.name)), x.name)], 'n': a.n, 'out': a.out} ELSE a END
+    ELSE {'name': '', 'close': false, 'leaf': false, 'took': 0, 'stack': CASE WHEN x.leaf THEN a.stack ELSE list_append(a.stack, {'id': (a.n + 1)::INT, 'name': x.name}) END, 'n': a.n + x.took,
+      'out': list_append(a.out, {'id': (a.n + 1)::INT, 'name': x.name, 'anc': list_transform(a.stack, lambda s: s.id)})} END,
+  {'name': '', 'close': false, 'leaf': false, 'took': 0, 'stack': []::STRUCT(id INT, name VARCHAR)[], 'n': 0, 'out': []::STRUCT(id INT, name VARCHAR, anc INT[])[]}).out AS els FROM marks),
+tok AS MATERIALIZED (SELECT page_id AS doc_id, e.id AS i, e.name AS tag, e.anc AS anc FROM (SELECT page_id, unnest(els) AS e FROM walked)),
+anc AS MATERIALIZED (SELECT doc_id, i, unnest(anc) AS j FROM tok),
+par AS MATERIALIZED (SELECT doc_id, i, anc[-1] AS j FROM tok WHERE len(anc) > 0)"""
+
+
+def count_sql(text: str, head: str, key: str) -> str:
+    """Counts by root element, bottom up over tables tok (doc_id, i, tag), par and anc (doc_id, j, i), which know nothing of labels.
+
+    In a word tree j is above i if no word in (j, i] is shorter than j.
+    """
+    twig = parse_twig(text)
     number = {t: k for k, t in enumerate(twig.tags)}
-    # bottom up: matches of the part of the twig under a word
     for n in reversed(twig.nodes()):
         arms = "".join(f" JOIN (SELECT e.doc_id, e.j AS i, sum(m) AS m{number[c.tag]} FROM {'par' if c.axis == 'pc' else 'anc'} e JOIN n{number[c.tag]} USING (doc_id, i) GROUP BY 1, 2) USING (doc_id, i)" for c in n.children)
         product = " * ".join(["1", *[f"m{number[c.tag]}" for c in n.children]])
-        head += f", n{number[n.tag]} AS (SELECT doc_id, base, i, ({product})::BIGINT AS m FROM tok{arms} WHERE tag = '{n.tag}')\n"
-    return f"{head}SELECT doc_id, 'w:' || (base + i - 1) AS root_key, m AS matches FROM n0"
+        head += f", n{number[n.tag]} AS (SELECT tok.*, ({product})::BIGINT AS m FROM tok{arms} WHERE tag = '{n.tag}')\n"
+    return f"{head}SELECT doc_id, {key} AS root_key, m AS matches FROM n0"
+
+
+def label_free_sql(name: str) -> str:
+    build, text = TWIGS[name]
+    return _X[name] if build is catalog_tree else count_sql(text, PAGES_SQL, "tag || (i - 1)") if build is page_dom else count_sql(text, WORDS_SQL, "'w:' || (base + i - 1)")
 
 
-ORACLES = {f"match_{n}": sql for n, sql in _X.items()}
-ORACLES |= {f"match_{n}": word_tree_sql(TWIGS[n][1]) for n in TWIGS if n[0] == "T"}
-ORACLES |= {f"{m}_T2": word_tree_sql(TWIGS["T2"][1]) for m in ("tag", "lookahead", "tag_level", "prefix_path", "binary", "count")}
-ORACLES |= {f"{m}_{n}": _X[n] for n in ("X3", "X4", "X5") for m in ("binary", "count")}
+CURSORS = ("tag", "lookahead", "tag_level", "prefix_path")
+ORACLES = {f"match_{n}": label_free_sql(n) for n in TWIGS}
+ORACLES |= {q: label_free_sql(q.rsplit("_", 1)[1]) for q in QUERIES if q.rsplit("_", 1)[0] in (*CURSORS, "binary", "count", "path") and q.rsplit("_", 1)[1] in TWIGS}

@@ -9,7 +9,7 @@ from grove import workloads
 from grove.model import parse_twig
 
 DIR = "/root/testdata/sf0.001"
-GOLD = {"X1": 150, "X2": 12180, "X3": 2407, "X3m": 12180, "X4": 143021, "X5": 114908, "Y1": 281, "Y2": 337, "Y3": 369, "Y4": 197, "Y5": 474, "T1": 2007, "T2": 44, "T2m": 1205, "T3": 0, "T4": 1, "T5": 0}
+GOLD = {"X1": 150, "X2": 12180, "X3": 2407, "X3m": 12180, "X4": 143021, "X5": 114908, "Y1": 281, "Y2": 337, "Y3": 369, "Y4": 197, "Y5": 474, "T1": 11644, "T2": 350, "T2m": 7671, "T3": 3, "T4": 7, "T5": 0}
 
 
 @pytest.mark.parametrize("name", GOLD)
