@@ -67,6 +67,32 @@ def parse_literal(text: str):
     return node(0)[0]
 
 
+def label_events(events: DataFrame) -> DataFrame:
+    """Labels documents given as open and close events: rows (doc_id, seq, kind, tag, node_key, value), kind 'open' or 'close'.
+
+    Set-oriented: an element's level is a running sum over its document's events, it closes with the next close
+    on its level, and a tick passes at each opening and at each close that does not directly follow its own opening.
+    Unclosed elements close at the end of their document.
+    """
+    order = Window.partitionBy("doc_id").orderBy("seq")
+    opens = F.col("kind") == "open"
+    e = events.withColumn("after", F.sum(F.when(opens, 1).otherwise(-1)).over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    e = e.withColumn("level", F.when(opens, F.col("after")).otherwise(F.col("after") + 1).cast("int"))
+    direct = ~opens & (F.lag("kind").over(order) == "open")
+    e = e.withColumn("tick", F.sum(F.when(direct, 0).otherwise(1)).over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    e = e.withColumn("still", F.last("after").over(order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))).withColumn("ticks", F.max("tick").over(Window.partitionBy("doc_id")))
+    leaf_last = opens & F.lead("kind").over(order).isNull()
+    e = e.withColumn("closes", F.lead("tick").over(Window.partitionBy("doc_id", "level").orderBy("seq"))).withColumn("leaf_last", leaf_last)
+    opened = e.where(opens)
+    # what is open at the end closes from the deepest up; a last element without content is a leaf of one tick
+    late = F.when(F.col("leaf_last"), F.col("tick")).otherwise(F.col("ticks") + F.col("still") - F.col("level") + 1 - F.max(F.col("leaf_last").cast("int")).over(Window.partitionBy("doc_id")))
+    labelled = opened.select("doc_id", "seq", F.col("tick").cast("long").alias("start_pos"), F.coalesce("closes", late).cast("long").alias("end_pos"), "level", "tag", "node_key", "value")
+    depth = labelled.agg(F.max("level")).first()[0] or 1
+    line = F.array(*[F.last(F.when(F.col("level") == k, F.struct("start_pos", "tag")), ignorenulls=True).over(order.rowsBetween(Window.unboundedPreceding, 0)) for k in range(1, depth + 1)])
+    out = labelled.withColumn("line", F.slice(line, F.lit(1), F.col("level")))
+    return out.select("doc_id", "start_pos", "end_pos", "level", "tag", F.try_element_at("line", F.lit(-2))["start_pos"].alias("parent_start"), F.array_join("line.tag", SEP).alias("path"), F.col("line.start_pos").alias("anc"), "node_key", "value")
+
+
 UNIT_ROWS = 1 << 18  # rows in document order that are labelled as one array
 
 

@@ -145,8 +145,10 @@ def path_tables(rows: DataFrame, twig: Twig) -> dict[str, DataFrame]:
     return out
 
 
-def _collect(rows: DataFrame, twig: Twig, collect: str, order: str = "leaf") -> DataFrame:
-    """order='root': paths of a document and leaf in order of their elements from the root, as a sort instead of held-back lists."""
+def collected(rows: DataFrame, twig: Twig, collect: str, order: str = "leaf") -> DataFrame:
+    """matches, paths, trace or measures out of the rows of the runs, or the rows themselves. order='root': paths of a document and leaf in order of their elements from the root, as a sort instead of held-back lists."""
+    if collect == "rows":
+        return rows
     if collect == "matches":
         return merge_paths(path_tables(rows, twig), twig)
     if collect == "paths":
@@ -168,21 +170,21 @@ def multi_stream_twig_join(elements: DataFrame, twig: Twig, scheme: Scheme | Cus
     """
     if group_levels == "auto":
         group_levels = scheme is Scheme.TAG_LEVEL and "pc_only" in twig.classes()
-    return _collect(_cursor_rows(elements, twig.validate(), scheme, prune, Run, None, group_levels, split, min_index, check), twig, collect, order)
+    return collected(_cursor_rows(elements, twig.validate(), scheme, prune, Run, None, group_levels, split, min_index, check), twig, collect, order)
 
 
 def tag_holistic_join(elements: DataFrame, twig: Twig, collect: str = "matches", split: bool = False) -> DataFrame:
     """Baseline: one stream per tag."""
-    return _collect(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, TagRun, None, False, split), twig, collect)
+    return collected(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, TagRun, None, False, split), twig, collect)
 
 
 def path_holistic_join(elements: DataFrame, twig: Twig, collect: str = "matches", split: bool = False) -> DataFrame:
     """Baseline for twigs without a branch: heads are taken in document order, nothing is selected."""
     if twig.branches():
         raise ValueError("the twig has a branch")
-    return _collect(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, PathRun, None, False, split), twig, collect)
+    return collected(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, PathRun, None, False, split), twig, collect)
 
 
 def lookahead_twig_join(elements: DataFrame, twig: Twig, limit: int = 64, collect: str = "matches", split: bool = False) -> DataFrame:
     """Baseline: tag streams with a bounded look-ahead that refuses heads without a P-C child; limit 0 is the tag-holistic join."""
-    return _collect(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, TagRun, limit or None, False, split), twig, collect)
+    return collected(_cursor_rows(elements, twig.validate(), Scheme.TAG, False, TagRun, limit or None, False, split), twig, collect)

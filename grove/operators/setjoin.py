@@ -12,9 +12,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grove.model import SEP, Scheme, Twig
-from grove.operators.holistic import merge_paths, multi_stream_twig_join
-from grove.operators.structural import node_elements
+from grove.model import SEP, Scheme, Twig, renamed
+from grove.operators.holistic import lookahead_twig_join, merge_paths, multi_stream_twig_join, path_holistic_join, tag_holistic_join
+from grove.operators.structural import binary_decomposition_join, count_by_root, has_match, node_elements
+from grove.plans.schemes import assign_streams, build_catalog, prune_relational
 
 
 def embeddings(label: list[str], line) -> list[list[int]]:
@@ -77,12 +78,36 @@ def set_twig_join(elements: DataFrame, twig: Twig, reduce_first: bool = True) ->
     return merge_paths(reduce_paths(paths, twig) if reduce_first else paths, twig)
 
 
-def match_twig(elements: DataFrame, twig: Twig, method: str = "auto", max_streams: int = 150) -> DataFrame:
-    """Dispatcher: the set plan; or by name set, cursor (prefix path, or tag and level beyond max_streams)."""
-    if method in ("auto", "set"):
-        return set_twig_join(elements, twig, reduce_first=len(twig.leaves()) > 1)
-    n = elements.where(F.col("tag").isin(twig.tags)).select("path").distinct().limit(max_streams + 1).count()
-    return multi_stream_twig_join(elements, twig, Scheme.PREFIX_PATH if n <= max_streams else Scheme.TAG_LEVEL)
+def match_twig(elements: DataFrame, twig: Twig, method: str = "auto", want: str = "matches", max_streams: int = 150) -> DataFrame | bool:
+    """Dispatcher. want: matches; count (by root element); exists; paths or measures (of a cursor join).
+
+    auto: counts and existence never build tuples; matches of a path are its path solutions, without a merge; other
+    matches are made by the set plan. What only a cursor join has runs on prefix paths if at most max_streams of them are useful, else on
+    levels. By name: set, cursor, binary, tag, lookahead, path. A repeated tag goes to the binary decomposition.
+    """
+    if want == "count":
+        return count_by_root(elements, twig)
+    if want == "exists":
+        return has_match(elements, twig)
+    if len(set(twig.tags)) < len(twig.tags):
+        return binary_decomposition_join(*with_names(elements, twig))
+    plain = {"tag": tag_holistic_join, "lookahead": lookahead_twig_join, "path": path_holistic_join}
+    if method in plain:
+        return plain[method](elements, twig, collect=want)
+    if method == "binary":
+        return binary_decomposition_join(elements, twig)
+    if want == "matches" and method in ("auto", "set"):
+        return path_solutions(elements, twig)[twig.leaves()[0].tag] if not twig.branches() else set_twig_join(elements, twig)
+    catalog = build_catalog(assign_streams(elements.where(F.col("tag").isin(twig.tags)), Scheme.PREFIX_PATH))
+    few = prune_relational(catalog, twig).limit(max_streams + 1).count() <= max_streams
+    return multi_stream_twig_join(elements, twig, Scheme.PREFIX_PATH if few else Scheme.TAG_LEVEL, collect=want)
+
+
+def with_names(elements: DataFrame, twig: Twig) -> tuple[DataFrame, Twig]:
+    """A twig in which a tag repeats, and elements, both with the further nodes of a tag under names of their own."""
+    named, tags = renamed(twig)
+    copies = F.create_map(*[x for t in set(tags.values()) for x in (F.lit(t), F.array(*[F.lit(n) for n, of in tags.items() if of == t]))])
+    return elements.where(F.col("tag").isin(*set(tags.values()))).withColumn("tag", F.explode(F.element_at(copies, F.col("tag")))), named
 
 
 def redundancy(emitted: DataFrame, twig: Twig, matches: DataFrame) -> DataFrame:

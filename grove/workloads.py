@@ -68,9 +68,10 @@ def measure(spark: SparkSession, sf_dir: str, names=tuple(TWIGS), methods=tuple(
         total = matches.count()
         for m in methods:
             began = time.time()
-            paths = stored(METHODS[m](e, q, collect="paths", split=build is catalog_tree), "paths")
+            rows = stored(METHODS[m](e, q, collect="rows", split=build is catalog_tree).where("kind <> 'trace'"), "cursor")
             took = time.time() - began
-            found = {r["metric"]: r["value"] for r in METHODS[m](e, q, collect="measures", split=build is catalog_tree).collect()}
+            paths = holistic.collected(rows, q, "paths")
+            found = {r["metric"]: r["value"] for r in holistic.collected(rows, q, "measures").collect()}
             red = setjoin.redundancy(paths, q, matches).agg(F.sum("paths").alias("p"), F.sum("useful").alias("u")).first()
             out.append({"workload": name, "method": m, "elements_scanned": found.get("elements_scanned", 0), "bytes_scanned": 24 * found.get("elements_scanned", 0), "paths": red["p"], "useful_paths": red["u"],
                         "redundant_paths": red["p"] - red["u"], "peak_stacked": found.get("peak_stacked", 0), "min_updates": found.get("min_updates", 0), "matches": total, "seconds": round(took, 2)})
