@@ -28,10 +28,15 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates stays: the one with the smallest id."""
-    keep = NgramJaccardJoin().classes(docs).where("doc_id is null or doc_id = component_id").select("doc_id")
-    named = docs.join(keep.distinct(), "doc_id", "left_semi")
-    return named.unionByName(docs.where("doc_id is null")).select(*COLUMNS)
+    """One document of each group of near duplicates stays: the one with the smallest id (null ids last, then by a hash).
+
+    Rows are told apart by id and text, so ids may be null or repeat; rows equal in both are one document. Texts without words are in no group and stay.
+    """
+    keyed = docs.withColumn("row_key", F.xxhash64(F.col("doc_id").isNull(), "doc_id", F.col("text").isNull(), "text"))
+    found = NgramJaccardJoin().classes(keyed.select("row_key", "text"), "row_key").select("row_key", "component_id").distinct()
+    ids = keyed.select("row_key", "doc_id").distinct()
+    first = found.join(ids, "row_key").groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_key")).alias("first"))
+    return keyed.join(first.select("first.row_key"), "row_key", "left_semi").dropDuplicates(["row_key"]).select(*COLUMNS)
 
 
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -49,7 +54,8 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    """Applies STAGES to the table documents, each to all that its predecessor kept; the last one's rows are the result. No rows in, none out."""
+    docs = table(spark, sf_dir, "documents").select(*COLUMNS)
     for name, stage in STAGES:
         docs = materialise(stage(spark, docs, sf_dir), f"stage-{name}")
     return docs

@@ -21,23 +21,28 @@ SHARDS = 40
 
 
 def op1_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with its number of shingles and its component."""
     return NgramJaccardJoin().classes(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with the row that stays of its group of equal texts."""
     return exact_dedup(table(spark, sf_dir, "documents"))
 
 
 def op3_suffix_tree_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with its base score and its score by the suffix tree."""
     return language_model_scores(table(spark, sf_dir, "documents"))
 
 
 def op4_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with whether it leaks, and the benchmark items it holds."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return decontaminate(docs, table(spark, sf_dir, "benchmark")).select("doc_id", "contaminated", "benchmark_items")
 
 
 def op5_toxicity_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with its score; labels of held-out ids are never read."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     scored = toxicity_scores(docs, fit_grammar(docs, table(spark, sf_dir, "labels")))
     return scored.select(
@@ -46,18 +51,22 @@ def op5_toxicity_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_warc_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every page's record as the archives hold it."""
     return roundtrip(table(spark, sf_dir, "pages"))
 
 
 def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every piece of every document with its bin."""
     return best_fit_packing(table(spark, sf_dir, "documents"))
 
 
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with its text after the deletions, and the number of lines deleted."""
     return line_dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with its number of tokens, found in the files written."""
     return token_counts(table(spark, sf_dir, "documents"))
 
 

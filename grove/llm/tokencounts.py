@@ -9,11 +9,13 @@ number of separators before a block and the place of the last one.
 from __future__ import annotations
 
 import base64
+import os
 import uuid
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import SparkFiles
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -29,10 +31,12 @@ _encodings: dict = {}
 
 
 def encoding(path: str):
+    """The tokenizer of a vocabulary file; a worker takes the copy that was shipped to it, if there is one."""
     import tiktoken
 
     if path not in _encodings:
-        with open(path, "rb") as f:
+        shipped = SparkFiles.get(os.path.basename(path)) if SparkFiles._root_directory or SparkFiles._is_running_on_worker else path
+        with open(shipped if os.path.exists(shipped) else path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         _encodings[path] = tiktoken.Encoding("own", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
     return _encodings[path]
@@ -45,6 +49,7 @@ def write_token_files(docs: DataFrame, tokenizer: str = TOKENIZER, id_col: str =
     lost is in no manifest. The scan does not read ordinals or counts from it, only file names.
     """
     folder = new_path(docs.sparkSession, "tokens")
+    docs.sparkSession.sparkContext.addFile(tokenizer)
 
     def run(batches):
         fs, root = file_system(folder)
