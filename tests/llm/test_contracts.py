@@ -119,7 +119,7 @@ def test_pipeline(spark, tmp_path):
     text = lambda k: " ".join(random.Random(k).choice("alpha beta gamma delta eps zeta eta theta iota kappa lam mu nu xi omi pi".split()) for _ in range(80))
     item = "which of the nine rivers meets the old mill road before it turns north toward the quiet harbour town"
     rows = [(i, text(i)) for i in range(60)]
-    rows += [(100, text(3)), (101, text(4).replace("alpha", "beta", 1)), (102, f"{text(900)} {item} {text(901)}"), (103, "I will kill you. You idiot, you moron, you idiot."), (None, text(5)), (None, text(902)), (105, text(903)), (105, text(904)), (106, None), (107, "")]
+    rows += [(100, text(3)), (101, " ".join(["changed", *text(4).split()[1:]])), (102, f"{text(900)} {item} {text(901)}"), (103, "I will kill you. You idiot, you moron, you idiot."), (None, text(5)), (None, text(902)), (105, text(903)), (105, text(904)), (106, None), (107, "")]
     d = str(tmp_path)
     spark.createDataFrame([(i, t, "en", f"s{rng.randrange(4)}", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{d}/documents.parquet")
     spark.createDataFrame([(i, 1, 0) for i in range(60)] + [(103, 0, 1)], "doc_id long, quality int, toxic int").write.parquet(f"{d}/labels.parquet")
