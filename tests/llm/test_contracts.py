@@ -116,7 +116,7 @@ def test_sharding_columns(spark):
 
 def test_pipeline(spark, tmp_path):
     rng = random.Random(6)
-    text = lambda k: " ".join(random.Random(k).choice("alpha beta gamma delta eps zeta eta theta iota kappa lam mu nu xi omi pi".split()) for _ in range(80))
+    text = lambda k: " ".join(random.Random(k).choices("alpha beta gamma delta eps zeta eta theta iota kappa lam mu nu xi omi pi".split(), k=80))
     item = "which of the nine rivers meets the old mill road before it turns north toward the quiet harbour town"
     rows = [(i, text(i)) for i in range(60)]
     rows += [(100, text(3)), (101, " ".join(["changed", *text(4).split()[1:]])), (102, f"{text(900)} {item} {text(901)}"), (103, "I will kill you. You idiot, you moron, you idiot."), (None, text(5)), (None, text(902)), (105, text(903)), (105, text(904)), (106, None), (107, "")]
@@ -126,7 +126,8 @@ def test_pipeline(spark, tmp_path):
     spark.createDataFrame([(1, item)], "item_id long, text string").write.parquet(f"{d}/benchmark.parquet")
     out = corpus_pipeline.run(spark, d).collect()
     ids = [r["doc_id"] for r in out]
-    assert set(range(60)) | {105, 106, 107} <= set(ids) and not {101, 102, 103} & set(ids)
+    assert set(range(60)) <= set(ids)
+    assert {i for i in ids if i is not None and i >= 60} == {100, 105, 106, 107}
     # a copy in one line is emptied by the line stage, which comes first, and an empty text is near to nothing
     assert [r["n_tokens"] for r in out if r["doc_id"] == 100] == [1]
     assert sorted(r["n_tokens"] for r in out if r["doc_id"] is None) == [1, 81] and ids.count(105) == 2
