@@ -13,7 +13,7 @@ from grove.docs.label import edge_holds, is_descendant
 from grove.model import Scheme, parse_twig
 from grove.operators import setjoin, structural
 from grove.plans.schemes import assign_streams, build_catalog, prune_relational
-from grove.sources.elements import document, read_elements, scan_useful, shared_dir, write_elements
+from grove.sources.elements import document, read_elements, scan_useful, shared_dir, stored, write_elements
 from grove.sources.reader import register as register_source
 
 QUERIES: dict = {}
@@ -53,8 +53,9 @@ def roundtrip_elements(s, d):
 
 @query(f"SELECT 'order' AS tag, count(*) AS n FROM orders UNION ALL SELECT 'note', sum({_NOTED})::BIGINT FROM orders UNION ALL SELECT 'item', count(*) FROM lineitem UNION ALL SELECT 'part', count(*) FROM lineitem")
 def scan_useful_streams(s, d):
-    elements, twig = document(s, d, catalog_tree), parse_twig("//order[note]/item/part")
-    useful = prune_relational(build_catalog(assign_streams(elements, Scheme.PREFIX_PATH)), twig)
+    elements, twig = document(s, d, catalog_tree, values=False), parse_twig("//order[note]/item/part")
+    catalog = stored(build_catalog(assign_streams(elements.where(F.col("tag").isin(twig.tags)), Scheme.PREFIX_PATH)), "catalog")  # read by each edge of the twig
+    useful = stored(prune_relational(catalog, twig), "useful")
     return scan_useful(elements, useful, twig).groupBy("tag").agg(F.count("*").alias("n"))
 
 
@@ -214,12 +215,12 @@ UNION ALL SELECT 'note', (SELECT count(*) FROM customer WHERE c_acctbal < 0) + (
 
 @query(_TAGS)
 def agg_by_tag(s, d):
-    return document(s, d, catalog_tree).groupBy("tag").agg(F.count("*").alias("n"))
+    return document(s, d, catalog_tree, values=False).groupBy("tag").agg(F.count("*").alias("n"))
 
 
 @query(f"SELECT tag, n FROM ({_TAGS}) WHERE n > 1000")
 def having_tags(s, d):
-    return document(s, d, catalog_tree).groupBy("tag").agg(F.count("*").alias("n")).where("n > 1000")
+    return document(s, d, catalog_tree, values=False).groupBy("tag").agg(F.count("*").alias("n")).where("n > 1000")
 
 
 @query("SELECT count(DISTINCT user_id) AS exact, true AS near FROM events")
@@ -357,7 +358,7 @@ def tag_class(tags: pd.Series) -> pd.Series:
 
 @query(f"SELECT CASE WHEN tag IN ('customer', 'order', 'item', 'part', 'supplier') THEN 'record' ELSE 'field' END AS kind, sum(n)::BIGINT AS n FROM ({_TAGS}) GROUP BY 1")
 def udf_tag_class(s, d):
-    return document(s, d, catalog_tree).groupBy("tag").agg(F.count("*").alias("n")).groupBy(F.pandas_udf(tag_class, "string")("tag").alias("kind")).agg(F.sum("n").alias("n"))
+    return document(s, d, catalog_tree, values=False).groupBy("tag").agg(F.count("*").alias("n")).groupBy(F.pandas_udf(tag_class, "string")("tag").alias("kind")).agg(F.sum("n").alias("n"))
 
 
 def mean_depth(levels: pd.Series) -> float:
