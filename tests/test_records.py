@@ -1,11 +1,17 @@
 """Documents that are made from stored records when they are read, and cursor joins that deal numbers and count without tuples."""
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from grove.docs import builders
 from grove.docs.builders import catalog_nodes, catalog_tree
-from grove.docs.label import label_hierarchy
+from grove.docs.label import label_hierarchy, literal_elements
+from grove.model import Scheme, parse_twig
+from grove.operators import holistic
+from grove.sources import elements
 from grove.sources.elements import document, shared_dir
 
 DIR = "/root/testdata/sf0.001"
@@ -42,12 +48,42 @@ def test_elements_of_the_catalog_are_not_stored(spark, own_copy):
         return sum(pq.read_metadata(f).num_rows for f in glob.glob(f"{shared_dir(spark).removeprefix('file:')}/**/*.parquet", recursive=True))
 
     before = rows()
-    elements = entry.queries()["agg_by_tag"](spark, own_copy).agg(F.sum("n")).first()[0]
-    assert elements == 44923
-    assert rows() - before < elements / 3
+    found = entry.queries()["agg_by_tag"](spark, own_copy).agg(F.sum("n")).first()[0]
+    assert found == 44923
+    assert rows() - before < found / 3
 
 
 def test_parts_are_joined_for_values_alone(spark):
     plan = document(spark, DIR, catalog_tree, values=False).where("tag = 'brand'")._jdf.queryExecution().optimizedPlan().toString()
     assert "Join" not in plan
     assert document(spark, DIR, catalog_tree).where("tag = 'brand' and value is not null").count() == 6000
+
+
+def test_trees_of_words_labelled_as_arrays(spark):
+    rng = random.Random(1)
+    texts = [(k, " ".join(rng.choice("xé") * rng.choice([1, 2, 3, 4, 5, 9, 13, 26, 30, 40]) for _ in range(rng.choice([0, 1, 63, 64, 65, 200])))) for k in range(40)]
+    df = spark.createDataFrame([*texts, (100, None), (None, "a bb\x0bccc d  "), (101, " \t"), (102, "a")], "doc_id long, text string")
+    cols = ["doc_id", "start_pos", "end_pos", "level", "tag", "parent_start", "node_key"]
+    for size in (64, None):
+        for tags in (["doc", *(f"w{k}" for k in range(1, 13))], ["w2", "w4"]):
+            want = builders._trees(df, builders.word_segments(size)).where(F.col("tag").isin(tags)).select(*cols).collect()
+            assert builders.word_labels(df, size, tags).select(*cols).collect() == want
+
+
+@pytest.mark.parametrize("name", ["tag_T5", "lookahead_T1", "tag_level_T3", "match_T1_whole"])
+def test_texts_are_labelled_without_a_stored_copy(spark, own_copy, name):
+    entry.queries()[name](spark, own_copy).collect()
+    assert not [k for k in elements._stored if own_copy in k]
+
+
+def test_counts_need_no_tuples(spark):
+    e, q = document(spark, DIR, catalog_tree, values=False), parse_twig("//customer[//note]/order[//quantity]/date")
+    counts = holistic.multi_stream_twig_join(e, q, collect="counts", split=True)
+    assert counts.agg(F.sum("matches")).first()[0] == 114908
+    assert "Generate" not in counts._jdf.queryExecution().executedPlan().toString() and counts.count() == 150
+
+
+def test_counting_runs_tell_no_trace(spark):
+    e, q = literal_elements(spark, "a1(d1, z1(b1(c1), c2), b2, a2(d2, b3(c3)))"), parse_twig("a[d]/b/c")
+    run = holistic.multi_stream_twig_join(e, q, Scheme.TAG_LEVEL, collect="run")
+    assert {r["kind"] for r in run.collect()} == {"path", "measure"}
