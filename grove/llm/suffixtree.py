@@ -29,7 +29,8 @@ DEPTH = 2  # tokens of the longest context
 MIN_COUNT = 2  # occurrences of a context of two tokens or more: a fixed count, so states grow with the corpus
 MIN_GAIN = 1.0  # nats that a state must save on its training tokens over its parent: the divergence times the occurrences
 PRIOR = 2.0  # the parent's distribution counts for so many tokens for each distinct follower of a state
-HOT = 1 << 19  # a context that occurs more often is cut in parts, is a state without a test, and has its followers estimated
+CUT = 1 << 19  # a context that occurs more often is cut in pieces by its followers, and what they hold is summed up for its test
+NEVER = 1 << 62
 CHUNK_BYTES = 8 << 20
 PART_KEYS = 1 << 20
 WIDE, WIDTHS = (64, 4096), (3, 4, 6)  # a context with more occurrences has more followers, which need more bytes of their hash
@@ -42,6 +43,7 @@ CLASS[97:123] = CLASS[65:91] = np.arange(26)
 CLASS[ord(".")], CLASS[ord(",")] = STOP, COMMA
 _CODEC = pa.Codec("zstd", 3)
 _NEED = "part int, chunk long, size long, blob binary"
+_NAME = _U((1 << 48) - 1)  # 48 bits tell contexts apart
 _ANSWER = "chunk long, level int, part int, size long, blob binary, tokens long, types long, once long"
 
 
@@ -238,7 +240,7 @@ class Chunk:
         return out
 
     def pairs(self, context: np.ndarray, number: np.ndarray, chosen: np.ndarray, occurs: np.ndarray, parts: int, limit: int):
-        """Distinct (context, token) pairs of the chosen tokens, by part, then context: (part, context, token, hot, first places, index of each chosen token's, or -1).
+        """Distinct (context, token) pairs of the chosen tokens, by part, then context: (part, context, token, cut, first places, index of each chosen token's, or -1).
 
         context: hash of each token's context; number: the same contexts as whole numbers, which sort faster.
         """
@@ -249,8 +251,8 @@ class Chunk:
         new = np.ones(len(at), bool)
         new[1:] = key[1:] != key[:-1]
         first = at[new]
-        hot = occurs[first] >= limit
-        salt = np.where(hot, self.seq[first] % np.maximum(1, occurs[first] // limit + 1).astype(np.uint64), 0)
+        cut = occurs[first] >= limit
+        salt = np.where(cut, self.seq[first] % np.maximum(1, occurs[first] // limit + 1).astype(np.uint64), 0)
         part = ((mix(context[first] ^ _U(_P)) + salt.astype(np.uint64)) % _U(parts)).astype(np.int64)
         by_part = np.argsort(part, kind="stable")
         rank = np.empty(len(by_part), np.int64)
@@ -258,7 +260,7 @@ class Chunk:
         index = np.full(len(self.seq), -1)
         index[at] = rank[np.cumsum(new) - 1]
         first = first[by_part]
-        return part[by_part], context[first], self.seq[first], hot[by_part], first, index
+        return part[by_part], context[first], self.seq[first], cut[by_part], first, index
 
 
 def _short(values: np.ndarray, width: int) -> np.ndarray:
@@ -288,7 +290,7 @@ def _slices(part: np.ndarray):
 
 
 def pair_needs(chunk: int, c: Chunk, context, number, chosen, occurs, logp, parts: int, limit: int):
-    part, ctx, w, hot, first, index = c.pairs(context, number, chosen, occurs, parts, limit)
+    part, ctx, w, cut, first, index = c.pairs(context, number, chosen, occurs, parts, limit)
     mine = np.flatnonzero(chosen)
     n = np.bincount(index[mine], weights=c.train[mine], minlength=len(part)).astype(np.int64)
     code = np.clip(np.round(logp[first] * (-8 / np.log10(2))), 0, 255).astype(np.uint8)  # an eighth of a bit
@@ -297,7 +299,7 @@ def pair_needs(chunk: int, c: Chunk, context, number, chosen, occurs, logp, part
         heads = np.flatnonzero(np.append(True, ctx[lo + 1 : hi] != ctx[lo : hi - 1]))
         size = np.diff(np.append(heads, hi - lo))
         # within a part 48 bits tell contexts apart, and 24, 32 or 48 bits the followers of one
-        yield p, chunk, *_packed(_short(ctx[lo:hi][heads], 6), size, hot[lo:hi][heads].astype(np.uint8) + 2 * width[lo:hi][heads],
+        yield p, chunk, *_packed(_short(ctx[lo:hi][heads], 6), size, cut[lo:hi][heads].astype(np.uint8) + 2 * width[lo:hi][heads],
                                  *[_short(w[lo:hi][width[lo:hi] == k], b) for k, b in enumerate(WIDTHS)], n[lo:hi], code[lo:hi])
 
 
@@ -312,19 +314,23 @@ def add_words(t: pa.Table):
 
 
 def add_pairs(t: pa.Table):
-    """A part of a level: the count of every pair asked for, and its context's number of followers, or 0 if the context is no state."""
-    ctx, w, n, code, hot, sizes = [], [], [], [], [], []
+    """A part of a level: the count of every pair asked for, and its context's number of followers, or 0 if the context is no state.
+
+    Of a context that is cut in pieces no part knows that: it tells (context, codes, totals, how many followers have these) instead, which
+    is all that the test asks of them.
+    """
+    ctx, w, n, code, cut, sizes = [], [], [], [], [], []
     for s, b in zip(t["size"].to_pylist(), t["blob"].to_pylist(), strict=True):
         heads, size, flags, *short, mine, bits = _unpacked(s, b)
         flags = np.repeat(flags, size)
         word = np.empty(len(mine), np.uint64)
         for k, (x, width) in enumerate(zip(short, WIDTHS, strict=True)):
             word[flags >> 1 == k] = _wide(x, width)
-        ctx.append(np.repeat(_wide(heads, 6), size)), hot.append(flags & 1), w.append(word), n.append(mine), code.append(bits)
+        ctx.append(np.repeat(_wide(heads, 6), size)), cut.append(flags & 1), w.append(word), n.append(mine), code.append(bits)
         sizes.append(len(mine))
-    ctx, w, n, code, hot = (np.concatenate(x) for x in (ctx, w, n, code, hot))
+    ctx, w, n, code, cut = (np.concatenate(x) for x in (ctx, w, n, code, cut))
     order = np.lexsort((w, ctx))
-    ctx, w, n, code, hot = ctx[order], w[order], n[order].astype(np.int64), code[order], hot[order]
+    ctx, w, n, code, cut = ctx[order], w[order], n[order].astype(np.int64), code[order], cut[order]
     new_ctx = np.append(True, ctx[1:] != ctx[:-1])
     new = new_ctx | np.append(True, w[1:] != w[:-1])
     total = np.add.reduceat(n, np.flatnonzero(new))
@@ -337,23 +343,51 @@ def add_pairs(t: pa.Table):
     apart = np.zeros(len(total))  # log of the token's probability under the state, over that under the parent
     apart[told] = np.log((total[told] / parent[told] + weight[told]) / (occurs[state_of] + weight)[told])
     keep = np.bincount(state_of, weights=total * apart) >= MIN_GAIN
-    warm = hot[new_ctx] > 0
-    followers = np.where(keep & ~warm, followers, 0).astype(np.int64)
+    pieces = cut[new_ctx] > 0
+    followers = np.where(keep & ~pieces, followers, 0).astype(np.int64)
     out = np.empty((2, len(order)), np.int64)
     out[0, order] = total[np.cumsum(new) - 1]
     out[1, order] = followers[np.cumsum(new_ctx) - 1]
-    return out, sizes
+    told &= pieces[state_of]
+    like = np.stack([state_of[told], code[new][told].astype(np.int64), total[told]])
+    like = like[:, np.lexsort(like[::-1])]
+    heads = np.flatnonzero(np.append(True, (like[:, 1:] != like[:, :-1]).any(0))[: like.shape[1]])
+    like, times = like[:, heads], np.diff(np.append(heads, like.shape[1]))
+    said = [(name, like[1, lo:hi].astype(np.uint8), like[2, lo:hi], times[lo:hi]) for name, (_, lo, hi) in zip(ctx[new_ctx][np.unique(like[0])].tolist(), _slices(like[0]), strict=True)]
+    return out, sizes, said
+
+
+def gained(code: np.ndarray, total: np.ndarray, times: np.ndarray) -> tuple[int, float]:
+    """(followers, nats saved) of a context, times many of whose followers have this code of the parent's probability and this count."""
+    followers, occurs = int(times.sum()), int((total * times).sum())
+    weight = PRIOR * followers
+    return followers, float((times * total * np.log((total / np.exp2(code / -8) + weight) / (occurs + weight))).sum())
+
+
+def add_pieces(t: pa.Table) -> pa.Table:
+    """The contexts that are cut in pieces, with the followers of those that are states."""
+    found: dict[int, list] = {}
+    for s, b in zip(t["size"].to_pylist(), t["blob"].to_pylist(), strict=True):
+        name, *told = _unpacked(s, b)
+        found.setdefault(int(name[0]), []).append(told)
+    tested = {name: gained(*(np.concatenate(x) for x in zip(*told, strict=True))) for name, told in found.items()}
+    return pa.table({"context": pa.array(list(tested), pa.int64()), "followers": pa.array([n if gain >= MIN_GAIN else 0 for n, gain in tested.values()], pa.int64())})
 
 
 def _added(level: int):
     def run(t: pa.Table) -> pa.Table:
-        values, sizes, said = add_words(t) if level == 0 else (*add_pairs(t), (None,) * 3)
+        if level == 0:
+            (values, sizes, said), pieces = add_words(t), []
+        else:
+            (values, sizes, pieces), said = add_pairs(t), (None,) * 3
         bounds = np.cumsum([0, *sizes])
         blobs = [_packed(*values[:, a:z]) for a, z in zip(bounds[:-1], bounds[1:], strict=True)]
         k = len(blobs)
-        once = [[v] + [None] * (k - 1) for v in said]  # what the part says of itself stands in its first row
+        once = [[v] + [None] * (k + len(pieces) - 1) for v in said]  # what the part says of itself stands in its first row
+        blobs += [_packed(np.array([name], np.uint64), *told) for name, *told in pieces]  # rows without a chunk, by context
+        chunk, part = ([*t[c].to_pylist(), *own] for c, own in (("chunk", [None] * len(pieces)), ("part", [x[0] & 0x7FFFFFFF for x in pieces])))
         release_memory()
-        return pa.table({"chunk": t["chunk"], "level": pa.array([level] * k, pa.int32()), "part": t["part"], "size": [s for s, _ in blobs], "blob": [b for _, b in blobs],
+        return pa.table({"chunk": pa.array(chunk, pa.int64()), "level": pa.array([level] * len(blobs), pa.int32()), "part": pa.array(part, pa.int32()), "size": [s for s, _ in blobs], "blob": [b for _, b in blobs],
                          **{name: pa.array(v, kind) for name, v, kind in zip(("tokens", "types", "once"), once, (pa.int64(), pa.int64(), pa.int64()), strict=True)}})
 
     return run
@@ -362,8 +396,8 @@ def _added(level: int):
 class Root:
     """Totals of the root, and spelling."""
 
-    def __init__(self, tokens: int, types: int, once: int, spelling: Spelling, hot: int = HOT):
-        self.tokens, self.types, self.spelling, self.hot = tokens, types, spelling, hot
+    def __init__(self, tokens: int, types: int, once: int, spelling: Spelling, hot: int = NEVER, cut: int = CUT):
+        self.tokens, self.types, self.spelling, self.hot, self.cut = tokens, types, spelling, hot, cut
         self.unseen = (once + 0.5) / (tokens + 1)  # by the types seen once
         self.floor = np.log10(tokens + 0.5 * (types + 1))
 
@@ -380,8 +414,8 @@ class Root:
 TINY = -250.0  # log10 of what is carried on as a logarithm
 
 
-def climb(c: Chunk, answers: dict[int, np.ndarray], root: Root, parts: int):
-    """Goes down the tree as far as the answers reach: (context, its number, tokens whose context may be a state there, occurrences of their contexts, log10 probabilities so far, counts)."""
+def climb(c: Chunk, answers: dict[int, np.ndarray], root: Root, parts: int, summed: dict[int, tuple]):
+    """summed: by level, the contexts that are cut in pieces, ascending, and their followers. Goes down the tree as far as the answers reach: (context, its number, tokens whose context may be a state there, occurrences of their contexts, log10 probabilities so far, counts)."""
     part = (mix(c.words) % _U(parts)).astype(np.int64)
     of_word = np.empty(len(c.words), np.int64)
     of_word[np.argsort(part, kind="stable")] = answers[0][0]
@@ -396,12 +430,16 @@ def climb(c: Chunk, answers: dict[int, np.ndarray], root: Root, parts: int):
     chosen = occurs > 0
     level = 1
     while level in answers and level <= DEPTH:
-        *_, index = c.pairs(context, number, chosen, occurs, parts, root.hot)
+        *_, index = c.pairs(context, number, chosen, occurs, parts, root.cut)
         n, weight = np.zeros(len(c.seq), np.int64), np.zeros(len(c.seq))
         if answers[level].size:
             got = index[chosen]
             n[chosen] = answers[level][0][got]
             weight[chosen] = PRIOR * answers[level][1][got]
+        wide = np.flatnonzero(chosen & (occurs >= root.cut))
+        if len(wide):
+            names, followers = summed[level]
+            weight[wide] = PRIOR * followers[np.searchsorted(names, context[wide] & _NAME)]
         hot = np.flatnonzero(chosen & (occurs >= root.hot))
         weight[hot] = PRIOR * occurs[hot] ** 0.75
         state = weight > 0
@@ -429,7 +467,7 @@ def _answers(t: pa.Table) -> dict[int, np.ndarray]:
     return {k: np.concatenate(v, axis=1) for k, v in found.items()}
 
 
-def _asking(root, parts: int, level: int):
+def _asking(root, parts: int, level: int, summed):
     def run(frames: pa.Table, answers: pa.Table) -> pa.Table:
         rows = []
         for chunk, payload in zip(frames["chunk"].to_pylist(), frames["payload"].to_pylist(), strict=True):
@@ -438,8 +476,8 @@ def _asking(root, parts: int, level: int):
                 continue
             for k in range(1, level):
                 known.setdefault(k, np.zeros((2, 0), np.int64))
-            context, number, chosen, occurs, logp, _ = climb(c, known, root.value, parts)
-            rows += pair_needs(chunk, c, context, number, chosen, occurs, logp, parts, root.value.hot)
+            context, number, chosen, occurs, logp, _ = climb(c, known, root.value, parts, summed.value)
+            rows += pair_needs(chunk, c, context, number, chosen, occurs, logp, parts, root.value.cut)
         cols = list(zip(*rows, strict=True)) or [[]] * 4
         release_memory()
         return pa.table({n: pa.array(list(v), t) for n, v, t in zip(("part", "chunk", "size", "blob"), cols, (pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)})
@@ -447,14 +485,14 @@ def _asking(root, parts: int, level: int):
     return run
 
 
-def _scoring(root, parts: int):
+def _scoring(root, parts: int, summed):
     def run(frames: pa.Table, answers: pa.Table) -> pa.Table:
         out = []
         for payload in frames["payload"].to_pylist():
             c, known, model = Chunk(payload), _answers(answers), root.value
             for k in range(1, DEPTH + 1):
                 known.setdefault(k, np.zeros((2, 0), np.int64))
-            *_, logp, count = climb(c, known, model, parts)
+            *_, logp, count = climb(c, known, model, parts, summed.value)
             total = lambda x: np.bincount(c.row, weights=x, minlength=c.n_rows)  # noqa: E731, B023
             out.append(pa.table({
                 "id": c.ids, "held_out": c.held_out, "n_tokens": np.bincount(c.row, minlength=c.n_rows), "n_known": total(count > 0).astype(np.int64),
@@ -465,13 +503,14 @@ def _scoring(root, parts: int):
     return run
 
 
-def language_model_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", chunk_bytes: int = CHUNK_BYTES, part_keys: int = PART_KEYS, hot: int = HOT) -> DataFrame:
+def language_model_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", chunk_bytes: int = CHUNK_BYTES, part_keys: int = PART_KEYS, hot: int = NEVER, cut: int = CUT) -> DataFrame:
     """(id, held_out, n_tokens, n_known, train_tokens, base_score, score) per row.
 
     Rows whose crc32 of the id as text is 1 modulo 5 are held out; a null id is hashed as the empty text
     and trains. Null text counts as empty: one end token. Repeated rows are scored each and train
     each. Texts of any length are scored whole.
-    chunk_bytes, part_keys and hot are sizes of work (hot: see above). An empty table gives an empty one; without a training row every token is spelled.
+    chunk_bytes, part_keys and cut are sizes of work and change no result. hot is none: contexts that occur so often are states without a test
+    and their followers are estimated, which is done only if asked for. An empty table gives an empty one; without a training row every token is spelled.
     Other columns are ignored.
     """
     spark = docs.sparkSession
@@ -499,13 +538,19 @@ def language_model_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str
     cell, n = spelled["cell"].to_numpy(), spelled["n"].to_numpy()
     letters = np.zeros(256)
     letters[-1 - cell[cell < 0]] = n[cell < 0]
-    root = Root(*(int(x or 0) for x in sums), Spelling(cell[cell >= 0], n[cell >= 0], letters), hot)
+    root = Root(*(int(x or 0) for x in sums), Spelling(cell[cell >= 0], n[cell >= 0], letters), hot, cut)
     root = spark.sparkContext.broadcast(root)  # 4 MB of spelling, whatever the input
     columns = ("chunk", "level", "part", "size", "blob")
-    known = known.select(*columns)
+    known, wide = known.select(*columns), {}
+    summed = spark.sparkContext.broadcast(wide)
     for level in range(1, DEPTH + 1):
-        needs = frames.groupBy("chunk").cogroup(known.groupBy("chunk")).applyInArrow(_asking(root, parts, level), _NEED)
-        known = known.union(materialise(needs.groupBy("part").applyInArrow(_added(level), _ANSWER).select(*columns), f"lm-level{level}"))
+        needs = frames.groupBy("chunk").cogroup(known.groupBy("chunk")).applyInArrow(_asking(root, parts, level, summed), _NEED)
+        added = materialise(needs.groupBy("part").applyInArrow(_added(level), _ANSWER).select(*columns), f"lm-level{level}")
+        known = known.union(added.where("chunk is not null"))
+        # as many rows as contexts occur ``cut`` times: at most a ``cut``-th of the tokens
+        pieces = added.where("chunk is null").select("part", "size", "blob").groupBy("part").applyInArrow(add_pieces, "context long, followers long").sort("context").toArrow()
+        wide = {**wide, level: (pieces["context"].to_numpy().astype(np.uint64), pieces["followers"].to_numpy())}
+        summed = spark.sparkContext.broadcast(wide)
     out = frames.groupBy("chunk").cogroup(known.groupBy("chunk")).applyInArrow(
-        _scoring(root, parts), "id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+        _scoring(root, parts, summed), "id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
     return out.withColumnRenamed("id", id_col)

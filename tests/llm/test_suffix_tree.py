@@ -130,3 +130,15 @@ def test_no_rows_and_no_training_rows(spark):
     only = df.where(F.crc32(F.col("doc_id").cast("string")) % 5 == 1)
     out = language_model_scores(only).collect()
     assert out and all(r["held_out"] and r["score"] < 0 and r["n_known"] == 0 and r["train_tokens"] == 0 for r in out)
+
+
+def test_size_of_work_does_not_change_scores(spark):
+    """A context that is cut in pieces is tested, and its followers counted, as one that is not."""
+    df = spark.createDataFrame([r[:2] for r in corpus()], "doc_id long, text string").repartition(3)
+    whole, pieces = ([r["score"] for r in language_model_scores(df, chunk_bytes=900, part_keys=60, cut=cut).sort("doc_id", "score").collect()] for cut in (1 << 60, 9))
+    assert len(whole) == len(corpus())
+    assert np.allclose(whole, pieces, rtol=1e-12)
+
+
+def test_frequent_contexts_are_tested_by_default():
+    assert suffixtree.Root(10, 3, 1, None).hot > 1 << 60
