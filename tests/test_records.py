@@ -2,15 +2,17 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from grove.docs import builders
 from grove.docs.builders import catalog_nodes, catalog_tree
-from grove.docs.label import label_hierarchy, literal_elements
-from grove.model import Scheme, parse_twig
+from grove.docs.label import from_nested, label_hierarchy, literal_elements
+from grove.model import ELEMENTS, Scheme, parse_twig
 from grove.operators import holistic
+from grove.operators.structural import brute_force_twig
 from grove.sources import elements
 from grove.sources.elements import document, shared_dir
 
@@ -87,3 +89,22 @@ def test_counting_runs_tell_no_trace(spark):
     e, q = literal_elements(spark, "a1(d1, z1(b1(c1), c2), b2, a2(d2, b3(c3)))"), parse_twig("a[d]/b/c")
     run = holistic.multi_stream_twig_join(e, q, Scheme.TAG_LEVEL, collect="run")
     assert {r["kind"] for r in run.collect()} == {"path", "measure"}
+
+
+@pytest.mark.parametrize("text", ["a[b]/c", "a[//b]/c", "a/b[//c/d]", "a//b[c]//d"])
+def test_runs_without_a_match_are_left_out(spark, text):
+    """The semi-joins over arrays of runs find the root elements that have a match, and no others."""
+    rng = random.Random(text)
+
+    def tree(depth):
+        return (rng.choice("abcd"), [tree(depth - 1) for _ in range(rng.randint(0, 3))] if depth else [])
+
+    rows = [r for doc in range(60) for r in from_nested(tree(5), doc)]
+    e, q = spark.createDataFrame(rows, ELEMENTS), parse_twig(text)
+    rows = [r for r in rows if r[4] in q.tags]
+    doc, start, end, level = (np.array([r[k] for r in rows]) for k in range(4))
+    found = holistic.roots_with_match(q, doc, start, end, level, np.array([q.tags.index(r[4]) for r in rows]))
+    want = {tuple(r) for r in brute_force_twig(e, q).select("doc_id", "a").collect()}
+    assert want and {(int(d), int(s)) for d, s in zip(doc[found], start[found], strict=True)} == want
+    for got in (holistic.tag_holistic_join(e, q, collect="counts"), holistic.lookahead_twig_join(e, q, collect="counts"), holistic.multi_stream_twig_join(e, q, Scheme.TAG_LEVEL, collect="counts")):
+        assert {(r["doc_id"], r["a"]) for r in got.collect()} == want
