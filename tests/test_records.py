@@ -12,7 +12,9 @@ from grove.docs.builders import catalog_nodes, catalog_tree
 from grove.docs.label import from_nested, label_hierarchy, literal_elements
 from grove.model import ELEMENTS, Scheme, parse_twig
 from grove.operators import holistic
+from grove.operators.cursor import Run
 from grove.operators.structural import brute_force_twig
+from grove.plans.schemes import assign_streams
 from grove.sources import elements
 from grove.sources.elements import document, shared_dir
 
@@ -108,3 +110,18 @@ def test_runs_without_a_match_are_left_out(spark, text):
     assert want and {(int(d), int(s)) for d, s in zip(doc[found], start[found], strict=True)} == want
     for got in (holistic.tag_holistic_join(e, q, collect="counts"), holistic.lookahead_twig_join(e, q, collect="counts"), holistic.multi_stream_twig_join(e, q, Scheme.TAG_LEVEL, collect="counts")):
         assert {(r["doc_id"], r["a"]) for r in got.collect()} == want
+
+
+@pytest.mark.parametrize("text", ["//order[//note]/item/part", "//site//nation//customer//order[//note]//brand", "//order[note]/item/part"])
+def test_orders_come_with_their_subtrees(spark, text):
+    """The elements of an order are made from its record in one piece, so runs on them are not shuffled."""
+    q = parse_twig(text)
+    e, ready = document(spark, DIR, catalog_tree, values=False), elements.dealt(spark, DIR, catalog_tree, q.tags, holistic.split_tag(q), holistic.FAR)
+    cols = ["doc_id", "grp", "start_pos", "end_pos", "level", "tag", "path"]
+    own = e.where(F.col("tag").isin(q.tags))
+    want = holistic._split(own, assign_streams(own, Scheme.PREFIX_PATH), q, Scheme.PREFIX_PATH).select(*cols)
+    assert sorted(map(tuple, ready.select(*cols).collect())) == sorted(map(tuple, want.collect()))
+    rows = holistic._cursor_rows(ready, q, Scheme.PREFIX_PATH, True, Run, None, False, dealt=True, kinds=("path",), lean=True)
+    assert "Exchange hashpartitioning" not in rows._jdf.queryExecution().executedPlan().toString()
+    a, b = (sorted(map(tuple, holistic.multi_stream_twig_join(x, q, collect="counts", **how).collect())) for x, how in ((ready, {"dealt": True}), (e, {"split": True})))
+    assert a == b and a
