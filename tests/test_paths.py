@@ -1,4 +1,5 @@
 import os
+import random
 
 import pyarrow as pa
 import pyarrow.parquet as pq
@@ -8,6 +9,8 @@ from pyspark.sql import functions as F
 from grove import workloads
 from grove.docs import paths
 from grove.docs.builders import catalog_tree, page_dom, reply_chains, whole_word_trees, word_trees
+from grove.model import SEP, Scheme, parse_twig
+from grove.plans.schemes import assign_streams, build_catalog, prune_streams, useful_paths
 
 DIR = "/root/testdata/sf0.001"
 
@@ -59,3 +62,36 @@ def test_document_statistics_are_those_of_the_elements_and_store_none(spark, odd
     want = [(build.__name__, *labelled(spark, odd, build).agg(F.count("*"), F.count_distinct("tag"), F.count_distinct("tag", "level"), F.count_distinct("path"), F.max("level"), F.round(F.avg("level"), 4)).first())
             for build in (catalog_tree, page_dom, word_trees, whole_word_trees, reply_chains)]
     assert got == want
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_useful_paths_are_those_of_the_catalog(spark, seed):
+    rng = random.Random(seed)
+    found = {("a",)}
+    for _ in range(60):
+        found.add((*rng.choice(sorted(found)), rng.choice("abcdef")))
+    rows = [(SEP.join(p), p[-1], len(p), rng.randint(1, 9)) for p in sorted(found)]
+    df = spark.createDataFrame(rows, paths.PATHS)
+    for text in ("//a/b", "//a//b[//c]/d", "//b[c][//d/e]//f", "//c//e"):
+        twig = parse_twig(text)
+        kept = prune_streams([{"stream_id": p, "tag": t, "level": k, "path": p} for p, t, k, _ in rows], twig, Scheme.PREFIX_PATH)[0]
+        want = sorted((p, n) for p, t, _, n in rows if any(s["path"] == p for s in kept.get(t, ())))
+        assert sorted(map(tuple, useful_paths(df, twig).collect())) == want
+
+
+def test_stream_counts_are_those_of_the_catalogs_and_store_no_element(spark, odd):
+    before = set(os.listdir(spark.conf.get("spark.checkpoint.dir")))
+    got = [tuple(r) for r in workloads.stream_counts(spark, odd).collect()]
+    new = set(os.listdir(spark.conf.get("spark.checkpoint.dir"))) - before
+    assert [x.rsplit("-", 1)[0] for x in new] == ["paths"] * 3
+    want, catalogs = [], {}
+    for name, (build, text) in workloads.TWIGS.items():
+        twig = parse_twig(text)
+        for scheme in (Scheme.TAG_LEVEL, Scheme.PREFIX_PATH):
+            if (build, scheme) not in catalogs:
+                catalogs[build, scheme] = [r.asDict() for r in build_catalog(assign_streams(labelled(spark, odd, build), scheme)).collect()]
+            rows = [r for r in catalogs[build, scheme] if r["tag"] in twig.tags]
+            kept = [s for ss in prune_streams(rows, twig, scheme)[0].values() for s in ss]
+            want.append((name, scheme.value, len(rows), len(kept), sum(r["n_elements"] for r in rows), sum(r["n_elements"] for r in kept)))
+    assert got == want
+    assert sum(w[3] for w in want) > 0
