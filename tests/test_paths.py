@@ -1,5 +1,6 @@
 import os
 import random
+from functools import partial
 
 import pyarrow as pa
 import pyarrow.parquet as pq
@@ -10,6 +11,7 @@ from grove import workloads
 from grove.docs import paths
 from grove.docs.builders import catalog_tree, page_dom, reply_chains, whole_word_trees, word_trees
 from grove.model import SEP, Scheme, parse_twig
+from grove.operators.holistic import roots_with_match
 from grove.plans.schemes import assign_streams, build_catalog, prune_streams, useful_paths
 
 DIR = "/root/testdata/sf0.001"
@@ -95,3 +97,15 @@ def test_stream_counts_are_those_of_the_catalogs_and_store_no_element(spark, odd
             want.append((name, scheme.value, len(rows), len(kept), sum(r["n_elements"] for r in rows), sum(r["n_elements"] for r in kept)))
     assert got == want
     assert sum(w[3] for w in want) > 0
+
+
+@pytest.mark.parametrize("name", ["T1", "T2", "T4"])
+def test_trees_without_a_match_are_left_out_where_they_are_labelled(spark, name):
+    twig = parse_twig(workloads.TWIGS[name][1])
+    every = word_trees.light(spark, DIR, twig.tags)
+    some = word_trees.light(spark, DIR, twig.tags, partial(roots_with_match, twig))
+    docs = {r["doc_id"] for r in workloads.QUERIES[f"match_{name}"](spark, DIR).collect()}
+    assert docs and {r["doc_id"] for r in some.select("doc_id").distinct().collect()} == docs
+    assert sorted(map(tuple, some.drop("anc").collect()), key=str) == sorted(map(tuple, every.where(F.col("doc_id").isin(list(docs))).drop("anc").collect()), key=str)
+    counts = [sorted(map(tuple, workloads.QUERIES[f"{m}_{name}"](spark, DIR).collect())) for m in ("match", "lookahead", "tag", "tag_level")]
+    assert all(c == counts[0] for c in counts)
