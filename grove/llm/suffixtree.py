@@ -10,11 +10,13 @@ by its spelling (letter classes after three classes). So the probabilities of al
 The tree is never in one place and grows with the corpus. Rows are packed in chunks; a chunk asks
 for what it needs of a level as sorted arrays, dealt by hashed context to parts of the tree; a part
 adds up what all chunks hold, tests its contexts and answers each chunk in the order it asked.
+Frequent words are written as places in a list that chunks and parts share, and read as the same hashes again.
 """
 
 from __future__ import annotations
 
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 import pandas as pd
@@ -33,6 +35,8 @@ CUT = 1 << 19  # a context that occurs more often is cut in pieces by its follow
 NEVER = 1 << 62
 CHUNK_BYTES = 8 << 20
 PART_KEYS = 1 << 20
+NAMED = 1 << 16  # words that messages write as two bytes, whatever the input; others are written as bytes of their hash
+OWN = 1 << 12  # an array of as many bytes is compressed on its own
 WIDE, WIDTHS = (64, 4096), (3, 4, 6)  # a context with more occurrences has more followers, which need more bytes of their hash
 START, END = _U(1), _U(0)
 # letter classes: a to z, word end, full stop, comma, other ASCII, other bytes
@@ -44,41 +48,54 @@ CLASS[ord(".")], CLASS[ord(",")] = STOP, COMMA
 _CODEC = pa.Codec("zstd", 3)
 _NEED = "part int, chunk long, size long, blob binary"
 _NAME = _U((1 << 48) - 1)  # 48 bits tell contexts apart
+_LOW = np.array([(1 << 8 * b) - 1 for b in WIDTHS], np.uint64)
 _ANSWER = "chunk long, level int, part int, size long, blob binary, tokens long, types long, once long"
 
 
 def _packed(*arrays: np.ndarray) -> tuple[int, bytes]:
-    """(size, compressed bytes) of the arrays, each behind its length. Whole numbers (never negative) take a byte each, and large ones a place in a list of their own."""
-    out = []
+    """(size, compressed bytes) of the arrays. Whole numbers (never negative) take a byte each, and what is above 254 stands in a list of its own. Numbers are written byte by byte, as like bytes compress well."""
+    out, apart = [], []
     for a in arrays:
         if a.dtype == np.int64:
-            wide = np.flatnonzero(a > 254)
-            a, tail = np.minimum(a, 255).astype(np.uint8), (wide, a[wide])
+            over = a[a > 254] - 255
+            a, tail = np.minimum(a, 255).astype(np.uint8), [over.astype(np.min_scalar_type(int(over.max(initial=0))))]
         else:
-            tail = ()
+            tail = []
         for x in (a, *tail):
-            out.append(len(x).to_bytes(8, "little") + x.dtype.char.encode() + (b"+" if tail and x is a else b" ") + np.ascontiguousarray(x).tobytes())
+            out.append(len(x).to_bytes(8, "little") + x.dtype.char.encode() + (b"+" if tail and x is a else b" "))
+            raw = np.ascontiguousarray(np.ascontiguousarray(x).view(np.uint8).reshape(len(x), x.itemsize).T).tobytes()
+            if len(raw) < OWN:
+                out.append(raw)
+            else:
+                blob = _CODEC.compress(raw, asbytes=True)
+                apart += [len(blob).to_bytes(4, "little"), blob]
     raw = b"".join(out)
-    return len(raw), _CODEC.compress(raw, asbytes=True)
+    head = _CODEC.compress(raw, asbytes=True)
+    return len(raw), b"".join([len(head).to_bytes(4, "little"), head, *apart])
 
 
 def _unpacked(size: int, blob: bytes) -> list[np.ndarray]:
-    raw, at, out = _CODEC.decompress(blob, size, asbytes=True), 0, []
+    end = 4 + int.from_bytes(blob[:4], "little")
+    raw, at, out = _CODEC.decompress(blob[4:end], size, asbytes=True), 0, []
 
     def one():
-        nonlocal at
+        nonlocal at, end
         kind, more = np.dtype(raw[at + 8 : at + 9].decode()), raw[at + 9 : at + 10] == b"+"
         n = int.from_bytes(raw[at : at + 8], "little")
-        got = np.frombuffer(raw, kind, n, at + 10)
-        at += 10 + n * kind.itemsize
-        return got, more
+        at += 10
+        if n * kind.itemsize < OWN:
+            got = np.frombuffer(raw, np.uint8, n * kind.itemsize, at)
+            at += len(got)
+        else:
+            begin, end = end + 4, end + 4 + int.from_bytes(blob[end : end + 4], "little")
+            got = np.frombuffer(_CODEC.decompress(blob[begin:end], n * kind.itemsize, asbytes=True), np.uint8)
+        return (got if kind.itemsize == 1 else np.ascontiguousarray(got.reshape(kind.itemsize, n).T).reshape(-1)).view(kind), more
 
     while at < size:
         a, more = one()
         if more:
             a = a.astype(np.int64)
-            (where, _), (values, _) = one(), one()
-            a[where] = values
+            a[a == 255] += one()[0].astype(np.int64)
         out.append(a)
     return out
 
@@ -264,22 +281,45 @@ class Chunk:
 
 
 def _short(values: np.ndarray, width: int) -> np.ndarray:
-    """The lowest bytes of each value."""
-    return np.ascontiguousarray(values.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width]).reshape(-1)
+    """The lowest bytes of each value, byte by byte."""
+    return np.ascontiguousarray(values.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].T).reshape(-1)
 
 
 def _wide(raw: np.ndarray, width: int) -> np.ndarray:
     out = np.zeros((len(raw) // width, 8), np.uint8)
-    out[:, :width] = raw.reshape(-1, width)
+    out[:, :width] = raw.reshape(width, -1).T
     return out.view("<u8").reshape(-1)
 
 
+def _steps(values: np.ndarray) -> np.ndarray:
+    """48-bit values as differences, which are small where the values ascend."""
+    return _short(np.diff(values, prepend=_U(0)), 6)
+
+
+def _walked(raw: np.ndarray) -> np.ndarray:
+    return np.cumsum(_wide(raw, 6), dtype=np.uint64) & _NAME
+
+
+class Names:
+    """The frequent words that messages write as their place in this list, the most frequent first. The start mark is the first of all."""
+
+    def __init__(self, words: np.ndarray):
+        self.words = np.concatenate([np.array([START]), words[words != START]])[:NAMED].astype(np.uint64)
+        self.order = np.argsort(self.words)
+        self.ascending = self.words[self.order]
+
+    def places(self, words: np.ndarray) -> np.ndarray:
+        """The place of each word, or -1."""
+        at = np.minimum(np.searchsorted(self.ascending, words), len(self.ascending) - 1)
+        return np.where(self.ascending[at] == words, self.order[at], -1).astype(np.int32)
+
+
 def word_needs(chunk: int, c: Chunk, parts: int):
     part = (mix(c.words) % _U(parts)).astype(np.int64)
     order = np.argsort(part, kind="stable")
     words, n, part = c.words[order], c.trained[order], part[order]
     for p, lo, hi in _slices(part):
-        yield p, chunk, *_packed(_short(words[lo:hi], 6), n[lo:hi])
+        yield p, chunk, *_packed(_steps(words[lo:hi]), n[lo:hi])
 
 
 def _slices(part: np.ndarray):
@@ -289,45 +329,67 @@ def _slices(part: np.ndarray):
     return list(zip(part[starts].tolist(), starts.tolist(), [*starts[1:].tolist(), len(part)], strict=True))
 
 
-def pair_needs(chunk: int, c: Chunk, context, number, chosen, occurs, logp, parts: int, limit: int):
+def _heads(part: np.ndarray, context: np.ndarray) -> np.ndarray:
+    """Where a part's next context begins."""
+    return np.flatnonzero(np.append(True, (context[1:] != context[:-1]) | (part[1:] != part[:-1]))[: len(part)])
+
+
+def pair_needs(chunk: int, c: Chunk, level: int, context, number, chosen, occurs, logp, parts: int, limit: int, names: Names):
     part, ctx, w, cut, first, index = c.pairs(context, number, chosen, occurs, parts, limit)
     mine = np.flatnonzero(chosen)
     n = np.bincount(index[mine], weights=c.train[mine], minlength=len(part)).astype(np.int64)
     code = np.clip(np.round(logp[first] * (-8 / np.log10(2))), 0, 255).astype(np.uint8)  # an eighth of a bit
     width = np.searchsorted(WIDE, occurs[first], "right").astype(np.uint8)  # 0, 1 or 2
-    for p, lo, hi in _slices(part):
-        heads = np.flatnonzero(np.append(True, ctx[lo + 1 : hi] != ctx[lo : hi - 1]))
-        size = np.diff(np.append(heads, hi - lo))
+    head = _heads(part, ctx)
+    size = np.diff(np.append(head, len(part)))
+    place = before = names.places(c.words)[c.word]
+    words = np.empty((level, len(head)), np.int32)  # the context's words, the nearest first
+    for d in range(level):
+        before = c.shifted(before, 0)
+        words[d] = before[first[head]]
+    place, listed = place[first], (words >= 0).all(0)
+    ctx, words = ctx[head] & _NAME, words.astype(np.uint16)
+    flags = cut[head].astype(np.uint8) + 2 * width[head] + 8 * listed.astype(np.uint8)
+    bounds = np.searchsorted(head, [x for _, lo, hi in _slices(part) for x in (lo, hi)]).reshape(-1, 2)
+    for (p, lo, hi), (a, z) in zip(_slices(part), bounds.tolist(), strict=True):
         # within a part 48 bits tell contexts apart, and 24, 32 or 48 bits the followers of one
-        yield p, chunk, *_packed(_short(ctx[lo:hi][heads], 6), size, cut[lo:hi][heads].astype(np.uint8) + 2 * width[lo:hi][heads],
-                                 *[_short(w[lo:hi][width[lo:hi] == k], b) for k, b in enumerate(WIDTHS)], n[lo:hi], code[lo:hi])
+        there = place[lo:hi] >= 0
+        yield p, chunk, *_packed(size[a:z], flags[a:z], *words[:, a:z][:, listed[a:z]], _steps(ctx[a:z][~listed[a:z]]), np.packbits(there), place[lo:hi][there].astype(np.uint16),
+                                 *[_short(w[lo:hi][(width[lo:hi] == k) & ~there], b) for k, b in enumerate(WIDTHS)], n[lo:hi], code[lo:hi])
 
 
-def add_words(t: pa.Table):
-    """A part of the root: counts of its words over all chunks."""
+def add_words(t: pa.Table, most: int):
+    """A part of the root: counts of its words over all chunks, and its most frequent words."""
     got = [_unpacked(s, b) for s, b in zip(t["size"].to_pylist(), t["blob"].to_pylist(), strict=True)]
-    words, at = np.unique(np.concatenate([_wide(g[0], 6) for g in got]), return_inverse=True)
+    words, at = np.unique(np.concatenate([_walked(g[0]) for g in got]), return_inverse=True)
     n = np.zeros(len(words), np.int64)
     np.add.at(n, at, np.concatenate([g[1] for g in got]))
-    sizes = [len(g[1]) for g in got]
-    return n[at][None, :], sizes, (int(n.sum()), int((n > 0).sum()), int((n == 1).sum()))
+    blobs = [_packed(x) for x in np.split(n[at], np.cumsum([len(g[1]) for g in got])[:-1])]
+    top = np.argsort(-n, kind="stable")[: min(most, int((n > 0).sum()))]
+    return blobs, [(0, words[top], n[top])], (int(n.sum()), int((n > 0).sum()), int((n == 1).sum()))
 
 
-def add_pairs(t: pa.Table):
-    """A part of a level: the count of every pair asked for, and its context's number of followers, or 0 if the context is no state.
+def add_pairs(t: pa.Table, level: int, names: Names):
+    """A part of a level: the count of every pair asked for, and each context's number of followers, or 0 if the context is no state.
 
     Of a context that is cut in pieces no part knows that: it tells (context, codes, totals, how many followers have these) instead, which
     is all that the test asks of them.
     """
     ctx, w, n, code, cut, sizes = [], [], [], [], [], []
     for s, b in zip(t["size"].to_pylist(), t["blob"].to_pylist(), strict=True):
-        heads, size, flags, *short, mine, bits = _unpacked(s, b)
+        size, flags, *got = _unpacked(s, b)
+        near, (other, there, places, *short, mine, bits) = got[:level], got[level:]
+        head, listed = np.empty(len(size), np.uint64), flags > 7
+        head[~listed] = _walked(other)
+        head[listed] = longer([names.words[x] for x in near]) & _NAME
         flags = np.repeat(flags, size)
+        width, there = flags >> 1 & 3, np.unpackbits(there, count=len(mine)).astype(bool)
         word = np.empty(len(mine), np.uint64)
-        for k, (x, width) in enumerate(zip(short, WIDTHS, strict=True)):
-            word[flags >> 1 == k] = _wide(x, width)
-        ctx.append(np.repeat(_wide(heads, 6), size)), cut.append(flags & 1), w.append(word), n.append(mine), code.append(bits)
-        sizes.append(len(mine))
+        word[there] = names.words[places] & _LOW[width[there]]
+        for k, (x, low) in enumerate(zip(short, WIDTHS, strict=True)):
+            word[(width == k) & ~there] = _wide(x, low)
+        ctx.append(np.repeat(head, size)), cut.append(flags & 1), w.append(word), n.append(mine), code.append(bits)
+        sizes.append(size)
     ctx, w, n, code, cut = (np.concatenate(x) for x in (ctx, w, n, code, cut))
     order = np.lexsort((w, ctx))
     ctx, w, n, code, cut = ctx[order], w[order], n[order].astype(np.int64), code[order], cut[order]
@@ -348,13 +410,15 @@ def add_pairs(t: pa.Table):
     out = np.empty((2, len(order)), np.int64)
     out[0, order] = total[np.cumsum(new) - 1]
     out[1, order] = followers[np.cumsum(new_ctx) - 1]
+    bounds = np.cumsum([0, *map(np.sum, sizes)])
+    blobs = [_packed(out[0, lo:hi], out[1, lo:hi][np.cumsum(size) - size]) for lo, hi, size in zip(bounds[:-1], bounds[1:], sizes, strict=True)]
     told &= pieces[state_of]
     like = np.stack([state_of[told], code[new][told].astype(np.int64), total[told]])
     like = like[:, np.lexsort(like[::-1])]
     heads = np.flatnonzero(np.append(True, (like[:, 1:] != like[:, :-1]).any(0))[: like.shape[1]])
     like, times = like[:, heads], np.diff(np.append(heads, like.shape[1]))
     said = [(name, like[1, lo:hi].astype(np.uint8), like[2, lo:hi], times[lo:hi]) for name, (_, lo, hi) in zip(ctx[new_ctx][np.unique(like[0])].tolist(), _slices(like[0]), strict=True)]
-    return out, sizes, said
+    return blobs, said
 
 
 def gained(code: np.ndarray, total: np.ndarray, times: np.ndarray) -> tuple[int, float]:
@@ -374,14 +438,12 @@ def add_pieces(t: pa.Table) -> pa.Table:
     return pa.table({"context": pa.array(list(tested), pa.int64()), "followers": pa.array([n if gain >= MIN_GAIN else 0 for n, gain in tested.values()], pa.int64())})
 
 
-def _added(level: int):
+def _added(level: int, most: int = 0, root=None):
     def run(t: pa.Table) -> pa.Table:
         if level == 0:
-            (values, sizes, said), pieces = add_words(t), []
+            blobs, pieces, said = add_words(t, most)
         else:
-            (values, sizes, pieces), said = add_pairs(t), (None,) * 3
-        bounds = np.cumsum([0, *sizes])
-        blobs = [_packed(*values[:, a:z]) for a, z in zip(bounds[:-1], bounds[1:], strict=True)]
+            (blobs, pieces), said = add_pairs(t, level, root.value.names), (None,) * 3
         k = len(blobs)
         once = [[v] + [None] * (k + len(pieces) - 1) for v in said]  # what the part says of itself stands in its first row
         blobs += [_packed(np.array([name], np.uint64), *told) for name, *told in pieces]  # rows without a chunk, by context
@@ -394,10 +456,10 @@ def _added(level: int):
 
 
 class Root:
-    """Totals of the root, and spelling."""
+    """Totals of the root, spelling, and the words that messages name."""
 
-    def __init__(self, tokens: int, types: int, once: int, spelling: Spelling, hot: int = NEVER, cut: int = CUT):
-        self.tokens, self.types, self.spelling, self.hot, self.cut = tokens, types, spelling, hot, cut
+    def __init__(self, tokens: int, types: int, once: int, spelling: Spelling, hot: int = NEVER, cut: int = CUT, names: Names | None = None):
+        self.tokens, self.types, self.spelling, self.hot, self.cut, self.names = tokens, types, spelling, hot, cut, names
         self.unseen = (once + 0.5) / (tokens + 1)  # by the types seen once
         self.floor = np.log10(tokens + 0.5 * (types + 1))
 
@@ -414,7 +476,16 @@ class Root:
 TINY = -250.0  # log10 of what is carried on as a logarithm
 
 
-def climb(c: Chunk, answers: dict[int, np.ndarray], root: Root, parts: int, summed: dict[int, tuple]):
+def longer(words: list[np.ndarray]) -> np.ndarray:
+    """Hash of the context of these words, the nearest first."""
+    context, *more = words
+    for w in more:
+        with np.errstate(over="ignore"):
+            context = mix(context * _U(_P) ^ w)
+    return context
+
+
+def climb(c: Chunk, answers: dict[int, list[np.ndarray]], root: Root, parts: int, summed: dict[int, tuple]):
     """summed: by level, the contexts that are cut in pieces, ascending, and their followers. Goes down the tree as far as the answers reach: (context, its number, tokens whose context may be a state there, occurrences of their contexts, log10 probabilities so far, counts)."""
     part = (mix(c.words) % _U(parts)).astype(np.int64)
     of_word = np.empty(len(c.words), np.int64)
@@ -430,12 +501,13 @@ def climb(c: Chunk, answers: dict[int, np.ndarray], root: Root, parts: int, summ
     chosen = occurs > 0
     level = 1
     while level in answers and level <= DEPTH:
-        *_, index = c.pairs(context, number, chosen, occurs, parts, root.cut)
+        part, ctx, *_, index = c.pairs(context, number, chosen, occurs, parts, root.cut)
         n, weight = np.zeros(len(c.seq), np.int64), np.zeros(len(c.seq))
-        if answers[level].size:
-            got = index[chosen]
+        if len(part):
+            got, head = index[chosen], _heads(part, ctx)
             n[chosen] = answers[level][0][got]
-            weight[chosen] = PRIOR * answers[level][1][got]
+            weight[chosen] = PRIOR * np.repeat(answers[level][1], np.diff(np.append(head, len(part))))[got]
+        del part, ctx
         wide = np.flatnonzero(chosen & (occurs >= root.cut))
         if len(wide):
             names, followers = summed[level]
@@ -451,20 +523,19 @@ def climb(c: Chunk, answers: dict[int, np.ndarray], root: Root, parts: int, summ
         chosen = state & (previous != START) & (occurs >= MIN_COUNT)
         number = c.shifted(index, 0)
         previous = c.shifted(previous, START)
-        with np.errstate(over="ignore"):
-            context = mix(context * _U(_P) ^ previous)
+        context = longer([context, previous])
         level += 1
     logp = np.log10(p)
     logp[tiny] = low
     return context, number, chosen, occurs, logp, count
 
 
-def _answers(t: pa.Table) -> dict[int, np.ndarray]:
+def _answers(t: pa.Table) -> dict[int, list[np.ndarray]]:
     t = t.sort_by([("level", "ascending"), ("part", "ascending")])
     found: dict[int, list] = {}
     for level, size, blob in zip(t["level"].to_pylist(), t["size"].to_pylist(), t["blob"].to_pylist(), strict=True):
-        found.setdefault(level, []).append(np.stack(_unpacked(size, blob)))
-    return {k: np.concatenate(v, axis=1) for k, v in found.items()}
+        found.setdefault(level, []).append(_unpacked(size, blob))
+    return {k: [np.concatenate(x) for x in zip(*v, strict=True)] for k, v in found.items()}
 
 
 def _asking(root, parts: int, level: int, summed):
@@ -475,9 +546,9 @@ def _asking(root, parts: int, level: int, summed):
             if not len(c.seq):
                 continue
             for k in range(1, level):
-                known.setdefault(k, np.zeros((2, 0), np.int64))
+                known.setdefault(k, [np.zeros(0, np.int64)] * 2)
             context, number, chosen, occurs, logp, _ = climb(c, known, root.value, parts, summed.value)
-            rows += pair_needs(chunk, c, context, number, chosen, occurs, logp, parts, root.value.cut)
+            rows += pair_needs(chunk, c, level, context, number, chosen, occurs, logp, parts, root.value.cut, root.value.names)
         cols = list(zip(*rows, strict=True)) or [[]] * 4
         release_memory()
         return pa.table({n: pa.array(list(v), t) for n, v, t in zip(("part", "chunk", "size", "blob"), cols, (pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)})
@@ -491,7 +562,7 @@ def _scoring(root, parts: int, summed):
         for payload in frames["payload"].to_pylist():
             c, known, model = Chunk(payload), _answers(answers), root.value
             for k in range(1, DEPTH + 1):
-                known.setdefault(k, np.zeros((2, 0), np.int64))
+                known.setdefault(k, [np.zeros(0, np.int64)] * 2)
             *_, logp, count = climb(c, known, model, parts, summed.value)
             total = lambda x: np.bincount(c.row, weights=x, minlength=c.n_rows)  # noqa: E731, B023
             out.append(pa.table({
@@ -503,13 +574,25 @@ def _scoring(root, parts: int, summed):
     return run
 
 
-def language_model_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", chunk_bytes: int = CHUNK_BYTES, part_keys: int = PART_KEYS, hot: int = NEVER, cut: int = CUT) -> DataFrame:
+@contextmanager
+def _tidy(spark):
+    """What is written inside leaves no shuffle files behind; otherwise they stay until the driver happens to collect its garbage."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before) if before is not None else spark.conf.unset(key)
+
+
+def language_model_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", chunk_bytes: int = CHUNK_BYTES, part_keys: int = PART_KEYS, hot: int = NEVER, cut: int = CUT, named: int = NAMED) -> DataFrame:
     """(id, held_out, n_tokens, n_known, train_tokens, base_score, score) per row.
 
     Rows whose crc32 of the id as text is 1 modulo 5 are held out; a null id is hashed as the empty text
     and trains. Null text counts as empty: one end token. Repeated rows are scored each and train
     each. Texts of any length are scored whole.
-    chunk_bytes, part_keys and cut are sizes of work and change no result. hot is none: contexts that occur so often are states without a test
+    chunk_bytes, part_keys, cut and named (words that messages name, at most NAMED) are sizes of work and change no result. hot is none: contexts that occur so often are states without a test
     and their followers are estimated, which is done only if asked for. An empty table gives an empty one; without a training row every token is spelled.
     Other columns are ignored.
     """
@@ -533,19 +616,25 @@ def language_model_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str
                 rows = list(word_needs(chunk, Chunk(payload), parts))
                 yield pa.RecordBatch.from_arrays([pa.array(list(v), t) for v, t in zip(list(zip(*rows, strict=True)) or [[]] * 4, (pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["part", "chunk", "size", "blob"])
 
-    known = materialise(frames.mapInArrow(ask_words, _NEED).groupBy("part").applyInArrow(_added(0), _ANSWER), "lm-level0")
+    with _tidy(spark):
+        known = materialise(frames.mapInArrow(ask_words, _NEED).groupBy("part").applyInArrow(_added(0, -(-named // parts)), _ANSWER), "lm-level0")
     sums = known.agg(*[F.sum(c).alias(c) for c in ("tokens", "types", "once")]).first()
     cell, n = spelled["cell"].to_numpy(), spelled["n"].to_numpy()
     letters = np.zeros(256)
     letters[-1 - cell[cell < 0]] = n[cell < 0]
-    root = Root(*(int(x or 0) for x in sums), Spelling(cell[cell >= 0], n[cell >= 0], letters), hot, cut)
-    root = spark.sparkContext.broadcast(root)  # 4 MB of spelling, whatever the input
+    told = known.where("chunk is null").select("size", "blob").toArrow()  # a row a part, with NAMED words together (beyond NAMED parts a word each)
+    told = [_unpacked(s, b)[1:] for s, b in zip(told["size"].to_pylist(), told["blob"].to_pylist(), strict=True)]
+    frequent, times = (np.concatenate([np.zeros(0, kind), *x]) for kind, x in zip((np.uint64, np.int64), list(zip(*told, strict=True)) or [()] * 2, strict=True))
+    names = Names(frequent[np.lexsort((frequent, -times))][:named])
+    root = Root(*(int(x or 0) for x in sums), Spelling(cell[cell >= 0], n[cell >= 0], letters), hot, cut, names)
+    root = spark.sparkContext.broadcast(root)  # 4 MB of spelling and 1.6 MB of names at most, whatever the input
     columns = ("chunk", "level", "part", "size", "blob")
-    known, wide = known.select(*columns), {}
+    known, wide = known.where("chunk is not null").select(*columns), {}
     summed = spark.sparkContext.broadcast(wide)
     for level in range(1, DEPTH + 1):
         needs = frames.groupBy("chunk").cogroup(known.groupBy("chunk")).applyInArrow(_asking(root, parts, level, summed), _NEED)
-        added = materialise(needs.groupBy("part").applyInArrow(_added(level), _ANSWER).select(*columns), f"lm-level{level}")
+        with _tidy(spark):
+            added = materialise(needs.groupBy("part").applyInArrow(_added(level, root=root), _ANSWER).select(*columns), f"lm-level{level}")
         known = known.union(added.where("chunk is not null"))
         # as many rows as contexts occur ``cut`` times: at most a ``cut``-th of the tokens
         pieces = added.where("chunk is null").select("part", "size", "blob").groupBy("part").applyInArrow(add_pieces, "context long, followers long").sort("context").toArrow()

@@ -3,6 +3,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -142,3 +143,45 @@ def test_size_of_work_does_not_change_scores(spark):
 
 def test_frequent_contexts_are_tested_by_default():
     assert suffixtree.Root(10, 3, 1, None).hot > 1 << 60
+
+
+def test_words_named_by_place_or_by_hash_score_the_same(spark):
+    df = spark.createDataFrame([r[:2] for r in corpus()], "doc_id long, text string").repartition(3)
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, None)
+    by_hash, some, most = ([r["score"] for r in language_model_scores(df, chunk_bytes=900, part_keys=60, cut=30, named=k).sort("doc_id", "score").collect()] for k in (0, 9, suffixtree.NAMED))
+    assert len(most) == len(corpus())
+    assert by_hash == some == most
+    assert spark.conf.get(key, None) == before
+
+
+def test_counts_above_a_byte_are_written_in_few_bytes():
+    n = np.random.default_rng(5).integers(200, 600, 20000)
+    small = np.array([0, 254, 255, 256, 70000, 1 << 40])
+    size, blob = suffixtree._packed(n, small, np.zeros(0, np.int64), small.astype(np.uint64))
+    got = suffixtree._unpacked(size, blob)
+    assert [x.tolist() for x in got] == [n.tolist(), small.tolist(), [], small.tolist()]
+    assert len(blob) < 2 * len(n)
+
+
+def test_messages_name_frequent_words_in_few_bytes():
+    rng = np.random.default_rng(6)
+    texts = [" ".join(f"w{k}" for k in np.minimum(rng.zipf(1.3, 300), 4000)) for _ in range(200)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(200)), pa.array([False] * 200), pa.array(texts)], ["id", "held_out", "text"])
+    c = suffixtree.Chunk(next(iter(suffixtree._frames(1 << 23)([batch])))["payload"][0].as_py())
+    table = lambda rows: pa.table(dict(zip(("part", "chunk", "size", "blob"), map(list, zip(*rows, strict=True)), strict=True)))
+    blobs, [(_, words, times)], (tokens, types, once) = suffixtree.add_words(table(suffixtree.word_needs(7, c, 1)), suffixtree.NAMED)
+    assert tokens == len(c.seq) and types == len(words) == len(c.words)
+    assert (np.diff(times) <= 0).all()
+    root = suffixtree.Root(tokens, types, once, suffixtree.Spelling(np.array([5]), np.array([4]), np.ones(256)))
+    answers = {0: suffixtree._unpacked(*blobs[0])}
+    for level, most in ((1, 0.8), (2, 0.65)):
+        context, number, chosen, occurs, logp, _ = suffixtree.climb(c, answers, root, 1, {})
+        said = {}
+        for k in (0, 500, len(words)):
+            names = suffixtree.Names(words[:k])
+            rows = list(suffixtree.pair_needs(7, c, level, context, number, chosen, occurs, logp, 1, suffixtree.CUT, names))
+            said[k] = sum(len(r[3]) for r in rows), suffixtree.add_pairs(table(rows), level, names)[0]
+        assert said[0][1] == said[500][1] == said[len(words)][1]
+        assert said[len(words)][0] < most * said[0][0]
+        answers[level] = suffixtree._unpacked(*said[0][1][0])
