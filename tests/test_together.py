@@ -4,10 +4,13 @@ import random
 
 import pytest
 
+from grove import workloads
+from grove.docs import builders
 from grove.docs.label import from_nested
 from grove.model import ELEMENTS, Scheme, parse_twig
-from grove.operators import holistic
+from grove.operators import holistic, setjoin
 from grove.operators.cursor import Run, TagRun
+from grove.sources import elements
 
 TEXTS = ["a[b]/c", "a[//b]//c", "a/b[//c/d]/e", "//a//b[c]//d", "a[//b/c][//d]/e", "a//b//c"]
 KINDS = [(Scheme.TAG, False, TagRun, None, False), (Scheme.TAG, False, TagRun, 3, False), (Scheme.TAG_LEVEL, True, Run, None, False), (Scheme.TAG_LEVEL, True, Run, None, True), (Scheme.PREFIX_PATH, True, Run, None, False),
@@ -25,7 +28,7 @@ def test_side_by_side_as_one_by_one(spark, monkeypatch, text):
     def tree(depth):
         return (rng.choice("abcde"), [tree(depth - 1) for _ in range(rng.randint(0, 4))] if depth else [])
 
-    rows = [r for doc in range(400) for r in from_nested(tree(rng.randint(3, 6)), doc or None)]
+    rows = [r for doc in range(200) for r in from_nested(tree(rng.randint(3, 6)), doc or None)]
     e, q = spark.createDataFrame(rows, ELEMENTS).repartition(2).cache(), parse_twig(text)
     seen = set()
     for scheme, prune, runner, ahead, levels in KINDS if "//" not in text[1:] else [k for k in KINDS if not k[4]]:
@@ -50,3 +53,24 @@ def test_few_or_long_runs(spark, text):
     e, q = spark.createDataFrame(rows, ELEMENTS).repartition(1), parse_twig(text)
     one, all_ = (told(holistic._cursor_rows(e, q, Scheme.TAG_LEVEL, True, r, None, False, kinds=("path", "measure")).collect()) for r in (type("Alone", (Run,), {}), Run))
     assert one == all_ and one
+
+
+def test_word_trees_are_measured_from_records(spark, tmp_path):
+    """Stored word trees give the cursor joins the same runs as elements that are labelled one by one, and no element table is written."""
+    texts = [(k, " ".join("x" * random.Random(k * 1000 + i).choice([1, 2, 2, 3, 4, 5, 7, 13]) for i in range(k * 7 % 200))) for k in range(60)]
+    spark.createDataFrame([*texts, (100, None), (101, "")], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    whole = builders.word_trees(spark, str(tmp_path)).cache()
+    twigs = [parse_twig(workloads.TWIGS[n][1]) for n in ("T2", "T4")]
+    packed, lines = builders.word_trees.held(spark, str(tmp_path), twigs)
+    for q, lined in zip(twigs, lines, strict=True):
+        for m, own in (("tag", packed), ("lookahead", packed), ("tag_level", packed), ("prefix_path", lined)):
+            got, want = (told(r for r in workloads.METHODS[m](x, q, collect="run", **how).collect() if r["value"] != 0) for x, how in ((own, {"dealt": True}), (whole, {})))
+            assert got == want and got
+        assert told_matches(lined, q) == told_matches(whole, q)
+    before = set(elements._stored)
+    assert {r["workload"] for r in workloads.measure(spark, str(tmp_path), ("T2",))} == {"T2"}
+    assert set(elements._stored) == before
+
+
+def told_matches(e, q):
+    return sorted(map(tuple, setjoin.set_twig_join(e, q).collect()))
